@@ -10,9 +10,7 @@ import pyarrow as pa
 import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
-
-LETTERS_UPPER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ"
-
+from pyspark.sql import types as T
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
@@ -23,20 +21,28 @@ def crc_mod(doc_id: Column, modulus: int) -> Column:
     return F.crc32(F.coalesce(doc_id.cast("string"), F.lit("")).cast("binary")) % modulus
 
 
+def shared_folder(spark: SparkSession) -> str:
+    """The folder that the session names in spark.checkpoint.dir; one of its own in local sessions without it."""
+    context = spark.sparkContext
+    named = context.getConf().get("spark.checkpoint.dir")
+    if named:
+        return named
+    if not context.master.startswith("local["):
+        raise RuntimeError("a cluster session must name a shared folder in spark.checkpoint.dir")
+    have = context._jsc.sc().getCheckpointDir()
+    return have.get() if have.isDefined() else tempfile.mkdtemp(prefix="linsketch-")
+
+
 def cut(df: DataFrame) -> DataFrame:
-    """A reliable checkpoint in the shared folder that the session names."""
+    """A reliable checkpoint in the shared folder."""
     spark = df.sparkSession
-    context = spark.sparkContext
-    if not context._jsc.sc().getCheckpointDir().isDefined():
-        named = context.getConf().get("spark.checkpoint.dir")
-        if not named and not context.master.startswith("local"):
-            raise RuntimeError("a cluster session must name a shared folder in spark.checkpoint.dir")
-        context.setCheckpointDir(named or tempfile.mkdtemp(prefix="linsketch-"))
+    if not spark.sparkContext._jsc.sc().getCheckpointDir().isDefined():
+        spark.sparkContext.setCheckpointDir(shared_folder(spark))
     return df.checkpoint()
 
 
 def each_batch(
-    df: DataFrame, function: Callable[[pa.RecordBatch], Iterator[pa.RecordBatch] | pa.RecordBatch], schema: str,
+    df: DataFrame, function: Callable[[pa.RecordBatch], Iterator[pa.RecordBatch] | pa.RecordBatch], schema: str | T.StructType,
     text_col: str | None = None, limit: int = 16 << 20,
 ) -> DataFrame:
     """mapInArrow over the batches of `df`, one at a time; with text_col, in runs of rows whose texts
@@ -105,3 +111,18 @@ class BitFilter:
     def test(self, keys: np.ndarray) -> np.ndarray:
         s = self.slot(keys, self.log2_bits)
         return (self.bits[s >> 6] >> (s & 63).astype(np.uint64)) & np.uint64(1) != 0
+
+
+def without_ids(docs: DataFrame, gone: DataFrame, log2_bits: int = 23) -> DataFrame:
+    """`docs` without the rows whose doc_id is in `gone`; only rows that a bit table can't clear are joined."""
+    sieve = docs.sparkSession.sparkContext.broadcast(BitFilter.of(gone.select("doc_id"), log2_bits))
+
+    def side(wanted: bool):
+        def run(batch: pa.RecordBatch) -> pa.RecordBatch:
+            ids = batch["doc_id"]
+            maybe = sieve.value.test(ids.fill_null(0).to_numpy(zero_copy_only=False).astype(np.int64)) & ids.is_valid().to_numpy(zero_copy_only=False)
+            return batch.filter(pa.array(maybe == wanted))
+
+        return each_batch(docs, run, docs.schema)
+
+    return side(False).unionByName(side(True).join(gone, "doc_id", "left_anti").select(*docs.columns))

@@ -174,40 +174,52 @@ def _find(items: Items, data: np.ndarray, at: np.ndarray) -> list[tuple[int, int
     return found
 
 
-def find_items(docs: DataFrame, items: DataFrame, rate: float = 0.1, short: int = 32) -> DataFrame:
-    """(doc_id, item_id, edits, item_bytes, end_byte) for every document and item within the budget."""
-    listed = items.where("item_id IS NOT NULL AND length(text) > 0").select("item_id", "text").distinct().orderBy("item_id", "text")
+def item_slices(items: DataFrame, rate: float = 0.1, short: int = 32) -> list[Items]:
+    """The test items on the driver, in slices; their total size is checked first."""
+    listed = items.where("item_id IS NOT NULL AND length(text) > 0").select("item_id", "text").distinct()
     if listed.agg(F.coalesce(F.sum(F.octet_length("text")), F.lit(0))).first()[0] > 64 * SLICE_BYTES:
         raise ValueError("the item list is too long to be sent to every task")
-    texts = [(r.item_id, normal_bytes(r.text)) for r in listed.toLocalIterator()]
     slices: list[Items] = []
     filled = SLICE_BYTES
-    for item_id, t in texts:
+    for r in listed.orderBy("item_id", "text").toLocalIterator():
+        t = normal_bytes(r.text)
         if not t:
             continue
         if filled + len(t) > SLICE_BYTES:
             slices.append(Items([], [], []))
             filled = 0
         filled += len(t)
-        slices[-1].ids.append(item_id)
+        slices[-1].ids.append(r.item_id)
         slices[-1].text.append(t)
         slices[-1].budget.append(int(rate * len(t)) if len(t) >= short else 0)
     for part in slices:
         part.build()
+    return slices
+
+
+def _hits(texts: pa.Array, slices: list[Items]) -> list[tuple[int, int, int, int, int]]:
+    """(row, item id, edits, item bytes, end byte in the normalised text)."""
+    raw, raw_at = text_buffers(texts)
+    out, row = [], 0
+    while row < len(texts):
+        stop = max(row + 1, int(np.searchsorted(raw_at, raw_at[row] + PIECE, "right")) - 1)
+        data, at = normalise(raw[raw_at[row] : raw_at[stop]], raw_at[row : stop + 1] - raw_at[row])
+        for part in slices:
+            out += [(row + x, part.ids[i], edits, len(part.text[i]), end) for x, i, edits, end in _find(part, data, at)]
+        row = stop
+    return out
+
+
+def find_items(docs: DataFrame, items: DataFrame, rate: float = 0.1, short: int = 32) -> DataFrame:
+    """(doc_id, item_id, edits, item_bytes, end_byte) for every document and item within the budget."""
+    sent = docs.sparkSession.sparkContext.broadcast(item_slices(items, rate, short))
 
     def run(batch: pa.RecordBatch) -> pa.RecordBatch:
-        raw, raw_at = text_buffers(batch["text"])
-        out, row = [], 0
-        ids = batch["doc_id"]
-        while row < batch.num_rows:
-            stop = max(row + 1, int(np.searchsorted(raw_at, raw_at[row] + PIECE, "right")) - 1)
-            data, at = normalise(raw[raw_at[row] : raw_at[stop]], raw_at[row : stop + 1] - raw_at[row])
-            for part in slices:
-                out += [(ids[row + x].as_py(), part.ids[i], edits, len(part.text[i]), end) for x, i, edits, end in _find(part, data, at)]
-            row = stop
-        columns = list(zip(*out, strict=True)) if out else [[]] * 5
-        kinds = (pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.int64())
-        return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, kinds, strict=True)], ["doc_id", "item_id", "edits", "item_bytes", "end_byte"])
+        found = _hits(batch["text"], sent.value)
+        rest = list(zip(*[f[1:] for f in found], strict=True)) if found else [[]] * 4
+        kinds = (pa.int64(), pa.int32(), pa.int32(), pa.int64())
+        columns = [batch["doc_id"].take(pa.array([f[0] for f in found], pa.int64())), *(pa.array(c, t) for c, t in zip(rest, kinds, strict=True))]
+        return pa.RecordBatch.from_arrays(columns, ["doc_id", "item_id", "edits", "item_bytes", "end_byte"])
 
     return each_batch(docs.select("doc_id", "text"), run, "doc_id long, item_id long, edits int, item_bytes int, end_byte long")
 
@@ -217,7 +229,12 @@ def op5_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def drop_contaminated(docs: DataFrame, items: DataFrame) -> DataFrame:
-    """Documents that hold no test item; rows without an id are judged by their own text."""
-    keyed = docs.withColumn("_row", F.coalesce("doc_id", -1 - F.abs(F.xxhash64("text") % (1 << 40))))
-    met = find_items(keyed.select(F.col("_row").alias("doc_id"), "text"), items).select(F.col("doc_id").alias("_row")).distinct()
-    return keyed.join(met, "_row", "left_anti").select(*docs.columns)
+    """The rows of `docs` that hold no test item."""
+    sent = docs.sparkSession.sparkContext.broadcast(item_slices(items))
+
+    def keep(batch: pa.RecordBatch) -> pa.RecordBatch:
+        stay = np.ones(batch.num_rows, dtype=bool)
+        stay[[f[0] for f in _hits(batch["text"], sent.value)]] = False
+        return batch.filter(pa.array(stay))
+
+    return each_batch(docs, keep, docs.schema)

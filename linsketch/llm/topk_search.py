@@ -144,12 +144,12 @@ def op9_topk_search(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 OP9_SQL = """
 WITH good AS (
-  SELECT DISTINCT vec_id, list_transform(embedding, x -> CAST(floor(256 * CAST(x AS DOUBLE)) AS BIGINT)) AS v
+  SELECT DISTINCT vec_id, list_transform(embedding, lambda x: CAST(floor(256 * CAST(x AS DOUBLE)) AS BIGINT)) AS v
   FROM embeddings
-  WHERE embedding IS NOT NULL AND len(list_filter(embedding, x -> x IS NULL OR NOT isfinite(x))) = 0
+  WHERE embedding IS NOT NULL AND len(list_filter(embedding, lambda x: x IS NULL OR NOT isfinite(x))) = 0
 ), scored AS (
   SELECT q.vec_id AS query_id, d.vec_id AS vec_id,
-         CAST(list_sum(list_transform(list_zip(q.v, d.v), p -> coalesce(p[1], 0) * coalesce(p[2], 0))) AS BIGINT) AS score
+         CAST(list_sum(list_transform(list_zip(q.v, d.v), lambda p: coalesce(p[1], 0) * coalesce(p[2], 0))) AS BIGINT) AS score
   FROM good q JOIN good d ON q.vec_id <> d.vec_id WHERE q.vec_id % 50 = 0
 ), ranked AS (
   SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY score DESC, vec_id) AS rank FROM scored
