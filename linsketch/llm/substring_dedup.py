@@ -101,7 +101,8 @@ def repeated_windows(docs: DataFrame, window: int = WINDOW, log2_bits: int = 27)
             owner = np.searchsorted(words.first, first, "right") - 1
             yield _emit([whole, ids[row + owner], (first - words.first[owner]).astype(np.int32)], ["window", "doc_id", "at"])
 
-    found = cut(each_batch(rows, windows, "window long, doc_id long, at int"))
+    # read twice below: finding the windows again costs less than a stored copy of them
+    found = each_batch(rows, windows, "window long, doc_id long, at int")
     smallest = found.groupBy("window").agg(F.min("doc_id").alias("least"), F.max("doc_id").alias("most")).where("least < most").select("window", "least")
     return found.join(smallest, "window").where("least < doc_id").select("doc_id", "at")
 
