@@ -66,7 +66,12 @@ class Corpus:
 
 
 def corpus_of(counts: DataFrame, ends: int) -> Corpus:
-    top = counts.orderBy(F.desc("n"), "word").limit(DICTIONARY).toArrow()
+    # the least count whose words still fit, from a histogram of a bounded number of count ranges
+    step = F.floor(F.log2(F.col("n").cast("double")) * 16).cast("int")
+    sizes = sorted(counts.groupBy(step.alias("step")).count().collect(), reverse=True)
+    fits = np.searchsorted(np.cumsum([r["count"] for r in sizes]), DICTIONARY, "right")
+    least = sizes[fits - 1].step if fits else 1 << 20
+    top = counts.where(step >= least).toArrow().sort_by([("n", "descending"), ("word", "ascending")])
     word, n, cls = top["word"].to_numpy().view(np.uint64), top["n"].to_numpy(), top["cls"].to_numpy()
     ids = np.full(len(word), -1, dtype=np.int32)
     ids[:END] = np.arange(min(END, len(word)))
