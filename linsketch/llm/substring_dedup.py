@@ -52,47 +52,76 @@ def rolling(words: Words, hashes: np.ndarray, size: int) -> tuple[np.ndarray, np
 
 def _runs(batch: pa.RecordBatch, size: int):
     ids = batch["doc_id"].to_numpy(zero_copy_only=False)
-    for row, _, words in pieces(batch["text"]):
+    for row, _, words in pieces(batch["text"], 1 << 20):
         start, value = rolling(words, words.hashes(fold=False), size)
         owner = np.searchsorted(words.first, start, "right") - 1
         yield words, ids[row + owner], owner, start, start - words.first[owner], value
 
 
+def whole_copies(rows: DataFrame) -> DataFrame:
+    """The ids whose every text is, word for word, also the text of a smaller id."""
+
+    def sign(batch: pa.RecordBatch) -> pa.RecordBatch:
+        out = [[], [], []]
+        for _, _, words in pieces(batch["text"], 1 << 20):
+            place = np.arange(len(words.start)) - words.first[words.owner]
+            turned = words.hashes(fold=False) ^ (place.astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15))
+            out[0].append(np.diff(words.first))
+            for k, v in ((1, mix64(turned)), (2, mix64(turned + np.uint64(1)))):
+                sums = np.concatenate([[np.uint64(0)], np.cumsum(v, dtype=np.uint64)])
+                out[k].append((sums[words.first[1:]] - sums[words.first[:-1]]).view(np.int64))
+        return pa.RecordBatch.from_arrays([batch["doc_id"], *(pa.array(np.concatenate(c)) for c in out)], ["doc_id", "n", "s1", "s2"])
+
+    signed = each_batch(rows, sign, "doc_id long, n long, s1 long, s2 long", "text")
+    least = signed.groupBy("n", "s1", "s2").agg(F.min("doc_id").alias("least"))
+    judged = signed.join(least, ["n", "s1", "s2"]).groupBy("doc_id").agg(F.min((F.col("least") < F.col("doc_id")).cast("int")).alias("copy"))
+    return judged.where("copy = 1").select("doc_id")
+
+
 def _emit(columns: list[np.ndarray], names: list[str]) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([pa.array(c) for c in columns], names)
 
 
-def repeated_windows(docs: DataFrame, window: int = WINDOW, log2_bits: int = 27) -> DataFrame:
-    """(doc_id, at): the windows (numbered by their first word) that also start in a smaller document."""
+def repeated_windows(docs: DataFrame, copies: DataFrame, window: int = WINDOW, log2_bits: int = 27) -> DataFrame:
+    """(doc_id, at): the windows (numbered by their first word) that also start in a smaller document, for the
+    documents that aren't among `copies` (whose windows all start in a smaller one)."""
     block = (window + 1) // 2
+    context = docs.sparkSession.sparkContext
     rows = docs.where("doc_id IS NOT NULL AND text IS NOT NULL").select("doc_id", "text")
+    sieve = context.broadcast(BitFilter.of(copies, 23))
+    some = each_batch(rows, lambda b: b.filter(pa.array(sieve.value.test(b["doc_id"].to_numpy()))), "doc_id long, text string")
+    mistaken = cut(some.join(copies, "doc_id", "left_anti"))  # what the bit table took for copies
+
+    def over(function, schema: str) -> DataFrame:
+        def clear(batch: pa.RecordBatch):
+            return function(batch.filter(pa.array(~sieve.value.test(batch["doc_id"].to_numpy()))))
+
+        return each_batch(rows, clear, schema).unionByName(each_batch(mistaken, function, schema))
 
     def anchors(batch: pa.RecordBatch):
         for _, _, _, _, at, value in _runs(batch, block):
             yield _emit([np.unique(value[at % block == 0])], ["block"])
 
-    known = BitFilter.of(each_batch(rows, anchors, "block long"), log2_bits)
-    sent = rows.sparkSession.sparkContext.broadcast(known)
+    known = context.broadcast(BitFilter.of(over(anchors, "block long"), log2_bits))
 
     def probes(batch: pa.RecordBatch):
-        for _, ids, owner, _, _, value in _runs(batch, block):
-            hit = np.flatnonzero(sent.value.test(value))
+        for _, ids, _, _, _, value in _runs(batch, block):
+            hit = np.flatnonzero(known.value.test(value))
             order = hit[np.lexsort((ids[hit], value[hit]))]
             new = np.ones(len(order), dtype=bool)
             new[1:] = (value[order[1:]] != value[order[:-1]]) | (ids[order[1:]] != ids[order[:-1]])
             yield _emit([value[order[new]], ids[order[new]]], ["block", "doc_id"])
 
-    met = each_batch(rows, probes, "block long, doc_id long").groupBy("block").agg(F.min("doc_id").alias("a"), F.max("doc_id").alias("b"))
-    live = BitFilter.of(met.where("a < b").select("block"), log2_bits)
-    live_sent = rows.sparkSession.sparkContext.broadcast(live)
+    met = over(probes, "block long, doc_id long").groupBy("block").agg(F.min("doc_id").alias("a"), F.max("doc_id").alias("b"))
+    live = context.broadcast(BitFilter.of(met.where("a < b").select("block"), log2_bits))
 
     def windows(batch: pa.RecordBatch):
         ids = batch["doc_id"].to_numpy(zero_copy_only=False)
-        for row, _, words in pieces(batch["text"]):
+        for row, _, words in pieces(batch["text"], 1 << 20):
             h = words.hashes(fold=False)
             start, value = rolling(words, h, block)
-            near = np.zeros(len(h) + 1, dtype=np.int64)  # windows from block - (window - block) to block
-            hit = start[live_sent.value.test(value)]
+            near = np.zeros(len(h) + 1, dtype=np.int32)  # windows that begin up to window - block words before a hit
+            hit = start[live.value.test(value)]
             np.add.at(near, np.maximum(hit - (window - block), 0), 1)
             np.add.at(near, hit + 1, -1)
             first, whole = rolling(words, h, window)
@@ -102,15 +131,16 @@ def repeated_windows(docs: DataFrame, window: int = WINDOW, log2_bits: int = 27)
             yield _emit([whole, ids[row + owner], (first - words.first[owner]).astype(np.int32)], ["window", "doc_id", "at"])
 
     # read twice below: finding the windows again costs less than a stored copy of them
-    found = each_batch(rows, windows, "window long, doc_id long, at int")
+    found = over(windows, "window long, doc_id long, at int")
     smallest = found.groupBy("window").agg(F.min("doc_id").alias("least"), F.max("doc_id").alias("most")).where("least < most").select("window", "least")
     return found.join(smallest, "window").where("least < doc_id").select("doc_id", "at")
 
 
 def remove_repeats(docs: DataFrame, window: int = WINDOW) -> DataFrame:
     """`docs` as (doc_id, text, n_words, n_removed, kept): kept is the remaining words joined by a space."""
-    covered = repeated_windows(docs, window).groupBy("doc_id").agg(F.sort_array(F.collect_set("at")).alias("at"))
-    covered = cut(covered)
+    copies = cut(whole_copies(docs.where("doc_id IS NOT NULL AND text IS NOT NULL").select("doc_id", "text")))
+    covered = repeated_windows(docs, copies, window).groupBy("doc_id").agg(F.collect_set("at").alias("at"))
+    covered = cut(covered.unionByName(copies.select("doc_id", F.lit(None).cast("array<int>").alias("at"))))
     touched = docs.sparkSession.sparkContext.broadcast(BitFilter.of(covered.select("doc_id"), 23))
 
     def maybe(batch: pa.RecordBatch) -> pa.RecordBatch:
@@ -119,8 +149,9 @@ def remove_repeats(docs: DataFrame, window: int = WINDOW) -> DataFrame:
         return pa.RecordBatch.from_arrays([ids, batch["text"], pa.array(flags)], ["doc_id", "text", "maybe"])
 
     split = each_batch(docs.select("doc_id", "text"), maybe, "doc_id long, text string, maybe boolean")
-    none = F.lit(None).cast("array<int>").alias("at")
-    joined = split.where("maybe").select("doc_id", "text").join(covered, "doc_id", "left").select("doc_id", "text", "at")
+    none = F.array().cast("array<int>").alias("at")  # a null list stands for all windows
+    joined = split.where("maybe").select("doc_id", "text").join(covered.withColumn("met", F.lit(True)), "doc_id", "left")
+    joined = joined.select("doc_id", "text", F.when(F.col("met").isNull(), none).otherwise(F.col("at")).alias("at"))
 
     def run(batch: pa.RecordBatch) -> pa.RecordBatch:
         n_words, n_removed, kept = [], [], []
@@ -128,10 +159,11 @@ def remove_repeats(docs: DataFrame, window: int = WINDOW) -> DataFrame:
         for i, text in enumerate(batch["text"].to_pylist()):
             words = (text or "").encode().split()
             cover = np.zeros(len(words) + 1, dtype=np.int32)
-            if at[i].is_valid:
-                starts = np.array(at[i].as_py(), dtype=np.int64)
-                np.add.at(cover, starts, 1)
-                np.add.at(cover, starts + window, -1)
+            starts = np.array(at[i].as_py(), dtype=np.int64) if at[i].is_valid else np.arange(max(0, len(words) - window + 1))
+            # rows that repeat an id share its windows, as far as they are long enough
+            starts = starts[starts <= len(words) - window]
+            np.add.at(cover, starts, 1)
+            np.add.at(cover, starts + window, -1)
             stay = np.cumsum(cover)[:-1] == 0
             n_words.append(len(words))
             n_removed.append(len(words) - int(stay.sum()))
