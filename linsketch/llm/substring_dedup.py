@@ -96,7 +96,7 @@ def repeated_windows(docs: DataFrame, copies: DataFrame, window: int = WINDOW, l
         def clear(batch: pa.RecordBatch):
             return function(batch.filter(pa.array(~sieve.value.test(batch["doc_id"].to_numpy()))))
 
-        return each_batch(rows, clear, schema).unionByName(each_batch(mistaken, function, schema))
+        return each_batch(rows, clear, schema, "text", 8 << 20).unionByName(each_batch(mistaken, function, schema, "text", 8 << 20))
 
     def anchors(batch: pa.RecordBatch):
         for _, _, _, _, at, value in _runs(batch, block):
@@ -136,11 +136,21 @@ def repeated_windows(docs: DataFrame, copies: DataFrame, window: int = WINDOW, l
     return found.join(smallest, "window").where("least < doc_id").select("doc_id", "at")
 
 
+def _bit_places(packed: pa.StructArray) -> np.ndarray:
+    word, bits = packed.field("word").to_numpy(), packed.field("bits").to_numpy().view(np.uint64)
+    row, bit = np.nonzero((bits[:, None] >> np.arange(64, dtype=np.uint64)) & np.uint64(1))
+    return word[row].astype(np.int64) * 64 + bit
+
+
 def remove_repeats(docs: DataFrame, window: int = WINDOW) -> DataFrame:
     """`docs` as (doc_id, text, n_words, n_removed, kept): kept is the remaining words joined by a space."""
     copies = cut(whole_copies(docs.where("doc_id IS NOT NULL AND text IS NOT NULL").select("doc_id", "text")))
-    covered = repeated_windows(docs, copies, window).groupBy("doc_id").agg(F.collect_set("at").alias("at"))
-    covered = cut(covered.unionByName(copies.select("doc_id", F.lit(None).cast("array<int>").alias("at"))))
+    covered = repeated_windows(docs, copies, window).withColumn("word", F.shiftright("at", 6))
+    # a bit per window: 64 windows of a document in one aggregated row
+    covered = covered.groupBy("doc_id", "word").agg(F.bit_or(F.expr("shiftleft(1L, at & 63)")).alias("bits"))
+    covered = covered.groupBy("doc_id").agg(F.collect_list(F.struct("word", "bits")).alias("at"))
+    kind = covered.schema["at"].dataType
+    covered = cut(covered.unionByName(copies.select("doc_id", F.lit(None).cast(kind).alias("at"))))
     touched = docs.sparkSession.sparkContext.broadcast(BitFilter.of(covered.select("doc_id"), 23))
 
     def maybe(batch: pa.RecordBatch) -> pa.RecordBatch:
@@ -149,7 +159,7 @@ def remove_repeats(docs: DataFrame, window: int = WINDOW) -> DataFrame:
         return pa.RecordBatch.from_arrays([ids, batch["text"], pa.array(flags)], ["doc_id", "text", "maybe"])
 
     split = each_batch(docs.select("doc_id", "text"), maybe, "doc_id long, text string, maybe boolean")
-    none = F.array().cast("array<int>").alias("at")  # a null list stands for all windows
+    none = F.array().cast(kind).alias("at")  # a null list stands for all windows
     joined = split.where("maybe").select("doc_id", "text").join(covered.withColumn("met", F.lit(True)), "doc_id", "left")
     joined = joined.select("doc_id", "text", F.when(F.col("met").isNull(), none).otherwise(F.col("at")).alias("at"))
 
@@ -159,7 +169,7 @@ def remove_repeats(docs: DataFrame, window: int = WINDOW) -> DataFrame:
         for i, text in enumerate(batch["text"].to_pylist()):
             words = (text or "").encode().split()
             cover = np.zeros(len(words) + 1, dtype=np.int32)
-            starts = np.array(at[i].as_py(), dtype=np.int64) if at[i].is_valid else np.arange(max(0, len(words) - window + 1))
+            starts = _bit_places(at[i].values) if at[i].is_valid else np.arange(max(0, len(words) - window + 1))
             # rows that repeat an id share its windows, as far as they are long enough
             starts = starts[starts <= len(words) - window]
             np.add.at(cover, starts, 1)
