@@ -89,7 +89,7 @@ def lists(values: np.ndarray, offsets: np.ndarray, kind: pa.DataType) -> pa.List
 
 
 class BitFilter:
-    """A bit table of fixed size over 64-bit keys: no false negatives, so it only saves work.
+    """A Bloom filter of fixed size over 64-bit keys: no false negatives, so it only saves work.
 
     Its size (2**log2_bits / 8 bytes) is a parameter and doesn't follow the data.
     """
@@ -97,9 +97,13 @@ class BitFilter:
     def __init__(self, bits: np.ndarray, log2_bits: int):
         self.bits, self.log2_bits = bits, log2_bits
 
-    @staticmethod
-    def slot(keys: np.ndarray, log2_bits: int) -> np.ndarray:
-        return ((keys.view(np.uint64) * np.uint64(0xD6E8FEB86659FD93)) >> np.uint64(64 - log2_bits)).astype(np.int64)
+    # fixed values: odd multipliers of the three hash functions
+    TURNS = (0xD6E8FEB86659FD93, 0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F)
+
+    @classmethod
+    def slot(cls, keys: np.ndarray, log2_bits: int, turn: int) -> np.ndarray:
+        mixed = keys.view(np.uint64) * np.uint64(cls.TURNS[turn])
+        return (((mixed ^ (mixed >> np.uint64(32))) * np.uint64(cls.TURNS[0])) >> np.uint64(64 - log2_bits)).astype(np.int64)
 
     @classmethod
     def of(cls, keys: DataFrame, log2_bits: int) -> BitFilter:
@@ -107,7 +111,8 @@ class BitFilter:
         name = keys.columns[0]
 
         def words(batch: pa.RecordBatch) -> pa.RecordBatch:
-            s = np.unique(cls.slot(batch[name].drop_null().to_numpy(zero_copy_only=False).astype(np.int64), log2_bits))
+            key = batch[name].drop_null().to_numpy(zero_copy_only=False).astype(np.int64)
+            s = np.unique(np.concatenate([cls.slot(key, log2_bits, t) for t in range(len(cls.TURNS))]))
             word, first = np.unique(s >> 6, return_index=True)
             bits = np.left_shift(np.uint64(1), (s & 63).astype(np.uint64))
             value = np.bitwise_or.reduceat(bits, first) if len(first) else bits
@@ -122,8 +127,14 @@ class BitFilter:
         return bool(self.test(np.array([key], dtype=np.int64))[0])
 
     def test(self, keys: np.ndarray) -> np.ndarray:
-        s = self.slot(keys, self.log2_bits)
-        return (self.bits[s >> 6] >> (s & 63).astype(np.uint64)) & np.uint64(1) != 0
+        out = np.ones(len(keys), dtype=bool)
+        left = np.arange(len(keys))
+        for turn in range(len(self.TURNS)):
+            s = self.slot(keys[left], self.log2_bits, turn)
+            hit = (self.bits[s >> 6] >> (s & 63).astype(np.uint64)) & np.uint64(1) != 0
+            out[left[~hit]] = False
+            left = left[hit]
+        return out
 
 
 def without_ids(docs: DataFrame, gone: DataFrame, log2_bits: int = 23) -> DataFrame:
