@@ -22,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import crc_mod, each_batch, table
+from .common import crc_mod, each_batch, give_back, table
 from .textkernel import _FOLD, Words, mix64, split_words, text_buffers
 
 SPAN = 6
@@ -30,7 +30,7 @@ DECAY = 0.7
 FLOOR = 0.35
 OPENS = 2
 COVER = 4
-PIECE = 1 << 21
+PIECE = 1 << 19
 _LETTER = np.zeros(256, dtype=bool)
 _LETTER[65:91] = _LETTER[97:123] = _LETTER[128:] = True
 
@@ -151,12 +151,17 @@ class KernelModel:
 
 def choose_landmarks(bags: list[set[bytes]], y: np.ndarray, most: int) -> list[bytes]:
     """Stems (units and their first letters) chosen one after another by the toxic texts they newly tell apart."""
-    stems = [{u[:n] for u in bag for n in (5, 6, 7, 8, 9, len(u)) if 5 <= n <= min(len(u), 24)} for bag in bags]
+    def stems(bag: set[bytes]) -> set[bytes]:
+        return {u[:n] for u in bag for n in (5, 6, 7, 8, 9, len(u)) if 5 <= n <= min(len(u), 24)}
+
     bad, good = Counter(), Counter()
-    for s, label in zip(stems, y, strict=True):
-        (bad if label else good).update(s)
-    able = {s for s, n in bad.items() if n >= 3 and n * len(y) > 4 * good[s] * max(1, int(y.sum()))}
-    open_rows = [[stems[i] & able, COVER] for i in np.flatnonzero(y == 1)]
+    for i in np.flatnonzero(y == 1):
+        bad.update(stems(bags[i]))
+    bad = Counter({s: n for s, n in bad.items() if n >= 3})
+    for i in np.flatnonzero(y == 0):
+        good.update(s for s in stems(bags[i]) if s in bad)
+    able = {s for s, n in bad.items() if n * len(y) > 4 * good[s] * max(1, int(y.sum()))}
+    open_rows = [[stems(bags[i]) & able, COVER] for i in np.flatnonzero(y == 1)]
     chosen: list[bytes] = []
     worth = {s: np.log((bad[s] + 0.5) / (good[s] + 0.5) * (y == 0).sum() / max(1, y.sum())) for s in able}
     while len(chosen) < most and open_rows:
@@ -217,6 +222,7 @@ def training_rows(docs: DataFrame, labels: DataFrame, learnable: Column, sample:
     marks = labels.where("doc_id IS NOT NULL AND toxic IS NOT NULL").groupBy("doc_id").agg(F.max("toxic").alias("toxic"))
     ids = marks.where(learnable).orderBy(F.xxhash64("doc_id"), "doc_id").limit(sample)
     got = docs.select("doc_id", "text").join(F.broadcast(ids), "doc_id").orderBy(F.xxhash64("doc_id"), "text").toArrow()
+    give_back()
     return [t or "" for t in got["text"].to_pylist()], [int(v > 0) for v in got["toxic"].to_pylist()]
 
 
@@ -228,7 +234,7 @@ def score_toxicity(docs: DataFrame, labels: DataFrame, learnable: Column, sample
         score = _scores(batch["text"], model)
         return pa.RecordBatch.from_arrays([batch["doc_id"], batch["held_out"], pa.array(score), pa.array((score >= 0.5).astype(np.int32))], ["doc_id", "held_out", "score", "predicted"])
 
-    return each_batch(docs.select("doc_id", (~learnable).alias("held_out"), "text"), run, "doc_id long, held_out boolean, score double, predicted int")
+    return each_batch(docs.select("doc_id", (~learnable).alias("held_out"), "text"), run, "doc_id long, held_out boolean, score double, predicted int", "text", 8 << 20)
 
 
 def _scores(texts: pa.Array, model: KernelModel | None) -> np.ndarray:
@@ -252,4 +258,4 @@ def drop_toxic(docs: DataFrame, labels: DataFrame, learnable: Column, sample: in
     def keep(batch: pa.RecordBatch) -> pa.RecordBatch:
         return batch.filter(pa.array(_scores(batch["text"], model) < 0.5))
 
-    return each_batch(docs, keep, docs.schema)
+    return each_batch(docs, keep, docs.schema, "text", 8 << 20)
