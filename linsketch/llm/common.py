@@ -54,7 +54,7 @@ def give_back() -> None:
 
 def each_batch(
     df: DataFrame, function: Callable[[pa.RecordBatch], Iterator[pa.RecordBatch] | pa.RecordBatch], schema: str | T.StructType,
-    text_col: str | None = None, limit: int = 16 << 20,
+    text_col: str | None = None, limit: int = 8 << 20,
 ) -> DataFrame:
     """mapInArrow over the batches of `df`, one at a time; with text_col, in runs of rows whose texts
     have at most `limit` bytes (one row at least)."""

@@ -25,7 +25,7 @@ from .textkernel import _BYTE_CODE, _FOLD, _IS_SPACE, _power_tables, mix64, text
 
 Q = 4
 SLICE_BYTES = 8 << 20
-PIECE = 1 << 21
+PIECE = 1 << 19
 
 
 def normalise(data: np.ndarray, at: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -221,7 +221,7 @@ def find_items(docs: DataFrame, items: DataFrame, rate: float = 0.1, short: int
         columns = [batch["doc_id"].take(pa.array([f[0] for f in found], pa.int64())), *(pa.array(c, t) for c, t in zip(rest, kinds, strict=True))]
         return pa.RecordBatch.from_arrays(columns, ["doc_id", "item_id", "edits", "item_bytes", "end_byte"])
 
-    return each_batch(docs.select("doc_id", "text"), run, "doc_id long, item_id long, edits int, item_bytes int, end_byte long")
+    return each_batch(docs.select("doc_id", "text"), run, "doc_id long, item_id long, edits int, item_bytes int, end_byte long", "text")
 
 
 def op5_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -237,4 +237,4 @@ def drop_contaminated(docs: DataFrame, items: DataFrame) -> DataFrame:
         stay[[f[0] for f in _hits(batch["text"], sent.value)]] = False
         return batch.filter(pa.array(stay))
 
-    return each_batch(docs, keep, docs.schema)
+    return each_batch(docs, keep, docs.schema, "text")

@@ -48,7 +48,7 @@ def word_counts(texts: DataFrame) -> DataFrame:
         cls = np.concatenate([g[1] for g in got])[first]
         return pa.RecordBatch.from_arrays([pa.array(word.view(np.int64)), pa.array(cls), pa.array(n)], ["word", "cls", "n"])
 
-    return each_batch(texts.select("text"), run, "word long, cls int, n long", "text", 32 << 20).groupBy("word", "cls").agg(F.sum("n").alias("n"))
+    return each_batch(texts.select("text"), run, "word long, cls int, n long", "text", 16 << 20).groupBy("word", "cls").agg(F.sum("n").alias("n"))
 
 
 @dataclass
@@ -288,7 +288,7 @@ def score_documents(docs: DataFrame, learnable: Column, sample: int = 1200) -> D
         return pa.RecordBatch.from_arrays(columns, ["doc_id", "held_out", "n_tokens", "n_known", "base", "model", "rare", "rare_cls"])
 
     schema = "doc_id long, held_out boolean, n_tokens long, n_known long, base double, model double, rare array<long>, rare_cls array<int>"
-    scored = cut(each_batch(rows, run, schema, "text").withColumn("row", F.monotonically_increasing_id()))
+    scored = cut(each_batch(rows, run, schema, "text", 16 << 20).withColumn("row", F.monotonically_increasing_id()))
     words = scored.select("row", F.explode(F.arrays_zip("rare", "rare_cls")).alias("w")).select("row", F.col("w.rare").alias("word"), F.col("w.rare_cls").alias("cls"))
     met = words.join(counts.select("word", "n"), "word", "left")
     known, unseen = (F.array(*[F.lit(float(v)) for v in a]) for a in (corpus.log_known, corpus.log_unseen))

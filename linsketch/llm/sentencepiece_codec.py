@@ -159,7 +159,7 @@ def encode(docs: DataFrame, path: str, relax: str = "merge") -> DataFrame:
         ids, at = codec(path, relax).encode_column(batch["text"])
         return pa.RecordBatch.from_arrays([batch["doc_id"], lists(ids, at, pa.int32())], ["doc_id", "ids"])
 
-    return each_batch(docs.select("doc_id", "text"), run, "doc_id long, ids array<int>", "text")
+    return each_batch(docs.select("doc_id", "text"), run, "doc_id long, ids array<int>", "text", 16 << 20)
 
 
 def decode(coded: DataFrame, path: str) -> DataFrame:
@@ -186,7 +186,7 @@ def digest(docs: DataFrame, path: str) -> DataFrame:
             same.append(np.array_equal(model.decode_ids(ids[a:b])[1:], data[text_at[i] : text_at[i + 1]]))
         return pa.RecordBatch.from_arrays([batch["doc_id"], pa.array(np.diff(at)), pa.array(shas, pa.string()), pa.array(same)], ["doc_id", "n_pieces", "ids_sha256", "round_trip"])
 
-    return each_batch(docs.select("doc_id", "text"), run, "doc_id long, n_pieces long, ids_sha256 string, round_trip boolean", "text")
+    return each_batch(docs.select("doc_id", "text"), run, "doc_id long, n_pieces long, ids_sha256 string, round_trip boolean", "text", 16 << 20)
 
 
 def op10_sentencepiece(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -13,7 +13,7 @@ from dataclasses import dataclass
 import numpy as np
 import pyarrow as pa
 
-PIECE_BYTES = 1 << 21
+PIECE_BYTES = 1 << 20
 
 # The white space of the word definition.
 SPACES = (0x20, 0x09, 0x0A, 0x0B, 0x0C, 0x0D)

@@ -75,7 +75,7 @@ def count_tokens(docs: DataFrame, path: str, limit: int = LIMIT, text_col: str =
         n_bytes = pc.binary_length(column).cast(pa.int64())
         return pa.RecordBatch.from_arrays([batch[id_col], n_bytes, pa.array(total), pa.array(total > limit)], ["doc_id", "n_bytes", "n_tokens", "over_limit"])
 
-    return each_batch(docs.select(id_col, text_col), run, "doc_id long, n_bytes long, n_tokens long, over_limit boolean", text_col)
+    return each_batch(docs.select(id_col, text_col), run, "doc_id long, n_bytes long, n_tokens long, over_limit boolean", text_col, 16 << 20)
 
 
 def op7_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
