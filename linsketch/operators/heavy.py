@@ -11,7 +11,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.hashing import SketchSpec, preimages
-from .maps import countsketch, dense, fwht, project
+from .maps import SQL_TERMS, countsketch, dense, fwht, project
 
 
 def back_projected(x: np.ndarray, m2: int, jl: str, seed: int) -> np.ndarray:
@@ -152,6 +152,8 @@ def confirmed(found: DataFrame, vector: DataFrame, eps: float, p: float = 2.0) -
 def tensor_countsketch(tensor: DataFrame, specs: list[SketchSpec]) -> DataFrame:
     """(rep, row, val) of a general tensor (i1..iq, val): one bucket per mode, rows in mixed radix."""
     q, reps = len(specs), specs[0].reps
+    if reps * sum(s.log2_m for s in specs) > SQL_TERMS:
+        return _tensor_columns(tensor, specs)
     copies = []
     for r in range(reps):
         row, sign = "0", "1"
@@ -162,6 +164,26 @@ def tensor_countsketch(tensor: DataFrame, specs: list[SketchSpec]) -> DataFrame:
     return tensor.select(*[f"i{k + 1}" for k in range(q)], "val").select(F.inline(F.array(*copies))).groupBy("rep", "row").agg(F.sum("val").alias("val"))
 
 
+def _tensor_columns(tensor: DataFrame, specs: list[SketchSpec]) -> DataFrame:
+    """The same sums in numpy, for plans whose generated code would be too long to compile."""
+    names = [f"i{k + 1}" for k in range(len(specs))]
+
+    def run(batches):
+        for batch in batches:
+            v = batch["val"].to_numpy(zero_copy_only=False).astype(np.int64)
+            for r in range(specs[0].reps):
+                row, sign = np.zeros(len(v), dtype=np.int64), np.ones(len(v), dtype=np.int64)
+                for name, s in zip(names, specs, strict=True):
+                    x = batch[name].to_numpy(zero_copy_only=False)
+                    row, sign = row * s.m + s.bucket_np(r, x), sign * s.sign_np(r, x)
+                cell, at = np.unique(row, return_inverse=True)
+                sums = np.zeros(len(cell), dtype=np.int64)
+                np.add.at(sums, at, sign * v)
+                yield pa.RecordBatch.from_arrays([pa.array(np.full(len(cell), r, np.int32)), pa.array(cell), pa.array(sums)], ["rep", "row", "val"])
+
+    return tensor.select(*names, "val").mapInArrow(run, "rep int, row long, val long").groupBy("rep", "row").agg(F.sum("val").alias("val"))
+
+
 def rank_one_countsketch(modes: list[DataFrame], specs: list[SketchSpec]) -> list[np.ndarray]:
     """Per copy the outer product of the modes' sketches; the tensor itself is never formed."""
     tables = [dense(countsketch(v, s), s.reps, s.m) for v, s in zip(modes, specs, strict=True)]

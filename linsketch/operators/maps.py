@@ -50,10 +50,10 @@ def _grouped(vector: DataFrame, spec: SketchSpec, by: tuple[str, ...]) -> DataFr
                 yield pa.RecordBatch.from_pandas(out, schema=schema, preserve_index=False)
 
     from pyspark.sql.pandas.types import to_arrow_schema
-    from pyspark.sql.types import StructType
+    from pyspark.sql.types import DoubleType, IntegerType, LongType, StructType
 
     fields = [f for b in by for f in vector.schema if f.name == b]
-    made = StructType(fields).add("rep", "int").add("row", "long").add("val", "long" if whole else "double")
+    made = StructType(fields).add("rep", IntegerType()).add("row", LongType()).add("val", LongType() if whole else DoubleType())
     schema = to_arrow_schema(made)
     rows = vector.where("idx IS NOT NULL AND val IS NOT NULL").select(*by, "idx", "val").mapInArrow(run, made)
     return rows.groupBy(*by, "rep", "row").agg(F.sum("val").alias("val"))

@@ -45,12 +45,23 @@ def sketched_lstsq(matrix: DataFrame, key: str, features: list[str], target: str
 
 
 def gram(matrix: DataFrame, columns: list[str]) -> np.ndarray:
-    pairs = [(i, j) for i in range(len(columns)) for j in range(i, len(columns))]
-    row = matrix.agg(*[F.sum(F.col(columns[i]).cast("double") * F.col(columns[j]).cast("double")).alias(f"g{k}") for k, (i, j) in enumerate(pairs)]).first()
-    out = np.zeros((len(columns), len(columns)))
-    for k, (i, j) in enumerate(pairs):
-        out[i, j] = out[j, i] = row[k] or 0.0
-    return out
+    """Sum of row products, one small matrix per task."""
+    n = len(columns)
+
+    def run(batches):
+        import pyarrow as pa
+
+        total = np.zeros((n, n))
+        for batch in batches:
+            x = np.column_stack([batch[c].to_numpy(zero_copy_only=False).astype(float) for c in columns])
+            total += x.T @ x
+        yield pa.RecordBatch.from_arrays([pa.array(np.arange(n * n)), pa.array(total.ravel())], ["cell", "v"])
+
+    parts = matrix.select(*columns).na.drop().mapInArrow(run, "cell long, v double").groupBy("cell").agg(F.sum("v").alias("v"))
+    out = np.zeros(n * n)
+    for r in parts.collect():  # n * n values
+        out[r.cell] = r.v
+    return out.reshape(n, n)
 
 
 def exact_lstsq(matrix: DataFrame, features: list[str], target: str) -> tuple[np.ndarray, float]:
