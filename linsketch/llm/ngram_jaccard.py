@@ -274,14 +274,26 @@ def components(links: DataFrame) -> DataFrame:
 def jaccard_components(docs: DataFrame, size: int = SIZE, percent: int = PERCENT) -> DataFrame:
     """(doc_id, n_shingles, component_id) of every row of `docs`."""
     base = cut(document_sets(docs, size, percent))
-    node = base.where("n > 0 AND doc_id IS NOT NULL").groupBy("n", "s1", "s2").agg(F.min("doc_id").alias("node"))
-    member = base.where("n > 0 AND doc_id IS NOT NULL").select("doc_id", "n", "s1", "s2").join(node, ["n", "s1", "s2"]).select("doc_id", "node").distinct()
+    used = base.where("n > 0 AND doc_id IS NOT NULL")
+    sets = used.select("doc_id", "n", "s1", "s2")
+    member = sets.join(sets.groupBy("n", "s1", "s2").agg(F.min("doc_id").alias("node")), ["n", "s1", "s2"]).select("doc_id", "node").distinct()
     # rows of one doc_id with different texts are one node: their sets' nodes are linked from the start
     same = member.groupBy("doc_id").agg(F.min("node").alias("b"), F.max("node").alias("a")).where("a <> b").select("a", "b")
-    first = base.join(node, ["n", "s1", "s2"]).where("doc_id = node").dropDuplicates(["n", "s1", "s2"])
-    entries = first.select("node", "n", F.posexplode("prefix").alias("place", "token"))
-    shared = entries.groupBy("token").agg(F.count("*").alias("c")).where("c > 1").select("token")
-    entries = cut(entries.join(shared, "token"))
+    copies = cut(member.groupBy("doc_id").agg(F.max((F.col("node") == F.col("doc_id")).cast("int")).alias("own")).where("own = 0").select("doc_id"))
+    first = without_ids(used.select("doc_id", "n", "prefix", "sketch"), copies).withColumnRenamed("doc_id", "node")
+    counted = first.select(F.explode("prefix").alias("token")).groupBy("token").agg(F.count("*").alias("c"))
+    shared = docs.sparkSession.sparkContext.broadcast(BitFilter.of(counted.where("c > 1").select("token"), 27))
+
+    def entered(batch: pa.RecordBatch) -> pa.RecordBatch:
+        """The entries under tokens that the bit table can't rule out as a set's own (those make lists of one)."""
+        at, flat = batch["prefix"].offsets.to_numpy().astype(np.int64), batch["prefix"].values.to_numpy()
+        flat = flat[at[0] : at[-1]]
+        keep = np.flatnonzero(shared.value.test(flat))
+        row = np.searchsorted(at - at[0], keep, "right") - 1
+        take = pa.array(row)
+        return pa.RecordBatch.from_arrays([batch["node"].take(take), batch["n"].take(take), pa.array((keep - (at - at[0])[row]).astype(np.int32)), pa.array(flat[keep])], ["node", "n", "place", "token"])
+
+    entries = cut(each_batch(first.select("node", "n", "prefix"), entered, "node long, n long, place int, token long"))
     sketches = first.select("node", "sketch")
     checked = cut(verify(docs, candidate_links(entries.withColumn("comp", F.col("node")), sketches, percent), size, percent))
     links = checked.where("linked").select("a", "b").unionByName(same)

@@ -76,7 +76,7 @@ class PieceCodec:
     def _fits(self, left: str, right: str) -> bool:
         known = self._pair.get((left, right))
         if known is None:
-            if len(self._pair) > 2_000_000:
+            if len(self._pair) > 400_000:
                 self._pair.clear()
             known = self._pair[left, right] = self._merged(left + right) == [left, right]
         return known
@@ -173,7 +173,7 @@ def decode(coded: DataFrame, path: str) -> DataFrame:
     return each_batch(coded.select("doc_id", "ids"), run, "doc_id long, text string")
 
 
-def digest(docs: DataFrame, path: str) -> DataFrame:
+def digest(docs: DataFrame, path: str, block: int = 16 << 20) -> DataFrame:
     """(doc_id, n_pieces, ids_sha256 over little-endian int32 ids, round_trip) with the ids decoded again."""
 
     def run(batch: pa.RecordBatch) -> pa.RecordBatch:
@@ -186,7 +186,7 @@ def digest(docs: DataFrame, path: str) -> DataFrame:
             same.append(np.array_equal(model.decode_ids(ids[a:b])[1:], data[text_at[i] : text_at[i + 1]]))
         return pa.RecordBatch.from_arrays([batch["doc_id"], pa.array(np.diff(at)), pa.array(shas, pa.string()), pa.array(same)], ["doc_id", "n_pieces", "ids_sha256", "round_trip"])
 
-    return each_batch(docs.select("doc_id", "text"), run, "doc_id long, n_pieces long, ids_sha256 string, round_trip boolean", "text", 16 << 20)
+    return each_batch(docs.select("doc_id", "text"), run, "doc_id long, n_pieces long, ids_sha256 string, round_trip boolean", "text", block)
 
 
 def op10_sentencepiece(spark: SparkSession, sf_dir: str) -> DataFrame:
