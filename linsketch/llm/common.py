@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import ctypes
 import os
+import re
 import tempfile
 from collections.abc import Callable, Iterator
 
@@ -13,6 +14,7 @@ import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
+BATCH_BYTES = 4 << 20
 _trim = getattr(ctypes.CDLL(None), "malloc_trim", None) if os.name == "posix" else None
 
 
@@ -57,7 +59,25 @@ def each_batch(
     text_col: str | None = None, limit: int = 8 << 20,
 ) -> DataFrame:
     """mapInArrow over the batches of `df`, one at a time; with text_col, in runs of rows whose texts
-    have at most `limit` bytes (one row at least)."""
+    have at most `limit` bytes (one row at least).  Batches leave the JVM at BATCH_BYTES; smaller than `limit`, they
+    are put together first."""
+    conf, name = df.sparkSession.conf, "spark.sql.execution.arrow.maxBytesPerBatch"
+    now = conf.get(name, "")
+    if not re.fullmatch(r"[0-9]+b?", now) or not 0 < int(now.rstrip("b")) <= BATCH_BYTES:
+        conf.set(name, str(BATCH_BYTES))  # a runtime setting; the default lets 64 MB of texts into memory at once
+
+    def gathered(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        if text_col is None or limit <= 2 * BATCH_BYTES:
+            yield from batches
+            return
+        held: list[pa.RecordBatch] = []
+        for batch in batches:
+            held.append(batch)
+            if sum(b.nbytes for b in held) >= limit:
+                yield pa.Table.from_batches(held).combine_chunks().to_batches()[0]
+                held = []
+        if held and sum(b.num_rows for b in held):
+            yield pa.Table.from_batches(held).combine_chunks().to_batches()[0]
 
     def runs(batch: pa.RecordBatch) -> Iterator[pa.RecordBatch]:
         if text_col is None:
@@ -71,7 +91,7 @@ def each_batch(
             row = stop
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for whole in batches:
+        for whole in gathered(batches):
             for batch in runs(whole) if whole.num_rows else ():
                 out = function(batch)
                 if isinstance(out, pa.RecordBatch):
