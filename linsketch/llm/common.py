@@ -62,7 +62,7 @@ def each_batch(
     have at most `limit` bytes (one row at least).  Batches leave the JVM at BATCH_BYTES; smaller than `limit`, they
     are put together first."""
     conf, name = df.sparkSession.conf, "spark.sql.execution.arrow.maxBytesPerBatch"
-    now = conf.get(name, "")
+    now = conf.get(name)
     if not re.fullmatch(r"[0-9]+b?", now) or not 0 < int(now.rstrip("b")) <= BATCH_BYTES:
         conf.set(name, str(BATCH_BYTES))  # a runtime setting; the default lets 64 MB of texts into memory at once
 
