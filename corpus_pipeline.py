@@ -29,7 +29,7 @@ def personal_data_renamed(spark: SparkSession, docs: DataFrame, sf_dir: str) ->
 
 
 def coded(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    return sentencepiece_codec.digest(docs, vocabulary_path("piece_bpe_32k.model"), 4 << 20)
+    return sentencepiece_codec.digest(docs, vocabulary_path("piece_bpe_32k.model"), 4 << 20, forget=True)
 
 
 STAGES = [

@@ -56,7 +56,7 @@ def give_back() -> None:
 
 def each_batch(
     df: DataFrame, function: Callable[[pa.RecordBatch], Iterator[pa.RecordBatch] | pa.RecordBatch], schema: str | T.StructType,
-    text_col: str | None = None, limit: int = 8 << 20,
+    text_col: str | None = None, limit: int = 8 << 20, at_end: Callable[[], None] | None = None,
 ) -> DataFrame:
     """mapInArrow over the batches of `df`, one at a time; with text_col, in runs of rows whose texts
     have at most `limit` bytes (one row at least).  Batches leave the JVM at BATCH_BYTES; smaller than `limit`, they
@@ -100,6 +100,9 @@ def each_batch(
                     yield from out
                 out = None
                 give_back()
+        if at_end is not None:
+            at_end()
+            give_back()
 
     return df.mapInArrow(run, schema)
 

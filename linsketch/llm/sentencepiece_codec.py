@@ -152,6 +152,10 @@ def codec(path: str, relax: str = "merge") -> PieceCodec:
     return _loaded[path, relax]
 
 
+def _forget() -> None:
+    _loaded.clear()
+
+
 def encode(docs: DataFrame, path: str, relax: str = "merge") -> DataFrame:
     """(doc_id, ids array<int>)."""
 
@@ -173,8 +177,9 @@ def decode(coded: DataFrame, path: str) -> DataFrame:
     return each_batch(coded.select("doc_id", "ids"), run, "doc_id long, text string")
 
 
-def digest(docs: DataFrame, path: str, block: int = 16 << 20) -> DataFrame:
-    """(doc_id, n_pieces, ids_sha256 over little-endian int32 ids, round_trip) with the ids decoded again."""
+def digest(docs: DataFrame, path: str, block: int = 16 << 20, forget: bool = False) -> DataFrame:
+    """(doc_id, n_pieces, ids_sha256 over little-endian int32 ids, round_trip) with the ids decoded again.
+    forget drops the automaton at the end of each task, where other work follows in the same workers."""
 
     def run(batch: pa.RecordBatch) -> pa.RecordBatch:
         model = codec(path)
@@ -186,7 +191,7 @@ def digest(docs: DataFrame, path: str, block: int = 16 << 20) -> DataFrame:
             same.append(np.array_equal(model.decode_ids(ids[a:b])[1:], data[text_at[i] : text_at[i + 1]]))
         return pa.RecordBatch.from_arrays([batch["doc_id"], pa.array(np.diff(at)), pa.array(shas, pa.string()), pa.array(same)], ["doc_id", "n_pieces", "ids_sha256", "round_trip"])
 
-    return each_batch(docs.select("doc_id", "text"), run, "doc_id long, n_pieces long, ids_sha256 string, round_trip boolean", "text", block)
+    return each_batch(docs.select("doc_id", "text"), run, "doc_id long, n_pieces long, ids_sha256 string, round_trip boolean", "text", block, _forget if forget else None)
 
 
 def op10_sentencepiece(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -30,7 +30,7 @@ DECAY = 0.7
 FLOOR = 0.35
 OPENS = 2
 COVER = 4
-PIECE = 1 << 19
+PIECE = 1 << 18
 _LETTER = np.zeros(256, dtype=bool)
 _LETTER[65:91] = _LETTER[97:123] = _LETTER[128:] = True
 
@@ -234,7 +234,7 @@ def score_toxicity(docs: DataFrame, labels: DataFrame, learnable: Column, sample
         score = _scores(batch["text"], model)
         return pa.RecordBatch.from_arrays([batch["doc_id"], batch["held_out"], pa.array(score), pa.array((score >= 0.5).astype(np.int32))], ["doc_id", "held_out", "score", "predicted"])
 
-    return each_batch(docs.select("doc_id", (~learnable).alias("held_out"), "text"), run, "doc_id long, held_out boolean, score double, predicted int", "text", 8 << 20)
+    return each_batch(docs.select("doc_id", (~learnable).alias("held_out"), "text"), run, "doc_id long, held_out boolean, score double, predicted int", "text", 4 << 20)
 
 
 def _scores(texts: pa.Array, model: KernelModel | None) -> np.ndarray:
@@ -258,4 +258,4 @@ def drop_toxic(docs: DataFrame, labels: DataFrame, learnable: Column, sample: in
     def keep(batch: pa.RecordBatch) -> pa.RecordBatch:
         return batch.filter(pa.array(_scores(batch["text"], model) < 0.5))
 
-    return each_batch(docs, keep, docs.schema, "text", 8 << 20)
+    return each_batch(docs, keep, docs.schema, "text", 4 << 20)
