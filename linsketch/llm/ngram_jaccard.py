@@ -5,7 +5,8 @@ on two levels:
 
 * Index level.  A set is entered only under the first tokens of its ordered list, as many as a similar set must
   meet (prefix filter).  Lists are ordered by set size and split into blocks; a block is skipped when
-  sizes and the positions of the token rule out every pair of it.
+  sizes and the positions of the token rule out every pair of it, and a set leaves a block where no other has a size
+  near its own; only those that stay are joined to their sketches.
 * Answer level.  Inside a list the answers of a set are derived from those of a similar one: a set that is already in the
   same component as the block's other sets needs no answer of its own, and only the strongest link to
   each foreign component is put forward.  Parity sketches (a bit per token slot, flipped by every token) bound the
@@ -25,7 +26,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from .common import BitFilter, cut, each_batch, lists, table, without_ids
@@ -202,9 +203,14 @@ def candidate_links(entries: DataFrame, sketches: DataFrame, percent: int, every
 
     # a list longer than a block becomes pairs of blocks; each entry goes to every pair that its block is in
     parts = F.ceil(F.col("size") / BLOCK).cast("int").alias("parts")
-    placed = entries.join(own_lists(entries).select("token", parts), "token").join(sketches, "node")
+    placed = entries.join(own_lists(entries).select("token", parts), "token")
     placed = placed.withColumn("own", F.pmod(F.xxhash64("node"), F.col("parts")).cast("int")).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)))
-    placed = placed.select("token", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), *names)
+    placed = placed.select("token", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), *[c for c in names if c != "sketch"])
+    # in order of size a set that may have a link has one to a neighbour
+    by_size = Window.partitionBy("token", "i", "j").orderBy("n", "node")
+    placed = placed.withColumn("under", F.lag("n").over(by_size)).withColumn("over", F.lead("n").over(by_size))
+    placed = placed.where((100 * F.col("under") >= percent * F.col("n")) | (100 * F.col("n") >= percent * F.col("over")))
+    placed = placed.join(sketches, "node").select("token", "i", "j", *names)
     return placed.repartition("token", "i", "j").sortWithinPartitions("token", "i", "j").mapInArrow(by_list, "a long, b long").distinct()
 
 
