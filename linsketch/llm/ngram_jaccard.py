@@ -48,14 +48,14 @@ def most_apart(a, b, percent: int):
 
 
 def parity_sketch(tokens: np.ndarray, n: int) -> bytes:
-    """Bits of the tokens modulo a power of two of at least 4 n slots, each token flipping its slot."""
+    """Bits of the tokens modulo a power of two of at least 2 n slots, each token flipping its slot."""
     slots = sketch_slots(n)
     hit = np.bincount((mix64(tokens) & np.uint64(slots - 1)).astype(np.int64), minlength=slots) & 1
     return np.packbits(hit.astype(np.uint8)).tobytes()
 
 
 def sketch_slots(n: int) -> int:
-    return 1 << max(6, int(4 * max(1, n) - 1).bit_length())
+    return 1 << max(6, int(2 * max(1, n) - 1).bit_length())
 
 
 def _fold_to(sketch: np.ndarray, size: int) -> np.ndarray:
