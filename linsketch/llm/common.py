@@ -144,6 +144,8 @@ class BitFilter:
         made = each_batch(keys, words, "word long, bits long").groupBy("word").agg(F.bit_or("bits").alias("bits")).toArrow()
         bits = np.zeros(max(1, (1 << log2_bits) >> 6), dtype=np.uint64)
         bits[made["word"].to_numpy()] = made["bits"].to_numpy().view(np.uint64)
+        made = None
+        give_back()
         return cls(bits, log2_bits)
 
     def __contains__(self, key: int) -> bool:

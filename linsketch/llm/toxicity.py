@@ -15,6 +15,7 @@ rows of both kinds every score is 0.
 from __future__ import annotations
 
 from collections import Counter
+from collections.abc import Callable
 from dataclasses import dataclass
 
 import numpy as np
@@ -149,19 +150,19 @@ class KernelModel:
         return 1 / (1 + np.exp(-np.clip(self.slope * margin + self.shift, -40, 40)))
 
 
-def choose_landmarks(bags: list[set[bytes]], y: np.ndarray, most: int) -> list[bytes]:
+def choose_landmarks(bag_of: Callable[[int], set[bytes]], y: np.ndarray, most: int) -> list[bytes]:
     """Stems (units and their first letters) chosen one after another by the toxic texts they newly tell apart."""
     def stems(bag: set[bytes]) -> set[bytes]:
         return {u[:n] for u in bag for n in (5, 6, 7, 8, 9, len(u)) if 5 <= n <= min(len(u), 24)}
 
     bad, good = Counter(), Counter()
     for i in np.flatnonzero(y == 1):
-        bad.update(stems(bags[i]))
+        bad.update(stems(bag_of(i)))
     bad = Counter({s: n for s, n in bad.items() if n >= 3})
     for i in np.flatnonzero(y == 0):
-        good.update(s for s in stems(bags[i]) if s in bad)
+        good.update(s for s in stems(bag_of(i)) if s in bad)
     able = {s for s, n in bad.items() if n * len(y) > 4 * good[s] * max(1, int(y.sum()))}
-    open_rows = [[stems(bags[i]) & able, COVER] for i in np.flatnonzero(y == 1)]
+    open_rows = [[stems(bag_of(i)) & able, COVER] for i in np.flatnonzero(y == 1)]
     chosen: list[bytes] = []
     worth = {s: np.log((bad[s] + 0.5) / (good[s] + 0.5) * (y == 0).sum() / max(1, y.sum())) for s in able}
     while len(chosen) < most and open_rows:
@@ -184,12 +185,13 @@ def fit(texts: list[str], labels: list[int], landmarks: int = 48, epochs: int =
     y = np.array(labels)
     if not len(y) or y.min() == y.max():
         return None
-    bags = []
-    for t in texts:
-        letters, offsets, _ = units(*text_buffers(pa.array([t], pa.string())))
+
+    def bag_of(i: int) -> set[bytes]:  # made when asked for: all bags at once would fill the driver
+        letters, offsets, _ = units(*text_buffers(pa.array([texts[i]], pa.string())))
         raw = letters.tobytes()
-        bags.append({raw[a:b] for a, b in zip(offsets[:-1].tolist(), offsets[1:].tolist(), strict=True)})
-    chosen = choose_landmarks(bags, y, landmarks)
+        return {raw[a:b] for a, b in zip(offsets[:-1].tolist(), offsets[1:].tolist(), strict=True)}
+
+    chosen = choose_landmarks(bag_of, y, landmarks)
     if not chosen:
         return None
     model = KernelModel(chosen)
@@ -215,6 +217,7 @@ def fit(texts: list[str], labels: list[int], landmarks: int = 48, epochs: int =
         hess = x.T @ (x * (p * (1 - p))[:, None]) + 1e-6 * np.eye(2)
         slope, shift = np.array([slope, shift]) + np.clip(np.linalg.solve(hess, x.T @ (target - p)), -2, 2)
     model.weight, model.bias, model.slope, model.shift = whole @ w, b, slope, shift
+    give_back()
     return model
 
 
