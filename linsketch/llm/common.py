@@ -40,11 +40,14 @@ def shared_folder(spark: SparkSession) -> str:
 
 
 def cut(df: DataFrame) -> DataFrame:
-    """A reliable checkpoint in the shared folder."""
+    """A reliable checkpoint in the shared folder.  The shuffles that led to earlier ones are no longer needed; executors
+    delete their files only once the driver's JVM has collected what refers to them, so it is asked to."""
     spark = df.sparkSession
     if not spark.sparkContext._jsc.sc().getCheckpointDir().isDefined():
         spark.sparkContext.setCheckpointDir(shared_folder(spark))
-    return df.checkpoint()
+    made = df.checkpoint()
+    spark.sparkContext._jvm.System.gc()
+    return made
 
 
 def give_back() -> None:
