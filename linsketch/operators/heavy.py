@@ -11,6 +11,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.hashing import SketchSpec, preimages
+from .clustered import clustered_decoder
 from .maps import SQL_TERMS, countsketch, dense, fwht, project
 
 
@@ -100,7 +101,7 @@ def dyadic_decoder(values: np.ndarray, threshold: float, width: int = 1 << 9, co
     return [int(b) for b in alive if abs(values[b]) >= threshold]
 
 
-DECODERS = {"scan": scan_decoder, "dyadic": dyadic_decoder}
+DECODERS = {"scan": scan_decoder, "dyadic": dyadic_decoder, "clustered": clustered_decoder}
 
 
 def candidates(hits: list[list[int]], spec: SketchSpec, how: str = "progressive") -> Counter:

@@ -19,10 +19,15 @@ def stream_sketch(updates: DataFrame, spec: SketchSpec, window: str | None = Non
 
 
 def session_sketch(updates: DataFrame, spec: SketchSpec, gap: str, watermark: str) -> DataFrame:
-    """Sessions per `user`; meant for small specs."""
-    copies = F.array(*[F.struct(F.lit(r).alias("rep"), spec.bucket(r).alias("row"), (spec.sign(r) * F.col("val")).alias("val")) for r in range(spec.reps)])
-    rows = updates.withWatermark("ts", watermark).select("ts", "user", F.inline(copies))
-    return rows.groupBy("user", F.session_window("ts", gap).alias("session"), "rep", "row").agg(F.sum("val").alias("val"))
+    """(user, session, rep, row, val) of the sessions of each `user`.  The cells are columns of one row per session, since
+    sessions would be formed per cell if rep and row were grouping keys; meant for small specs."""
+    cells = [(r, b) for r in range(spec.reps) for b in range(spec.m)]
+    own = [c for r in range(spec.reps) for c in (spec.bucket(r).alias(f"b{r}"), (spec.sign(r) * F.col("val")).alias(f"v{r}"))]
+    rows = updates.withWatermark("ts", watermark).where("idx IS NOT NULL").select("ts", "user", *own)
+    sums = [F.sum(F.when(F.col(f"b{r}") == b, F.col(f"v{r}"))).alias(f"c{r}_{b}") for r, b in cells]
+    wide = rows.groupBy("user", F.session_window("ts", gap).alias("session")).agg(*sums)
+    cell = F.inline(F.array(*[F.struct(F.lit(r).alias("rep"), F.lit(b).cast("long").alias("row"), F.col(f"c{r}_{b}").alias("val")) for r, b in cells]))
+    return wide.select("user", "session", cell).where("val IS NOT NULL")
 
 
 def run_to_end(stream: DataFrame, name: str, mode: str = "complete", checkpoint: str | None = None) -> DataFrame:
