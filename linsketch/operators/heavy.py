@@ -7,7 +7,7 @@ from itertools import combinations
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions.hashing import SketchSpec, preimages
@@ -33,17 +33,27 @@ def back_projected(x: np.ndarray, m2: int, jl: str, seed: int) -> np.ndarray:
     return matrix @ (matrix.T @ x)
 
 
-def point_query(sketch: DataFrame, keys: DataFrame, spec: SketchSpec, m2: int = 2048, jl: str = "srht") -> DataFrame:
-    """(idx, est) for the keys: the median over copies of <T S x, T S e_idx>."""
+def polarised(inner: np.ndarray, energy: np.ndarray) -> np.ndarray:
+    """Estimates from norms alone: a quarter of the gap between the median squared norms of x + e and of x - e, with x
+    scaled to about norm 1 so that neither part drowns the other.  Projected unit vectors have norm 1."""
+    z = float(np.sqrt(np.median(energy))) or 1.0
+    held, cross = (energy / z**2 + 1)[:, None], 2 * inner / z
+    return z * (np.median(held + cross, axis=0) - np.median(held - cross, axis=0)) / 4
+
+
+def point_query(sketch: DataFrame, keys: DataFrame, spec: SketchSpec, m2: int = 2048, jl: str = "srht", estimator: str = "inner") -> DataFrame:
+    """(idx, est) for the keys: the median over copies of <T S x, T S e_idx>, or by norms of sums ('polar')."""
     table = dense(sketch, spec.reps, spec.m)
     answer = np.stack([back_projected(table[r], m2, jl, spec.seed * 1000 + r) for r in range(spec.reps)])
+    energy = (table * answer).sum(1)
     sent = keys.sparkSession.sparkContext.broadcast(answer)  # reps * m values, fixed by the spec
 
     def run(batches):
         for batch in batches:
             x = batch["idx"].to_numpy(zero_copy_only=False)
             est = np.stack([sent.value[r][spec.bucket_np(r, x)] * spec.sign_np(r, x) for r in range(spec.reps)])
-            yield pa.RecordBatch.from_arrays([pa.array(x), pa.array(np.median(est, axis=0))], ["idx", "est"])
+            est = polarised(est, energy) if estimator == "polar" else np.median(est, axis=0)
+            yield pa.RecordBatch.from_arrays([pa.array(x), pa.array(est)], ["idx", "est"])
 
     return keys.select("idx").where("idx IS NOT NULL").mapInArrow(run, "idx long, est double")
 
@@ -53,13 +63,13 @@ def coarse_norm(sketch: DataFrame, spec: SketchSpec) -> float:
     return float(np.median(np.linalg.norm(table, axis=1)))
 
 
-def heavy_l2(vector: DataFrame, eps: float, spec: SketchSpec, domain: DataFrame | None = None, m2: int = 2048, signed: bool = False) -> DataFrame:
+def heavy_l2(vector: DataFrame, eps: float, spec: SketchSpec, domain: DataFrame | None = None, m2: int = 2048, signed: bool = False, estimator: str = "inner") -> DataFrame:
     """(idx, est) of every key of the domain at eps/2 of the norm or more: all keys at eps, none under eps/4
     with high probability.  Without a domain all of [0, 2**log2_d) is asked."""
     sketch = countsketch(vector, spec)
     norm = coarse_norm(sketch, spec)
     keys = domain if domain is not None else vector.sparkSession.range(1 << spec.log2_d).withColumnRenamed("id", "idx")
-    est = point_query(sketch, keys.select("idx").distinct() if domain is not None else keys, spec, m2)
+    est = point_query(sketch, keys.select("idx").distinct() if domain is not None else keys, spec, m2, estimator=estimator)
     size = F.col("est") if signed else F.abs("est")
     return est.where(size >= eps / 2 * norm)
 
@@ -127,7 +137,12 @@ def candidates(hits: list[list[int]], spec: SketchSpec, how: str = "progressive"
 
 def heavy_fast(vector: DataFrame, eps: float, spec: SketchSpec, decoder: str = "scan", invert: str = "progressive") -> DataFrame:
     """(idx, est, votes) of the keys at eps/2 of the norm or more; driver work follows the sketch, never the domain."""
-    table = dense(countsketch(vector, spec), spec.reps, spec.m)
+    return decoded(countsketch(vector, spec), spec, eps, decoder, invert)
+
+
+def decoded(sketch: DataFrame, spec: SketchSpec, eps: float, decoder: str = "scan", invert: str = "progressive") -> DataFrame:
+    """The same from a merged sketch."""
+    table = dense(sketch, spec.reps, spec.m)
     norm = float(np.median(np.linalg.norm(table, axis=1)))
     hits = [DECODERS[decoder](table[r], eps / 2 * norm) for r in range(spec.reps)]
     votes = candidates(hits, spec, invert)
@@ -136,7 +151,41 @@ def heavy_fast(vector: DataFrame, eps: float, spec: SketchSpec, decoder: str = "
     if len(keys):
         est = np.median([table[r][spec.bucket_np(r, keys)] * spec.sign_np(r, keys) for r in range(spec.reps)], axis=0)
         rows = [(int(k), float(e), votes[int(k)]) for k, e in zip(keys, est, strict=True) if abs(e) >= eps / 2 * norm]
-    return vector.sparkSession.createDataFrame(rows, "idx long, est double, votes int")
+    return sketch.sparkSession.createDataFrame(rows, "idx long, est double, votes int")
+
+
+def dyadic_heavy(vector: DataFrame, eps: float, spec: SketchSpec) -> DataFrame:
+    """(idx, est) by descending the bit prefixes of the key itself, one CountSketch per prefix length: the comparator
+    whose every update touches log d tables.  A key's random sign is its own at all levels, so a prefix weighs its energy."""
+    levels = spec.log2_d + 1
+
+    def run(batches):
+        total = np.zeros((levels, spec.reps, spec.m))
+        for batch in batches:
+            x, v = batch["idx"].to_numpy(zero_copy_only=False), batch["val"].to_numpy(zero_copy_only=False).astype(float)
+            for r in range(spec.reps):
+                own = v * spec.sign_np(r, x)
+                for level in range(levels):
+                    total[level, r] += np.bincount(spec.bucket_np(r, x >> level), own, spec.m)
+        at = np.flatnonzero(total)
+        yield pa.RecordBatch.from_arrays([pa.array(at), pa.array(total.ravel()[at])], ["cell", "val"])
+
+    made = vector.where("idx IS NOT NULL AND val IS NOT NULL").select("idx", "val").mapInArrow(run, "cell long, val double")
+    got = made.groupBy("cell").agg(F.sum("val").alias("val")).toArrow()  # levels * reps * m sums
+    table = np.zeros(levels * spec.words)
+    table[got["cell"].to_numpy()] = got["val"].to_numpy()
+    table = table.reshape(levels, spec.reps, spec.m)
+    least = eps / 2 * float(np.median(np.linalg.norm(table[0], axis=1)))
+    alive = np.array([0], dtype=np.int64)
+    for level in range(levels - 1, 0, -1):
+        size = np.max([np.abs(table[level, r][spec.bucket_np(r, alive)]) for r in range(spec.reps)], axis=0)
+        alive = alive[size >= least]
+        alive = np.concatenate([alive * 2, alive * 2 + 1])
+        if len(alive) > 1 << 22:
+            raise ValueError("too many prefixes; raise the threshold or the number of buckets")
+    est = np.median([table[0, r][spec.bucket_np(r, alive)] * spec.sign_np(r, alive) for r in range(spec.reps)], axis=0) if len(alive) else np.zeros(0)
+    rows = [(int(k), float(e)) for k, e in zip(alive, est, strict=True) if abs(e) >= least]
+    return vector.sparkSession.createDataFrame(rows, "idx long, est double")
 
 
 def confirmed(found: DataFrame, vector: DataFrame, eps: float, p: float = 2.0) -> DataFrame:
@@ -197,6 +246,18 @@ def rank_one_countsketch(modes: list[DataFrame], specs: list[SketchSpec]) -> lis
     return out
 
 
+def tensor_sketch(tensor: DataFrame, specs: list[SketchSpec]) -> DataFrame:
+    """(rep, row, val) of a general tensor in one table of m rows per copy: the modes' buckets add up modulo m.  For
+    rank-one tensors it equals `convolved` of the modes' own sketches."""
+    m = specs[0].m
+    copies = []
+    for r in range(specs[0].reps):
+        row = " + ".join(s.bucket_sql(r, f"i{k + 1}") for k, s in enumerate(specs))
+        sign = " * ".join(s.sign_sql(r, f"i{k + 1}") for k, s in enumerate(specs))
+        copies.append(F.struct(F.lit(r).alias("rep"), F.expr(f"({row}) % {m}").cast("long").alias("row"), (F.expr(sign) * F.col("val")).alias("val")))
+    return tensor.select(F.inline(F.array(*copies))).groupBy("rep", "row").agg(F.sum("val").alias("val"))
+
+
 def convolved(tables: list[np.ndarray]) -> np.ndarray:
     """The modes' sketches of one copy folded into one of their length (sum of buckets modulo m)."""
     product = np.fft.rfft(tables[0])
@@ -226,7 +287,10 @@ def tensor_point(cells: list[np.ndarray], specs: list[SketchSpec], keys: np.ndar
 
 def tensor_heavy(tensor: DataFrame, specs: list[SketchSpec], eps: float) -> DataFrame:
     """(i1..iq, est): per-mode votes of the heavy cells' buckets, their product pruned by point queries mode by mode."""
-    cells = tensor_cells(tensor_countsketch(tensor, specs), specs)
+    return tensor_decoded(tensor.sparkSession, tensor_cells(tensor_countsketch(tensor, specs), specs), specs, eps)
+
+
+def tensor_decoded(spark: SparkSession, cells: list[np.ndarray], specs: list[SketchSpec], eps: float) -> DataFrame:
     norm = tensor_norm(cells)
     heavy = [np.argwhere(np.abs(c) >= eps / 2 * norm) for c in cells]
     modes = [sorted(candidates([sorted({int(h[k]) for h in hits}) for hits in heavy], s)) for k, s in enumerate(specs)]
@@ -235,4 +299,4 @@ def tensor_heavy(tensor: DataFrame, specs: list[SketchSpec], eps: float) -> Data
     grid = np.stack([g.ravel() for g in np.meshgrid(*[np.array(m, dtype=np.int64) for m in modes], indexing="ij")], axis=1) if all(modes) else np.zeros((0, len(specs)), np.int64)
     est = tensor_point(cells, specs, grid) if len(grid) else np.zeros(0)
     rows = [(*map(int, g), float(e)) for g, e in zip(grid, est, strict=True) if abs(e) >= eps / 2 * norm]
-    return tensor.sparkSession.createDataFrame(rows, ", ".join(f"i{k + 1} long" for k in range(len(specs))) + ", est double")
+    return spark.createDataFrame(rows, ", ".join(f"i{k + 1} long" for k in range(len(specs))) + ", est double")

@@ -10,7 +10,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..functions.hashing import SketchSpec, draw_cubic, sign_sql  # noqa: F401
+from ..functions.hashing import P, SketchSpec, draw_cubic, sign_sql  # noqa: F401
 
 SKETCH = "rep int, row long, val double"
 
@@ -76,6 +76,30 @@ def _dense(vector: DataFrame, spec: SketchSpec) -> DataFrame:
     return made.groupBy("rep", "row").agg(F.sum("val").alias("val"))
 
 
+def coordinate_at_a_time(vector: DataFrame, spec: SketchSpec) -> DataFrame:
+    """(rep, row, val, updates) as a stream would do it, one key and one copy after the other: the comparator that pays the
+    update time for every row.  `updates` counts the hash evaluations that went into a cell."""
+
+    def run(batches):
+        for batch in batches:
+            cells: dict[tuple[int, int], list] = {}
+            for x, v in zip(batch["idx"].to_pylist(), batch["val"].to_pylist(), strict=True):
+                for r in range(spec.reps):
+                    row = sum(((x & mask).bit_count() + (spec.shifts[r] >> j & 1) & 1) << j for j, mask in enumerate(spec.masks[r]))
+                    c, y = spec.signs[r], x % P
+                    cell = cells.setdefault((r, row), [0, 0])
+                    cell[0] += v * (1 - 2 * ((((c[3] * y + c[2]) * y + c[1]) * y + c[0]) % P & 1))
+                    cell[1] += 1
+            keys, sums = list(cells), list(cells.values())
+            yield pa.RecordBatch.from_arrays(
+                [pa.array([k[0] for k in keys], pa.int32()), pa.array([k[1] for k in keys], pa.int64()), pa.array([c[0] for c in sums], pa.int64()), pa.array([c[1] for c in sums], pa.int64())],
+                ["rep", "row", "val", "updates"],
+            )
+
+    made = vector.where("idx IS NOT NULL AND val IS NOT NULL").select("idx", F.col("val").cast("long").alias("val")).mapInArrow(run, "rep int, row long, val long, updates long")
+    return made.groupBy("rep", "row").agg(F.sum("val").alias("val"), F.sum("updates").alias("updates"))
+
+
 def merge(*sketches: DataFrame) -> DataFrame:
     out = sketches[0]
     for s in sketches[1:]:

@@ -26,12 +26,13 @@ def _blocks(sketch: DataFrame, columns: list[str], spec: SketchSpec) -> np.ndarr
     return out
 
 
-def sketched_lstsq(matrix: DataFrame, key: str, features: list[str], target: str, spec: SketchSpec, judge: SketchSpec, m2: int = 128, jl: str = "srht", ridge: float = 0.0) -> DataFrame:
+def sketched_lstsq(matrix: DataFrame, key: str, features: list[str], target: str, spec: SketchSpec, judge: SketchSpec, m2: int = 128, jl: str = "srht", ridge: float = 0.0, select: str = "sketch") -> DataFrame:
     """(coef, est_sse, copy): one small solution per copy of `spec`, the one chosen whose residual the independent
-    sketch `judge` finds smallest.  Both sketches are parts of one scan's rows."""
+    sketch `judge` finds smallest, or whose exact residual is (select='exact', a second scan)."""
     columns = [*features, target]
     solve = _blocks(countsketch_rows(matrix, key, columns, spec), columns, spec)
-    weigh = _blocks(countsketch_rows(matrix, key, columns, judge), columns, judge)
+    exact = gram(matrix, columns) if select == "exact" else None
+    weigh = _blocks(countsketch_rows(matrix, key, columns, judge), columns, judge) if exact is None else None
     answers = []
     for r in range(spec.reps):
         small = project(solve[r].T, m2, jl, spec.seed * 1000 + r).T
@@ -39,7 +40,7 @@ def sketched_lstsq(matrix: DataFrame, key: str, features: list[str], target: str
         if ridge:
             a, b = np.vstack([a, np.sqrt(ridge) * np.eye(a.shape[1])]), np.concatenate([b, np.zeros(a.shape[1])])
         x = np.linalg.lstsq(a, b, rcond=None)[0]
-        sse = float(np.median([((w[:, :-1] @ x - w[:, -1]) ** 2).sum() for w in weigh]))
+        sse = residual(exact, x) if exact is not None else float(np.median([((w[:, :-1] @ x - w[:, -1]) ** 2).sum() for w in weigh]))
         answers.append((x.tolist(), sse, r))
     return matrix.sparkSession.createDataFrame([min(answers, key=lambda t: t[1])], "coef array<double>, est_sse double, copy int")
 
@@ -88,6 +89,14 @@ def sketched_lowrank(columns_of: DataFrame, key: str, vec: str, d: int, k: int,
     return bases[best], best
 
 
+def frobenius(columns_of: DataFrame, key: str, vec: str, d: int, spec: SketchSpec, m2: int = 128, jl: str = "srht") -> float:
+    """Frobenius norm of the wide matrix: the same map on every row, squares pooled, the median over copies."""
+    names = [f"c{i}" for i in range(d)]
+    flat = columns_of.select(key, *[F.get(vec, F.lit(i)).cast("double").alias(f"c{i}") for i in range(d)])
+    blocks = _blocks(countsketch_rows(flat, key, names, spec), names, spec)
+    return float(np.median([np.linalg.norm(project(b.T, m2, jl, spec.seed * 1000 + r)) for r, b in enumerate(blocks)]))
+
+
 def exact_lowrank(columns_of: DataFrame, vec: str, d: int, k: int) -> tuple[np.ndarray, np.ndarray]:
     names = [f"c{i}" for i in range(d)]
     g = gram(columns_of.select(*[F.get(vec, F.lit(i)).cast("double").alias(f"c{i}") for i in range(d)]), names)

@@ -112,25 +112,60 @@ def lp_sample_exact(vector: DataFrame, coins: list[tuple], p: float = 2.0) -> Da
     return best.select("sample", "b.idx", "b.val")
 
 
-def lp_sample(vector: DataFrame, spec: SketchSpec, coins: list[tuple], p: float = 2.0) -> DataFrame:
-    """(sample, idx, z, v_est) from sketches of the rescaled vector: one CountSketch per coin, all in one scan."""
-    scaled = F.array(*[F.struct(F.lit(k).alias("sample"), F.expr(scaled_sql(c, p)).alias("z")) for k, c in enumerate(coins)])
-    rows = vector.where("idx IS NOT NULL").select("idx", "val", F.inline(scaled)).select("sample", "idx", F.col("z").alias("val"))
-    got = countsketch(rows, spec, by=("sample",)).toPandas()
-    keys = np.array([r.idx for r in vector.select("idx").distinct().toLocalIterator()], dtype=np.int64) if spec.log2_d > 22 else np.arange(1 << spec.log2_d)
-    from ..functions.hashing import P, cubic_np
-
-    out = []
-    where = np.stack([spec.bucket_np(r, keys) for r in range(spec.reps)])
-    sign = np.stack([spec.sign_np(r, keys) for r in range(spec.reps)])
-    for k, mine in got.groupby("sample"):
-        table = np.zeros((spec.reps, spec.m))
-        table[mine.rep, mine.row] = mine.val
-        est = np.median(np.take_along_axis(table, where, 1) * sign, axis=0)
-        i = int(np.abs(est).argmax())
-        wait = -np.log((cubic_np(keys[i : i + 1], coins[k])[0] + 0.5) / P)
-        out.append((int(k), int(keys[i]), float(est[i]), float(est[i] * wait ** (1 / p))))
-    return vector.sparkSession.createDataFrame(out, "sample int, idx long, z double, v_est double")
+def _sample_sketches(vector: DataFrame, spec: SketchSpec, coins: list[tuple], p: float) -> DataFrame:
+    """(cell, val) with cell = (sample * reps + rep) * m + row; a batch's buckets and signs serve all samples."""
+
+    def run(batches):
+        import pyarrow as pa
+
+        from ..functions.hashing import P, cubic_np
+
+        total = np.zeros((len(coins), spec.reps, spec.m))
+        for batch in batches:
+            x, v = batch["idx"].to_numpy(zero_copy_only=False), batch["val"].to_numpy(zero_copy_only=False).astype(float)
+            scaled = [v * (-np.log((cubic_np(x, c) + 0.5) / P)) ** (-1 / p) for c in coins]
+            for r in range(spec.reps):
+                row, sign = spec.bucket_np(r, x), spec.sign_np(r, x)
+                for k, z in enumerate(scaled):
+                    total[k, r] += np.bincount(row, z * sign, spec.m)
+        at = np.flatnonzero(total)
+        yield pa.RecordBatch.from_arrays([pa.array(at), pa.array(total.ravel()[at])], ["cell", "val"])
+
+    made = vector.where("idx IS NOT NULL AND val IS NOT NULL").select("idx", "val").mapInArrow(run, "cell long, val double")
+    return made.groupBy("cell").agg(F.sum("val").alias("val"))
+
+
+def lp_sample(vector: DataFrame, spec: SketchSpec, coins: list[tuple], p: float = 2.0, domain: DataFrame | None = None) -> DataFrame:
+    """(sample, idx, z, v_est) from sketches of the rescaled vector: one CountSketch per coin, all in one scan.  The keys
+    of the domain (all of [0, 2**log2_d) by default) are asked in tasks; a task sends one best key per sample and batch."""
+    if len(coins) * spec.words > 1 << 26:
+        raise ValueError("the sketches are too large for the driver")
+    got = _sample_sketches(vector, spec, coins, p).toArrow()
+    tables = np.zeros(len(coins) * spec.words)
+    tables[got["cell"].to_numpy()] = got["val"].to_numpy()
+    tables = tables.reshape(len(coins), spec.reps, spec.m)
+    sent = vector.sparkSession.sparkContext.broadcast(tables)  # a size fixed by spec and coins
+
+    def run(batches):
+        import pyarrow as pa
+
+        for batch in batches:
+            keys = batch["idx"].to_numpy(zero_copy_only=False)
+            if not len(keys):
+                continue
+            where = np.stack([spec.bucket_np(r, keys) for r in range(spec.reps)])
+            sign = np.stack([spec.sign_np(r, keys) for r in range(spec.reps)])
+            best, z = [], []
+            for table in sent.value:
+                est = np.median(np.take_along_axis(table, where, 1) * sign, axis=0)
+                best.append(int(keys[np.abs(est).argmax()]))
+                z.append(float(est[np.abs(est).argmax()]))
+            yield pa.RecordBatch.from_arrays([pa.array(np.arange(len(best), dtype=np.int32)), pa.array(best), pa.array(z)], ["sample", "idx", "z"])
+
+    keys = domain.select("idx").where("idx IS NOT NULL") if domain is not None else vector.sparkSession.range(1 << spec.log2_d).withColumnRenamed("id", "idx")
+    each = keys.mapInArrow(run, "sample int, idx long, z double").groupBy("sample").agg(F.max_by(F.struct("idx", "z"), F.struct(F.abs("z").alias("a"), "idx")).alias("b"))
+    wait = F.expr("CASE sample " + " ".join(f"WHEN {k} THEN {exponential_sql('idx', c)}" for k, c in enumerate(coins)) + " END")
+    return each.select("sample", "b.idx", "b.z").withColumn("v_est", F.col("z") * F.pow(wait, F.lit(1 / p)))
 
 
 def dense_level_words(spec: SketchSpec, levels: int) -> int:

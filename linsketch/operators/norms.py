@@ -60,8 +60,8 @@ def stable(p: float, draw: np.random.Generator, shape: tuple[int, ...]) -> np.nd
     return np.sin(p * angle) / np.cos(angle) ** (1 / p) * (np.cos((1 - p) * angle) / wait) ** ((1 - p) / p)
 
 
-def lp_norm_stable(vector: DataFrame, p: float, rows: int = 400, seed: int = 5) -> DataFrame:
-    """Median of `rows` stable projections, each column of the matrix redrawn from (seed, idx): one pass, rows values."""
+def lp_norm_stable(vector: DataFrame, p: float, rows: int = 400, seed: int = 5, estimator: str = "median_stable") -> DataFrame:
+    """Median (or 'geometric_mean') of `rows` stable projections, each column of the matrix redrawn from (seed, idx): one pass, rows values."""
     import pyarrow as pa
 
     def run(batches):
@@ -73,8 +73,9 @@ def lp_norm_stable(vector: DataFrame, p: float, rows: int = 400, seed: int = 5)
 
     sums = vector.where("idx IS NOT NULL").groupBy("idx").agg(F.sum("val").cast("double").alias("val")).mapInArrow(run, "row long, val double")
     got = np.array([r.val for r in sums.groupBy("row").agg(F.sum("val").alias("val")).collect()])
-    reference = np.median(np.abs(stable(p, np.random.default_rng(1), (400_000,))))
-    return vector.sparkSession.createDataFrame([(float(np.median(np.abs(got)) / reference),)], "estimate double")
+    middle = np.median if estimator == "median_stable" else (lambda x: np.exp(np.log(x[x > 0]).mean()) if (x > 0).any() else 0.0)
+    reference = middle(np.abs(stable(p, np.random.default_rng(1), (400_000,))))
+    return vector.sparkSession.createDataFrame([(float(middle(np.abs(got)) / reference) if len(got) else 0.0,)], "estimate double")
 
 
 def lp_norm_reshaped(vector: DataFrame, p: float = 1.8, r: float = 1.3, m: int = 64, k: int = 3, rows: int = 256, combine: str = "mixed", seed: int = 3) -> DataFrame:

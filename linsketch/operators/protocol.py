@@ -56,13 +56,23 @@ def running_sketches(panes: DataFrame, order: str, back: int | None = None) -> D
     return panes.withColumn("val", F.sum("val").over(w))
 
 
-def as_of(left: DataFrame, right: DataFrame, time: str, value: str, key: str | None = None) -> DataFrame:
-    """`left` with the latest `value` of `right` at or before its time: one union, one ordered window per key."""
+def as_of(left: DataFrame, right: DataFrame, time: str, value: str, key: str | None = None, pane: int = 86400) -> DataFrame:
+    """`left` with the latest `value` of `right` at or before its time.  Time is cut into panes of `pane` seconds, so that
+    no task orders a whole key's history: inside a pane a window looks back, before it the last value of the latest
+    earlier pane that has one counts.  Those last values are one row per key and pane."""
     keys = [key] if key else []
-    both = left.select(*keys, time, F.struct(*left.columns).alias("row"), F.lit(None).cast(right.schema[value].dataType).alias(value), F.lit(1).alias("side"))
-    both = both.unionByName(right.select(*keys, time, F.lit(None).cast(both.schema["row"].dataType).alias("row"), value, F.lit(0).alias("side")))
-    w = Window.partitionBy(*keys).orderBy(time, "side").rowsBetween(Window.unboundedPreceding, 0)
-    return both.withColumn(value, F.last(value, ignorenulls=True).over(w)).where("side = 1").select("row.*", value)
+    right = right.where(F.col(time).isNotNull())
+    at = F.floor(F.unix_timestamp(time) / pane).alias("_pane")
+    kind = right.schema[value].dataType
+    both = left.select(*keys, time, at, F.struct(*left.columns).alias("row"), F.lit(None).cast(kind).alias(value), F.lit(1).alias("side"))
+    both = both.unionByName(right.select(*keys, time, at, F.lit(None).cast(both.schema["row"].dataType).alias("row"), value, F.lit(0).alias("side")))
+    lasts = right.where(F.col(value).isNotNull()).groupBy(*keys, at).agg(F.max_by(value, time).alias("_last"))
+    panes = both.select(*keys, "_pane").distinct().join(lasts, [*keys, "_pane"], "left")
+    earlier = Window.partitionBy(*keys).orderBy("_pane").rowsBetween(Window.unboundedPreceding, -1)
+    before = panes.select(*keys, "_pane", F.last("_last", ignorenulls=True).over(earlier).alias("_before"))
+    inside = Window.partitionBy(*keys, "_pane").orderBy(time, "side").rowsBetween(Window.unboundedPreceding, 0)
+    got = both.withColumn(value, F.last(value, ignorenulls=True).over(inside)).where("side = 1").join(before, [*keys, "_pane"], "left")
+    return got.select("row.*", F.coalesce(value, "_before").alias(value))
 
 
 def in_window(events: DataFrame, windows: DataFrame, time: str, seconds: int) -> DataFrame:
@@ -73,6 +83,15 @@ def in_window(events: DataFrame, windows: DataFrame, time: str, seconds: int) ->
     return joined.where((F.col(time) >= F.col("start")) & (F.col(time) < F.col("start") + F.make_interval(secs=F.lit(seconds)))).drop("_b")
 
 
+def drift(rows: DataFrame, period: str, spec: SketchSpec) -> DataFrame:
+    """(period, rep, f2): squared norm of the difference between a period's sketch and the one before, by linearity: a
+    period counts for itself and, negated, for the next, which keeps cells that one of the two lacks."""
+    sketch = countsketch(rows, spec, by=(period,))
+    both = F.inline(F.array(F.struct(F.col(period).alias("at"), F.lit(1).alias("s")), F.struct((F.col(period) + 1).alias("at"), F.lit(-1).alias("s"))))
+    cells = sketch.select("rep", "row", "val", both).groupBy("at", "rep", "row").agg(F.sum(F.col("val") * F.col("s")).alias("val"))
+    return cells.groupBy(F.col("at").alias(period), "rep").agg(F.sum((F.col("val") * F.col("val")).cast("decimal(38,0)")).cast("double").alias("f2"))
+
+
 def restrict(vector: DataFrame, keys: DataFrame) -> DataFrame:
     return vector.join(keys.select("idx").distinct(), "idx", "left_semi")
 

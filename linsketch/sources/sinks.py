@@ -2,6 +2,9 @@
 
 from __future__ import annotations
 
+import tempfile
+import uuid
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -21,6 +24,16 @@ def read_sketch(spark: SparkSession, path: str, expected: SketchSpec | None = No
     return spark.read.parquet(f"{path}/values").select(F.col("rep").cast("int").alias("rep"), "row", "val"), spec
 
 
+def workspace(spark: SparkSession) -> str:
+    """A fresh folder that driver and executors share; a machine-local one only where no shared folder is set."""
+    shared = spark.conf.get("spark.checkpoint.dir", None)
+    return f"{shared.rstrip('/')}/linsketch-{uuid.uuid4().hex}" if shared else tempfile.mkdtemp(prefix="linsketch-")
+
+
+def write_result(df: DataFrame, path: str, fmt: str = "parquet", mode: str = "overwrite") -> None:
+    df.write.format(fmt).mode(mode).save(path)
+
+
 def refresh(sketch: DataFrame, new_rows: DataFrame, spec: SketchSpec) -> DataFrame:
     """Only the new rows are scanned."""
     return merge(sketch, countsketch(new_rows, spec))

@@ -6,6 +6,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.hashing import SketchSpec
+from ..operators.heavy import decoded
 
 
 def stream_sketch(updates: DataFrame, spec: SketchSpec, window: str | None = None, slide: str | None = None, watermark: str | None = None) -> DataFrame:
@@ -30,6 +31,26 @@ def session_sketch(updates: DataFrame, spec: SketchSpec, gap: str, watermark: st
     return wide.select("user", "session", cell).where("val IS NOT NULL")
 
 
+def late_correction(windows: DataFrame, late: DataFrame, spec: SketchSpec, window: str) -> DataFrame:
+    """Closed windows' sketches with rows (ts, idx, val) added that came after the watermark, by linearity: only the late
+    rows are read again."""
+    copies = F.array(*[F.struct(F.lit(r).alias("rep"), spec.bucket(r).alias("row"), (spec.sign(r) * F.col("val")).alias("val")) for r in range(spec.reps)])
+    more = late.where("idx IS NOT NULL AND ts IS NOT NULL").select(F.window("ts", window).alias("window"), F.inline(copies))
+    return windows.select("window", "rep", "row", "val").unionByName(more).groupBy("window", "rep", "row").agg(F.sum("val").alias("val"))
+
+
+def decode_each_batch(stream: DataFrame, spec: SketchSpec, eps: float, path: str) -> DataFrame:
+    """Heavy keys (batch, idx, est, votes) after every micro-batch of a running sketch, as Parquet under `path`; a batch that
+    is run again after a failure overwrites its own folder."""
+
+    def decode(sketch: DataFrame, batch: int) -> None:
+        decoded(sketch, spec, eps).write.mode("overwrite").parquet(f"{path}/found/batch={batch}")
+
+    query = stream.writeStream.outputMode("complete").foreachBatch(decode).option("checkpointLocation", f"{path}/state").trigger(availableNow=True).start()
+    query.awaitTermination()
+    return stream.sparkSession.read.schema("idx long, est double, votes int, batch int").parquet(f"{path}/found")
+
+
 def run_to_end(stream: DataFrame, name: str, mode: str = "complete", checkpoint: str | None = None) -> DataFrame:
     """What the stream holds after all files present now; a batch frame."""
     writer = stream.writeStream.outputMode(mode).format("memory").queryName(name).trigger(availableNow=True)
