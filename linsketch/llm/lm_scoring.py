@@ -5,9 +5,11 @@ them) have output weights of their own: P(class | state) * P(word | class, state
 share TAIL surface classes (by their last bytes): P(class | state) * P(word | class), the latter from the counts
 of the whole corpus, with the share of words seen once standing for words never seen, so each class still sums to one.
 
-The recurrent weights are fitted by truncated backpropagation in numpy on at most `sample` training documents (smallest
-id hash); the counts cover all of them.  A document is scored whole: its state is carried from window to window and
-many documents advance together.  Counts of the DICTIONARY most frequent words travel to the tasks (a fixed number);
+The counts cover all training documents, and so does truncated backpropagation in numpy.  The documents are dealt by a hash
+into shards of about SHARD tokens.  The first shard is fitted alone, from the drawn weights; the others follow in ROUNDS
+rounds.  In a round each task starts every one of its shards from the weights of the round before, and the results are
+averaged by tokens.  Shards and their order follow the rows alone and the sums are integers, so the weights don't depend on partitions.
+A document is scored whole: its state is carried from window to window and many documents advance together.  Counts of the DICTIONARY most frequent words travel to the tasks (a fixed number);
 all rarer words meet their counts in a join.  Words are told apart by 64-bit fingerprints.
 
 Defined results: a null or empty text is one token, the end; without training rows the model is uniform over
@@ -30,6 +32,8 @@ HEAD, PER_CLASS, TAIL, HIDDEN = 1024, 32, 32, 24
 END = HEAD - 1
 DICTIONARY = 1 << 18
 LANES, STEPS = 96, 24
+SHARD, ROUNDS = 1 << 20, 3
+BLOCKS = 64  # pieces in which the weights of a shard travel to be added
 
 
 def tail_class(words: Words) -> np.ndarray:
@@ -63,6 +67,7 @@ class Corpus:
     ids: np.ndarray  # output id of dictionary words: below END a head word, -1 a tail word
     log_known: np.ndarray  # per tail class: ln((1 - unseen) / total)
     log_unseen: np.ndarray
+    tail: np.ndarray  # per tail class: tokens
 
 
 def corpus_of(counts: DataFrame, ends: int) -> Corpus:
@@ -84,7 +89,7 @@ def corpus_of(counts: DataFrame, ends: int) -> Corpus:
     once -= np.bincount(cls[head], weights=n[head] == 1, minlength=TAIL)
     unseen = (once + 1) / (total + 2)
     order = np.argsort(word)
-    return Corpus(tokens, distinct + (ends > 0), ends, word[order], n[order], ids[order], np.log((1 - unseen) / np.maximum(1, total)), np.log(unseen))
+    return Corpus(tokens, distinct + (ends > 0), ends, word[order], n[order], ids[order], np.log((1 - unseen) / np.maximum(1, total)), np.log(unseen), total)
 
 
 def output_ids(corpus: Corpus, words: Words) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
@@ -149,18 +154,22 @@ class GatedModel:
                 out[row] += logits[np.arange(len(row)), y[row] % PER_CLASS] - np.log(np.exp(logits).sum(1))
         return out
 
-    def fit(self, ids: np.ndarray, at: np.ndarray, epochs: int = 2, rate: float = 4e-3) -> None:
-        """Truncated backpropagation over LANES parallel stretches of the documents' stream, STEPS at a time."""
-        n = np.bincount(ids, minlength=HEAD + TAIL) + 0.5
+    def start(self, n: np.ndarray) -> None:
+        """Biases from the counts of the output ids."""
+        n = n + 0.5
         per_class = np.concatenate([n[:HEAD].reshape(-1, PER_CLASS).sum(1), n[HEAD:]])
         self.p["cls_b"][:] = np.log(per_class / per_class.sum())
         self.p["word_b"][:] = np.log(n[:HEAD].reshape(-1, PER_CLASS) / n[:HEAD].reshape(-1, PER_CLASS).sum(1, keepdims=True))
+
+    def fit(self, ids: np.ndarray, at: np.ndarray, epochs: int = 2, rate: float = 4e-3, lanes: int = LANES) -> None:
+        """Truncated backpropagation over `lanes` parallel stretches of the documents' stream, STEPS at a time.  The last
+        stretch is filled up from the stream's beginning, so no token is left out."""
         before = np.concatenate([[END], ids[:-1]])
         fresh = np.zeros(len(ids), dtype=bool)
         fresh[at[:-1]] = True
-        length = max(1, len(ids) // LANES)
-        lanes = max(1, min(LANES, len(ids) // length))
-        cutters = lambda v: v[: lanes * length].reshape(lanes, length).T
+        length = -(-len(ids) // lanes)
+        lanes = -(-len(ids) // length)
+        cutters = lambda v: np.ascontiguousarray(np.resize(v, lanes * length).reshape(lanes, length).T)
         x, y, f = cutters(before), cutters(ids), cutters(fresh)
         m1 = {k: np.zeros_like(v) for k, v in self.p.items()}
         m2 = {k: np.zeros_like(v) for k, v in self.p.items()}
@@ -177,13 +186,15 @@ class GatedModel:
                     self.p[k] -= (rate / (1 - 0.9**t)) * m1[k] / (np.sqrt(m2[k] / (1 - 0.99**t)) + 1e-6)
 
     def _window(self, x: np.ndarray, y: np.ndarray, fresh: np.ndarray, h: np.ndarray):
-        kept = []
+        enter, keep = self.p["enter"][x], (~fresh).astype(h.dtype)[:, :, None]
+        old, new, c = (np.empty((*x.shape, HIDDEN), dtype=enter.dtype) for _ in range(3))
+        gate = np.empty((*x.shape, 2 * HIDDEN), dtype=enter.dtype)
         for s in range(len(x)):
-            h = h * ~fresh[s][:, None]
-            new, z, r, c = self.step(x[s], h)
-            kept.append((h, z, r, c))
-            h = new
-        states = np.stack([k[0] + k[1] * (k[3] - k[0]) for k in kept])
+            old[s] = h * keep[s]
+            gate[s] = _sigmoid(enter[s, :, : 2 * HIDDEN] + old[s] @ self.p["gates"])
+            c[s] = np.tanh(enter[s, :, 2 * HIDDEN :] + (gate[s, :, HIDDEN:] * old[s]) @ self.p["cell"])
+            new[s] = h = old[s] + gate[s, :, :HIDDEN] * (c[s] - old[s])
+        z, r, states = gate[:, :, :HIDDEN], gate[:, :, HIDDEN:], new
         flat, target = states.reshape(-1, HIDDEN), y.reshape(-1)
         g = {k: np.zeros_like(v) for k, v in self.p.items()}
         cls, rows, scale = self._class_of(target), np.arange(len(target)), np.float32(1 / len(target))
@@ -201,16 +212,23 @@ class GatedModel:
             into[row] += d @ self.p["word"][k]
         into = into.reshape(states.shape)
         back = np.zeros_like(h)
+        # rows of d: the slopes at the two gates and the cell
+        d = np.empty((*x.shape, 3 * HIDDEN), dtype=enter.dtype)
+        to_z, to_c, to_r, rest = (c - old) * z * (1 - z), z * (1 - c * c), old * r * (1 - r), 1 - z
+        gates, cell = self.p["gates"].T.copy(), self.p["cell"].T.copy()
         for s in range(len(x) - 1, -1, -1):
-            old, z, r, c = kept[s]
             dh = into[s] + back
-            dc = dh * z * (1 - c * c)
-            drh = dc @ self.p["cell"].T
-            dg = np.hstack([dh * (c - old) * z * (1 - z), drh * old * r * (1 - r)])
-            g["cell"] += (r * old).T @ dc
-            g["gates"] += old.T @ dg
-            np.add.at(g["enter"], x[s], np.hstack([dg, dc]))
-            back = (dh * (1 - z) + drh * r + dg @ self.p["gates"].T) * ~fresh[s][:, None]
+            d[s, :, 2 * HIDDEN :] = dc = dh * to_c[s]
+            drh = dc @ cell
+            d[s, :, :HIDDEN] = dh * to_z[s]
+            d[s, :, HIDDEN : 2 * HIDDEN] = drh * to_r[s]
+            back = (dh * rest[s] + drh * r[s] + d[s, :, : 2 * HIDDEN] @ gates) * keep[s]
+        d, came = d.reshape(-1, 3 * HIDDEN), x.reshape(-1)
+        g["gates"] = old.reshape(-1, HIDDEN).T @ d[:, : 2 * HIDDEN]
+        g["cell"] = (r * old).reshape(-1, HIDDEN).T @ d[:, 2 * HIDDEN :]
+        order = np.argsort(came, kind="stable")
+        unit, first = np.unique(came[order], return_index=True)
+        g["enter"][unit] = np.add.reduceat(d[order], first, axis=0)
         return g, h
 
     def score(self, ids: np.ndarray, at: np.ndarray, hold: int = 1 << 15) -> np.ndarray:
@@ -242,24 +260,110 @@ class GatedModel:
         return out
 
 
-def train(texts: list[str], corpus: Corpus) -> GatedModel:
+    def flat(self) -> np.ndarray:
+        return np.concatenate([self.p[k].ravel() for k in sorted(self.p)])
+
+    def put(self, values: np.ndarray) -> None:
+        at = 0
+        for k in sorted(self.p):
+            self.p[k] = values[at : at + self.p[k].size].reshape(self.p[k].shape).astype(np.float32)
+            at += self.p[k].size
+
+
+def encoded(learn: DataFrame, corpus: Corpus, shards: int) -> DataFrame:
+    """(shard, place, ids): the output ids of every text of `learn`, ordered by place inside a shard."""
+    sent = learn.sparkSession.sparkContext.broadcast(corpus)
+
+    def run(batch: pa.RecordBatch):
+        row = 0
+        for _, _, w in pieces(batch["text"]):
+            ids, at = with_ends(output_ids(sent.value, w)[0], w.first)
+            buffers = [None, pa.py_buffer((2 * at).astype(np.int32).tobytes()), pa.py_buffer(ids.astype(np.int16).tobytes())]
+            made = pa.Array.from_buffers(pa.binary(), len(at) - 1, buffers)
+            yield pa.RecordBatch.from_arrays([batch["place"].slice(row, len(made)), made], ["place", "ids"])
+            row += len(made)
+
+    rows = each_batch(learn.select(F.xxhash64("doc_id", "text").alias("place"), "text"), run, "place long, ids binary", "text", 16 << 20)
+    dealt = rows.select(F.pmod("place", F.lit(shards)).alias("shard"), "place", "ids").repartition(shards, "shard")
+    return cut(dealt.sortWithinPartitions("shard", "place", "ids"))
+
+
+def fitted(shards: DataFrame, model: GatedModel, epochs: int, rate: float, lanes: int) -> GatedModel:
+    """The average, by tokens, of the models that `model` becomes on each of the shards."""
+    sent = shards.sparkSession.sparkContext.broadcast(model)
+
+    def learn(batches):
+        total, weight = 0, 0
+
+        def close(held: list[bytes]) -> None:
+            nonlocal total, weight
+            at = np.cumsum([0] + [len(h) // 2 for h in held])
+            own = GatedModel()
+            own.put(sent.value.flat())
+            own.fit(np.frombuffer(b"".join(held), np.int16).astype(np.int64), at, epochs, rate, lanes)
+            share = -(-int(at[-1]) // 4096)
+            # whole numbers add up to the same sum in any order
+            total = total + share * np.rint(own.flat().astype(np.float64) * 2.0**30).astype(np.int64)
+            weight += share
+
+        last, held = None, []
+        for batch in batches:
+            for shard, ids in zip(batch["shard"].to_pylist(), batch["ids"].to_pylist(), strict=True):
+                if held and shard != last:
+                    close(held)
+                    held = []
+                last = shard
+                held.append(ids)
+        if held:
+            close(held)
+        if weight:
+            parts = [v.tobytes() for v in np.array_split(total, BLOCKS)]
+            yield pa.RecordBatch.from_arrays([pa.array(np.arange(BLOCKS)), pa.array([weight] * BLOCKS), pa.array(parts, pa.binary())], ["block", "weight", "total"])
+
+    def add(batches):
+        sums: dict[int, list] = {}
+        for batch in batches:
+            for block, weight, total in zip(batch["block"].to_pylist(), batch["weight"].to_pylist(), batch["total"].to_pylist(), strict=True):
+                held = sums.setdefault(block, [0, 0])
+                held[0] += weight
+                held[1] = held[1] + np.frombuffer(total, np.int64)
+        columns = [pa.array(list(sums), pa.int64()), pa.array([v[0] for v in sums.values()], pa.int64()), pa.array([v[1].tobytes() for v in sums.values()], pa.binary())]
+        yield pa.RecordBatch.from_arrays(columns, ["block", "weight", "total"])
+
+    schema = "block long, weight long, total binary"
+    got = shards.select("shard", "ids").mapInArrow(learn, schema).repartition("block").mapInArrow(add, schema).toArrow().sort_by("block")
+    made = GatedModel()
+    made.put(model.flat())
+    if got.num_rows:
+        sums = np.concatenate([np.frombuffer(t, np.int64) for t in got["total"].to_pylist()])
+        made.put(sums / 2.0**30 / got["weight"][0].as_py())
+    return made
+
+
+def train(learn: DataFrame, corpus: Corpus) -> GatedModel:
+    """The weights, fitted on every row of `learn`."""
     model = GatedModel()
-    parts = [(output_ids(corpus, w)[0], w.first) for _, _, w in pieces(pa.array(texts, pa.string()))]
-    if parts:
-        streams = [with_ends(i, f) for i, f in parts]
-        shift = np.cumsum([0] + [len(s[0]) for s in streams[:-1]])
-        at = np.concatenate([s[1][:-1] + o for s, o in zip(streams, shift, strict=True)] + [[sum(len(s[0]) for s in streams)]])
-        model.fit(np.concatenate([s[0] for s in streams]), at)
+    if not corpus.ends:
+        return model
+    n = np.zeros(HEAD + TAIL)
+    head = corpus.ids >= 0
+    n[corpus.ids[head]] = corpus.counts[head]
+    n[END], n[HEAD:] = corpus.ends, corpus.tail
+    model.start(n)
+    shards = max(1, corpus.tokens // SHARD)
+    rows = encoded(learn, corpus, shards)
+    model = fitted(rows.where("shard = 0"), model, 2, 4e-3, LANES)
+    for turn in range(min(ROUNDS, shards - 1)):
+        model = fitted(rows.where((F.col("shard") > 0) & (F.pmod(F.col("shard"), F.lit(ROUNDS)) == turn)), model, 1, 4e-3 / (turn + 1), 2 * LANES)
     return model
 
 
-def score_documents(docs: DataFrame, learnable: Column, sample: int = 1200) -> DataFrame:
+def score_documents(docs: DataFrame, learnable: Column) -> DataFrame:
     rows = docs.select("doc_id", (~learnable).alias("held_out"), "text")
     learn = rows.where("NOT held_out").select("doc_id", "text")
     counts = cut(word_counts(learn))
     corpus = corpus_of(counts, learn.count())
-    texts = learn.orderBy(F.xxhash64("doc_id"), "doc_id", "text").limit(sample).toArrow()["text"].to_pylist()
-    sent = docs.sparkSession.sparkContext.broadcast((corpus, train(texts, corpus)))
+    sent = docs.sparkSession.sparkContext.broadcast((corpus, train(learn, corpus)))
 
     def run(batch: pa.RecordBatch) -> pa.RecordBatch:
         corpus, model = sent.value

@@ -112,6 +112,33 @@ def test_model_gradient_and_windows():
     assert np.allclose(model.score(ids, at, hold=1), model.score(ids, at))
 
 
+def test_language_model_learns_from_all_rows(spark, monkeypatch):
+    # a style that only rows beyond the first thousands (by id hash) are written in
+    ids = [r.id for r in spark.range(1500).orderBy(F.xxhash64("id")).collect()]
+    draw = np.random.default_rng(5)
+    docs = [(i, " ".join(draw.choice([f"w{k}" for k in range(40)], 20)) if n < 1250 else "ping pong " * 30) for n, i in enumerate(ids)]
+    frame = spark.createDataFrame([*docs, (-1, "ping pong " * 30)], "doc_id long, text string")
+
+    def scores(shard, parts):
+        monkeypatch.setattr(lm_scoring, "SHARD", shard)
+        return {r.doc_id: (r.score, r.base_score) for r in lm_scoring.score_documents(frame.repartition(parts), F.col("doc_id") >= 0).collect()}
+
+    # the style's words are known from the counts alone; that one of them foretells the other isn't
+    whole, several = scores(1 << 20, 2), scores(1 << 13, 2)
+    assert whole[-1][0] > whole[-1][1] + 10 and several[-1][0] > several[-1][1]
+    assert several == scores(1 << 13, 5)
+
+
+def test_backpropagation_reaches_every_token(monkeypatch):
+    seen = []
+    window = lm_scoring.GatedModel._window
+    monkeypatch.setattr(lm_scoring.GatedModel, "_window", lambda self, x, y, f, h: (seen.append(y.ravel().copy()), window(self, x, y, f, h))[1])
+    for n in (1, 95, 97, 1000):
+        seen.clear()
+        lm_scoring.GatedModel().fit(np.arange(n), np.array([0, n]), epochs=1)
+        assert set(np.concatenate(seen).tolist()) == set(range(n))
+
+
 def test_toxicity_tolerates_gaps():
     model = toxicity.KernelModel([b"\x02idiot"])
     for text, least in (("you idiot", 0.9), ("i d i o t", 0.9), ("i.d*i-o.t!", 0.9), ("idxiot", 0.3), ("kind words", 0.0)):
