@@ -345,7 +345,8 @@ SELECT comp.doc_id AS doc_id, coalesce(n, 0) AS n_shingles, component_id FROM co
 """
 
 
-def keep_one_per_group(docs: DataFrame) -> DataFrame:
-    """`docs` with the smallest document of each component (all rows of its id) and the rows without an id."""
-    group = cut(jaccard_components(docs).where("doc_id <> component_id").select("doc_id").distinct())
+def keep_one_per_group(docs: DataFrame, size: int = 5, percent: int = 80) -> DataFrame:
+    """`docs` with the smallest document of each component (all rows of its id) and the rows without an id.  A stage
+    takes five words and 0.8; SIZE and PERCENT are what op1's contract fixes."""
+    group = cut(jaccard_components(docs, size, percent).where("doc_id <> component_id").select("doc_id").distinct())
     return without_ids(docs, group)

@@ -68,6 +68,16 @@ def test_jaccard_components(spark):
         assert got == {i: (len(s), root(i)) for i, s in sets.items()}
 
 
+def test_stage_drops_near_copies_of_five_word_shingles(spark):
+    # five-word similarity 0.804 to 0.815, four-word below 0.85
+    docs = []
+    for n, changed in ((50, [25]), (100, [30, 70]), (200, [30, 70, 110, 150])):
+        w = [f"n{n}w{i}" for i in range(n)]
+        docs += [(len(docs), " ".join(w)), (len(docs) + 1, " ".join("other" + x if i in changed else x for i, x in enumerate(w)))]
+    frame = spark.createDataFrame(docs, "doc_id long, text string")
+    assert sorted(r.doc_id for r in ngram_jaccard.keep_one_per_group(frame).collect()) == [0, 2, 4]
+
+
 def test_language_model(spark, texts):
     got = {r.doc_id: r for r in lm_scoring.op2_lm_scoring(spark, SF).collect()}
     held = {i for i in texts if zlib.crc32(str(i).encode()) % 7 == 2}
