@@ -174,7 +174,7 @@ def pseudonymise(docs: DataFrame, key: str = "linsketch", text_col: str = "text"
     found, made = "_found", "_made"
     while found in docs.columns or made in docs.columns:
         found, made = found + "_", made + "_"
-    values = F.when(text.rlike("[0-9]{2}|@"), F.regexp_extract_all(text, F.lit(ANY), 1)).otherwise(F.array().cast("array<string>"))
+    values = F.when(text.rlike("[0-9]|@"), F.regexp_extract_all(text, F.lit(ANY), 1)).otherwise(F.array().cast("array<string>"))
     kept = docs.withColumn(found, values).withColumn(made, F.transform(found, lambda v: pseudonym(v, key)))
     if count_col:
         changed = F.size(F.filter(F.arrays_zip(found, made), lambda p: p[found] != p[made]))

@@ -227,6 +227,13 @@ def test_pseudonyms(spark):
     assert len(set(made)) == 1000 and all(len(m) == 3 for m in made)
 
 
+def test_pseudonyms_without_adjacent_digits(spark):
+    frame = spark.createDataFrame([(0, "dns 8.8.8.8 and 1.1.1.1"), (1, "12 dns 8.8.8.8 and 1.1.1.1"), (2, "4-1-1-1-1-1-1-1-1-1-1-1-1-1-1-1")], "doc_id long, text string")
+    got = [r.text for r in pii.pseudonymise(frame).orderBy("doc_id").collect()]
+    assert "8.8.8.8" not in got[0] and "1.1.1.1" not in got[0] and got[1] == "12 " + got[0]
+    assert got[2] != "4-1-1-1-1-1-1-1-1-1-1-1-1-1-1-1"
+
+
 def test_token_counts(spark, texts):
     from tokenizers import Tokenizer
 
