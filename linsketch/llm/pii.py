@@ -1,6 +1,7 @@
 """Format-preserving pseudonyms for personal data, in DataFrame expressions only.
 
-Found: e-mail addresses, IBANs (mod-97 valid), payment cards (13 to 19 digits, Luhn valid), phone numbers with a
+Found: e-mail addresses, IBANs (mod-97 valid), payment cards (13 to 19 digits in whole digit groups,
+Luhn valid, whatever groups stand beside them), phone numbers with a
 country code or in the 3-3-4 form, 3-2-4 identity numbers, IPv4 addresses (octets up to 255) and calendar dates
 YYYY-MM-DD of 1900 to 2099.  The digits of a value pass through a keyed Feistel network over exactly their
 format: cards and IBANs get new check digits, dates stay real dates, octets stay octets, separators stay.
@@ -26,7 +27,12 @@ IDENTITY = r"(?<![0-9-])[0-9]{3}-[0-9]{2}-[0-9]{4}(?![0-9-])"
 DATE = r"(?<![0-9-])(?:19|20)[0-9]{2}-(?:0[1-9]|1[0-2])-(?:0[1-9]|[12][0-9]|3[01])(?![0-9-])"
 ADDRESS = r"(?<![0-9.])(?:(?:25[0-5]|2[0-4][0-9]|1[0-9]{2}|[1-9]?[0-9])\.){3}(?:25[0-5]|2[0-4][0-9]|1[0-9]{2}|[1-9]?[0-9])(?![0-9]|\.[0-9])"
 CARD = r"(?<![0-9])(?:[0-9][ -]?){12,18}[0-9](?![0-9])"
-ANY = "(" + "|".join((EMAIL, IBAN, PHONE, IDENTITY, DATE, ADDRESS, CARD)) + ")"
+# digit groups with 13 digits or more, searched for cards by groups; a group that another format goes on from isn't in it
+RUN = r"(?<![0-9])(?=(?:[0-9][ -]?){12}[0-9])[0-9][0-9 -]*[0-9](?![0-9A-Za-z@_%+]|[.-][0-9A-Za-z])"
+ANY = "(" + "|".join((EMAIL, IBAN, PHONE, IDENTITY, DATE, ADDRESS, RUN, CARD)) + ")"
+BESIDE = "(" + "|".join((PHONE, IDENTITY, DATE)) + ")"
+USUAL = (*(r"[0-9]{4}([ -]?)[0-9]{4}\2[0-9]{4}\2[0-9]{4}" + more for more in ("", r"\2[0-9]{3}")), r"[0-9]{4}([ -])[0-9]{6}\2[0-9]{5}", r"[0-9]{4}([ -])[0-9]{6}\2[0-9]{4}", "[0-9]{13,19}")
+SPANS = tuple(f"(?:[0-9][ -]?){{{n - 1}}}[0-9]" for n in range(19, 12, -1))
 DAYS = 73049  # 1900-01-01 to 2099-12-31
 
 ROUNDS = 5
@@ -120,6 +126,40 @@ def _bind(value: Column, body) -> Column:
     return F.transform(F.array(value), body)[0]
 
 
+def _is_card(v: Column) -> Column:
+    return _whole(CARD, v) & (luhn_sum(F.regexp_replace(v, "[^0-9]", "")) == 0)
+
+
+def _parted(value: Column, spans: tuple[str, ...]) -> Column:
+    """`value` cut into filling and Luhn-valid spans of whole digit groups, the first that fits at each place."""
+    start = F.struct(F.array().cast("array<string>").alias("out"), F.lit(1).alias("next"))
+
+    def look(state: Column, i: Column) -> Column:
+        here = F.substring(value, i, F.lit(38))
+        fits = F.array(*[F.regexp_extract(here, f"^({p})(?![0-9])", 1) for p in spans])
+        good = F.get(F.filter(fits, lambda c: (c != "") & (luhn_sum(F.regexp_replace(c, "[^0-9]", "")) == 0)), F.lit(0))
+        opens = F.substring(value, i, F.lit(1)).rlike("[0-9]") & ((i == 1) | ~F.substring(value, i - 1, F.lit(1)).rlike("[0-9]"))
+        put = lambda c: F.struct(F.concat(state["out"], F.array(F.substring(value, state["next"], i - state["next"]), c)).alias("out"), (i + F.length(c)).alias("next"))
+        return _bind(F.when(opens & (i >= state["next"]), good), lambda c: F.when(c.isNull(), state).otherwise(put(c)))
+
+    return F.aggregate(F.sequence(F.lit(1), F.length(value)), start, look, lambda s: F.concat(s["out"], F.array(F.substring(value, s["next"], F.length(value)))))
+
+
+def segments(value: Column) -> Column:
+    """A match as an array of values and filling: digit groups are searched for cards in the usual groupings, then for
+    other spans of 13 to 19 digits in whole groups, then for the other formats."""
+    def woven(v: Column) -> Column:
+        return F.flatten(F.zip_with(F.split(v, BESIDE, -1), F.regexp_extract_all(v, F.lit(BESIDE), 1), lambda g, m: F.array(g, F.coalesce(m, F.lit("")))))
+
+    def unless_card(v: Column, cut) -> Column:
+        return F.when((F.length(v) == 0) | _is_card(v), F.array(v)).otherwise(cut(v))
+
+    usual = _parted(value, USUAL)
+    cards = F.flatten(F.transform(usual, lambda v: unless_card(v, lambda v: _parted(v, SPANS))))
+    parts = F.flatten(F.transform(cards, lambda v: unless_card(v, woven)))
+    return F.when(_whole(RUN + "|" + CARD, value), parts).otherwise(F.array(value))
+
+
 def pseudonym(value: Column, key: str) -> Column:
     """The pseudonym of a value that matches one of the formats; other values come back unchanged."""
     digits = F.regexp_replace(value, "[^0-9]", "")
@@ -175,11 +215,12 @@ def pseudonymise(docs: DataFrame, key: str = "linsketch", text_col: str = "text"
     while found in docs.columns or made in docs.columns:
         found, made = found + "_", made + "_"
     values = F.when(text.rlike("[0-9]|@"), F.regexp_extract_all(text, F.lit(ANY), 1)).otherwise(F.array().cast("array<string>"))
-    kept = docs.withColumn(found, values).withColumn(made, F.transform(found, lambda v: pseudonym(v, key)))
+    values = F.transform(values, segments)
+    kept = docs.withColumn(found, values).withColumn(made, F.transform(found, lambda v: F.transform(v, lambda x: pseudonym(x, key))))
     if count_col:
-        changed = F.size(F.filter(F.arrays_zip(found, made), lambda p: p[found] != p[made]))
+        changed = F.size(F.filter(F.arrays_zip(F.flatten(found).alias("f"), F.flatten(made).alias("m")), lambda p: p["f"] != p["m"]))
         kept = kept.withColumn(count_col, F.when(text.isNull(), F.lit(0)).otherwise(changed).cast("long"))
-    woven = F.flatten(F.zip_with(F.split(text, ANY, -1), F.col(made), lambda g, m: F.array(g, F.coalesce(m, F.lit("")))))
+    woven = F.flatten(F.zip_with(F.split(text, ANY, -1), F.col(made), lambda g, m: F.array(g, F.coalesce(F.array_join(m, ""), F.lit("")))))
     return kept.withColumn(text_col, F.when(F.size(found) > 0, F.array_join(woven, "")).otherwise(text)).drop(found, made)
 
 

@@ -234,6 +234,19 @@ def test_pseudonyms_without_adjacent_digits(spark):
     assert got[2] != "4-1-1-1-1-1-1-1-1-1-1-1-1-1-1-1"
 
 
+def test_cards_beside_digit_groups(spark):
+    card, iso = "4111 1111 1111 1111", "2024-02-29"
+    samples = [f"{card}", f"{card} 123", f"{card} 12/27", "4111111111111111 12 words", f"1234 {card}", f"12 {card} 7", f"{card} {iso}", f"{card} 10.0.0.1", f"{card} 12ab@c.org", f"{card} {card}"]
+    frame = spark.createDataFrame(list(enumerate(samples)), "doc_id long, text string")
+    got = [(r.text, r.n) for r in pii.pseudonymise(frame, count_col="n").orderBy("doc_id").collect()]
+    new = got[0][0]
+    assert new != card and len(new) == len(card)
+    kept = [new, f"{new} 123", f"{new} 12/27", new.replace(" ", "") + " 12 words", f"1234 {new}", f"12 {new} 7"]
+    assert got[:6] == [(k, 1) for k in kept]
+    assert all(t.startswith(new + " ") and t != s.replace(card, new) and n == 2 for s, (t, n) in zip(samples[6:9], got[6:9], strict=True))
+    assert got[9] == (f"{new} {new}", 2)
+
+
 def test_token_counts(spark, texts):
     from tokenizers import Tokenizer
 
