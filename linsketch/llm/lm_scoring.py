@@ -8,7 +8,7 @@ of the whole corpus, with the share of words seen once standing for words never
 The counts cover all training documents, and so does truncated backpropagation in numpy.  The documents are dealt by a hash
 into shards of about SHARD tokens.  The first shard is fitted alone, from the drawn weights; the others follow in ROUNDS
 rounds.  In a round each task starts every one of its shards from the weights of the round before, and the results are
-averaged by tokens.  Shards and their order follow the rows alone and the sums are integers, so the weights don't depend on partitions.
+averaged by tokens.  Shards and their order follow the rows alone and the sums are integers, so partitions change scores by rounding only.
 A document is scored whole: its state is carried from window to window and many documents advance together.  Counts of the DICTIONARY most frequent words travel to the tasks (a fixed number);
 all rarer words meet their counts in a join.  Words are told apart by 64-bit fingerprints.
 

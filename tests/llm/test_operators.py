@@ -136,7 +136,8 @@ def test_language_model_learns_from_all_rows(spark, monkeypatch):
     # the style's words are known from the counts alone; that one of them foretells the other isn't
     whole, several = scores(1 << 20, 2), scores(1 << 13, 2)
     assert whole[-1][0] > whole[-1][1] + 10 and several[-1][0] > several[-1][1]
-    assert several == scores(1 << 13, 5)
+    again = scores(1 << 13, 5)
+    assert all(np.allclose(several[i], again[i], rtol=1e-6) for i in several)  # batches round apart
 
 
 def test_backpropagation_reaches_every_token(monkeypatch):
