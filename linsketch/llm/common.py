@@ -114,12 +114,23 @@ def lists(values: np.ndarray, offsets: np.ndarray, kind: pa.DataType) -> pa.List
     return pa.ListArray.from_arrays(pa.array(offsets.astype(np.int32)), pa.array(values).cast(kind))
 
 
-class BitFilter:
-    """A Bloom filter of fixed size over 64-bit keys: no false negatives, so it only saves work.
+def heaviest(counts: DataFrame, most: int) -> DataFrame:
+    """The rows of (..., n) with the largest n whose number is at most `most`, ties left out together.  The least count
+    comes from a histogram of a bounded number of ranges, so no task sorts candidates of all partitions."""
+    step = F.floor(F.log2(F.col("n").cast("double")) * 16).cast("int")
+    sizes = sorted(counts.groupBy(step.alias("step")).count().collect(), reverse=True)
+    fits = int(np.searchsorted(np.cumsum([r["count"] for r in sizes]), most, "right"))
+    return counts.where(step >= (sizes[fits - 1].step if fits else 1 << 20))
+
 
-    Its size (2**log2_bits / 8 bytes) is a parameter and doesn't follow the data.
+class BitFilter:
+    """A Bloom filter over 64-bit keys: no false negatives, so it only saves work.  `sized` makes it from a count of the
+    keys (eight bits a key at least) or gives None beyond MOST_BITS: the caller then joins on partitioned keys, so that no
+    table fills up as the data grow.
     """
 
+    MOST_BITS = 28  # 32 MB
+
     def __init__(self, bits: np.ndarray, log2_bits: int):
         self.bits, self.log2_bits = bits, log2_bits
 
@@ -151,6 +162,12 @@ class BitFilter:
         give_back()
         return cls(bits, log2_bits)
 
+    @classmethod
+    def sized(cls, keys: DataFrame) -> BitFilter | None:
+        n = keys.count()
+        bits = max(10, int(8 * max(1, n) - 1).bit_length())
+        return cls.of(keys, bits) if bits <= cls.MOST_BITS else None
+
     def __contains__(self, key: int) -> bool:
         return bool(self.test(np.array([key], dtype=np.int64))[0])
 
@@ -165,16 +182,21 @@ class BitFilter:
         return out
 
 
-def without_ids(docs: DataFrame, gone: DataFrame, log2_bits: int = 23) -> DataFrame:
-    """`docs` without the rows whose doc_id is in `gone`; only rows that a bit table can't clear are joined."""
-    sieve = docs.sparkSession.sparkContext.broadcast(BitFilter.of(gone.select("doc_id"), log2_bits))
+def maybe_of(batch: pa.RecordBatch, sieve: BitFilter, name: str = "doc_id") -> np.ndarray:
+    """Flags of the rows whose id may be among the keys; a null id is none."""
+    ids = batch[name]
+    return sieve.test(ids.fill_null(0).to_numpy(zero_copy_only=False).astype(np.int64)) & ids.is_valid().to_numpy(zero_copy_only=False)
 
-    def side(wanted: bool):
-        def run(batch: pa.RecordBatch) -> pa.RecordBatch:
-            ids = batch["doc_id"]
-            maybe = sieve.value.test(ids.fill_null(0).to_numpy(zero_copy_only=False).astype(np.int64)) & ids.is_valid().to_numpy(zero_copy_only=False)
-            return batch.filter(pa.array(maybe == wanted))
 
-        return each_batch(docs, run, docs.schema)
+def without_ids(docs: DataFrame, gone: DataFrame) -> DataFrame:
+    """`docs` without the rows whose doc_id is in `gone`; only rows that a bit table can't clear are joined, or all rows
+    where the ids are too many for a table."""
+    made = BitFilter.sized(gone.select("doc_id"))
+    if made is None:
+        return docs.join(gone, "doc_id", "left_anti").select(*docs.columns)
+    sieve = docs.sparkSession.sparkContext.broadcast(made)
+
+    def side(wanted: bool):
+        return each_batch(docs, lambda batch: batch.filter(pa.array(maybe_of(batch, sieve.value) == wanted)), docs.schema)
 
     return side(False).unionByName(side(True).join(gone, "doc_id", "left_anti").select(*docs.columns))

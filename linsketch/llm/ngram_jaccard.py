@@ -1,23 +1,27 @@
 """N-gram Jaccard join by set-relation skipping.
 
-Documents are sets of word-shingle fingerprints.  Equal sets are one set from the start.  Set relations then skip work
-on two levels:
-
-* Index level.  A set is entered only under the first tokens of its ordered list, as many as a similar set must
-  meet (prefix filter).  Lists are ordered by set size and split into blocks; a block is skipped when
-  sizes and the positions of the token rule out every pair of it, and a set leaves a block where no other has a size
-  near its own; only those that stay are joined to their sketches.
-* Answer level.  Inside a list the answers of a set are derived from those of a similar one: a set that is already in the
-  same component as the block's other sets needs no answer of its own, and only the strongest link to
-  each foreign component is put forward.  Parity sketches (a bit per token slot, flipped by every token) bound the
-  size of a symmetric difference from below, so a pair they refuse can't be a link.
-
-Links put forward are verified on the whole sets.  Where one fails, every open pair of the lists concerned is verified,
-so no link between different components is lost.  The order of tokens puts those that many documents share
-last (a fixed-size table, filled from all documents; any order gives the same result), which keeps lists short.
+Documents are sets of word-shingle fingerprints.  Equal sets are one set from the start.  A set is entered under the
+first tokens of its ordered list, as many as a similar set must meet (prefix filter); the order of tokens is global and
+puts those that many documents share last, which keeps lists short.  Set relations then skip work on two levels:
+
+* Index level.  The entries of a list are ordered by (set size, position of the token) and cut into blocks.  A block knows
+  its sizes, its best position and its components.  Tokens before the shared one can't be shared, so positions bound the
+  overlap: a whole list, or a pair of blocks, is skipped when sizes or positions rule out all of its pairs, or when
+  all of its sets are in one component.  Of lists with the same sets only the first is worked on.
+* Answer level.  Inside a block, parity sketches (a bit per token slot, flipped by every token) bound symmetric
+  differences from below, and they are a metric.  A set without a similar leader becomes a leader and is compared with
+  all sets in reach.  A set close to a leader derives its answers from the leader's: only sets whose computed
+  difference to the leader lies within the set's own distance of the limit are looked at, all others can't be links.  Between
+  blocks the representatives of the components are joined first, so that the copies in a long list become one
+  component in work that grows with the list, before any pair of blocks is opened.
+
+Links put forward are verified on the whole sets.  For components only the strongest link of a set to each foreign component
+is put forward; where one fails, every open pair of the lists concerned is verified, so no link between different components
+is lost.  `jaccard_pairs` verifies every candidate instead and returns all links between different sets.
 
 Two sets link when 100 * |a & b| >= percent * |a | b|.  Defined results: null, empty and wordless texts have the empty
-set and their own id as component; rows of one doc_id are one node; a row without an id has a null component.
+set and their own id as component; rows of one doc_id are one node; a row without an id has a null component; other columns,
+whatever their names, are left behind.
 """
 
 from __future__ import annotations
@@ -29,7 +33,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import BitFilter, cut, each_batch, lists, table, without_ids
+from .common import BitFilter, cut, each_batch, heaviest, lists, maybe_of, table, without_ids
 from .textkernel import mix64, pieces, shingles
 
 SIZE, PERCENT = 4, 85
@@ -83,8 +87,8 @@ def document_sets(docs: DataFrame, size: int, percent: int, hot_tokens: int = HO
         many = count >= 4
         return pa.RecordBatch.from_arrays([pa.array(token[many].view(np.int64)), pa.array(count[many])], ["token", "n"])
 
-    heavy = each_batch(rows, local_heavy, "token long, n long", "text").groupBy("token").agg(F.sum("n").alias("n"))
-    top = np.sort(heavy.orderBy(F.desc("n"), "token").limit(hot_tokens).toArrow()["token"].to_numpy().view(np.uint64))
+    heavy = cut(each_batch(rows, local_heavy, "token long, n long", "text").groupBy("token").agg(F.sum("n").alias("n")))
+    top = np.sort(heaviest(heavy, hot_tokens).toArrow()["token"].to_numpy().view(np.uint64))
     hot = rows.sparkSession.sparkContext.broadcast(top)
 
     def describe(batch: pa.RecordBatch) -> pa.RecordBatch:
@@ -109,21 +113,26 @@ def document_sets(docs: DataFrame, size: int, percent: int, hot_tokens: int = HO
     return each_batch(rows, describe, "doc_id long, n long, s1 long, s2 long, prefix array<long>, sketch binary", "text")
 
 
-def _list_links(node: np.ndarray, n: np.ndarray, place: np.ndarray, comp: np.ndarray, sketch: list[bytes], percent: int, every: bool, refused: set) -> list[tuple[int, int]]:
-    """Pairs of one list (or of two blocks of it) to verify, sets in order of size.
+def _list_links(
+    node: np.ndarray, n: np.ndarray, place: np.ndarray, comp: np.ndarray, block: np.ndarray, sketch: list[bytes], percent: int, every: bool, refused: set,
+    work: list[int] | None = None,
+) -> list[tuple[int, int]]:
+    """Pairs of one block (or of two: then only pairs between them) to verify, sets in order of size.
 
     every=False: for each set the strongest possible link to each component that it isn't in yet;
-    every=True: all possible links between different components."""
+    every=True: all possible links between different components.  `work[0]` counts the sketches compared."""
     out: list[tuple[int, int]] = []
     if len(node) < 2 or (comp == comp[0]).all():
         return out
     order = np.lexsort((node, n))
-    node, n, place, comp = node[order], n[order], place[order], comp[order]
+    node, n, place, comp, block = node[order], n[order], place[order], comp[order], block[order]
+    across = (block != block[0]).any()
     bits = [np.frombuffer(sketch[i], np.uint8) for i in order]
     width = len(bits[0])
     flat = np.zeros((len(node), width), dtype=np.uint8)  # sizes grow along the list: fold larger sketches down
     group = comp.copy()
     low = 0
+    leaders, answers = np.zeros(0, np.int64), np.zeros((0, len(node)), np.int32)  # a leader's difference to each set so far
     for i in range(len(node)):
         flat[i] = bits[i] if len(bits[i]) == width else _fold_to(bits[i], width)
         while 100 * n[low] < percent * n[i]:
@@ -133,47 +142,114 @@ def _list_links(node: np.ndarray, n: np.ndarray, place: np.ndarray, comp: np.nda
             wide = np.zeros((len(node), width), dtype=np.uint8)
             for j in range(low, i + 1):
                 wide[j] = bits[j] if len(bits[j]) == width else _fold_to(bits[j], width)
-            flat = wide
+            flat, leaders, answers = wide, leaders[:0], answers[:0]
+        gone = int(np.searchsorted(leaders, low))
+        leaders, answers = leaders[gone:], answers[gone:]
+        limit = int(most_apart(n[i], n[i], percent))  # sets in reach are no larger
         other = low + np.flatnonzero(group[low:i] != group[i])
+        if across:
+            other = other[block[other] != block[i]]
+        near, apart = -1, np.zeros(0, np.int64)
+        if len(leaders):
+            apart = np.bitwise_count(flat[leaders] ^ flat[i]).sum(1)
+            answers[:, i] = apart
+            near = int(apart.argmin())
+            near = near if apart[near] <= limit else -1
+        if near < 0:
+            made = np.zeros(len(node), dtype=np.int32)
+            follower = np.setdiff1d(np.arange(low, i), leaders, assume_unique=True)
+            made[leaders] = apart
+            made[follower] = np.bitwise_count(flat[follower] ^ flat[i]).sum(1)
+            leaders, answers, gaps = np.append(leaders, i), np.vstack([answers, made]), made[other]
+            if work is not None:
+                work[0] += i - low
+        else:
+            # what the leader's answers leave open
+            known, own = answers[near], int(apart[near])
+            if work is not None:
+                work[0] += len(leaders)
+            other = other[np.abs(known[other] - own) <= limit]
+            gaps = None
         if not len(other):
             continue
         # positions: tokens before the shared one can't be shared by both, so they bound the overlap
         room = np.minimum(n[other] - place[other], n[i] - place[i])
-        other = other[(100 + percent) * room >= percent * (n[other] + n[i])]
-        for a in range(0, len(other), 4096):
-            part = other[a : a + 4096]
-            apart = np.bitwise_count(flat[part] ^ flat[i]).sum(1)
-            gap = apart - most_apart(n[part], n[i], percent)
-            ok = gap <= 0
-            for j in part[ok][np.argsort(gap[ok], kind="stable")]:
-                if group[j] == group[i] or (min(node[i], node[j]), max(node[i], node[j])) in refused:
-                    continue
-                out.append((int(node[j]), int(node[i])))
-                if not every:
-                    group[group == group[i]] = group[j]
+        fits = (100 + percent) * room >= percent * (n[other] + n[i])
+        other = other[fits]
+        if gaps is None:
+            # the leader itself first: most followers need no more
+            first = int(leaders[near])
+            if not every and first in other and own <= most_apart(n[first], n[i], percent) and (min(node[i], node[first]), max(node[i], node[first])) not in refused:
+                out.append((int(node[first]), int(node[i])))
+                group[group == group[i]] = group[first]
+                other = other[group[other] != group[i]]
+            gaps = np.concatenate([np.bitwise_count(flat[other[a : a + 4096]] ^ flat[i]).sum(1) for a in range(0, len(other), 4096)]) if len(other) else np.zeros(0, np.int64)
+            if work is not None:
+                work[0] += len(other)
+        else:
+            gaps = gaps[fits]
+        gap = gaps - most_apart(n[other], n[i], percent)
+        ok = gap <= 0
+        for j in other[ok][np.argsort(gap[ok], kind="stable")]:
+            if group[j] == group[i] or (min(node[i], node[j]), max(node[i], node[j])) in refused:
+                continue
+            out.append((int(node[j]), int(node[i])))
+            if not every:
+                group[group == group[i]] = group[j]
     return out
 
 
-def own_lists(entries: DataFrame) -> DataFrame:
-    """The lists worth a look: more than one component, and of lists with the same sets only the first in token
-    order (it holds the first token that any two of them share)."""
+def own_lists(entries: DataFrame, percent: int) -> DataFrame:
+    """(token, size) of the lists worth a look: more than one component, a best position that the smallest sizes
+    allow, and of lists with the same sets only the first in token order (it holds the first token that any two share)."""
     sign = [F.bit_xor(F.xxhash64("node", F.lit(salt))).alias(f"x{salt}") for salt in (1, 2)]
-    per_list = entries.groupBy("token").agg(F.count("*").alias("size"), F.min("comp").alias("c1"), F.max("comp").alias("c2"), *sign, F.min(F.struct("node", "place")).alias("head"))
-    per_list = per_list.where("size > 1 AND c1 < c2")
+    bounds = [F.min("comp").alias("c1"), F.max("comp").alias("c2"), F.min("n").alias("n1"), F.max(F.col("n") - F.col("place")).alias("room")]
+    per_list = entries.groupBy("token").agg(F.count("*").alias("size"), *bounds, *sign, F.min(F.struct("node", "place")).alias("head"))
+    per_list = per_list.where((F.col("size") > 1) & (F.col("c1") < F.col("c2")) & ((100 + percent) * F.col("room") >= 2 * percent * F.col("n1")))
     first = per_list.groupBy("size", "x1", "x2", "head.node").agg(F.min(F.struct("head.place", "token")).alias("first"))
     return first.select("first.token", "size")
 
 
-def candidate_links(entries: DataFrame, sketches: DataFrame, percent: int, every: bool = False) -> DataFrame:
-    """Distinct (a, b) to verify, from entries (token, node, n, place, comp[, refused]) and (node, sketch)."""
-    names = ["node", "n", "place", "comp", "sketch"] + (["refused"] if every else [])
+def in_blocks(entries: DataFrame, chosen: DataFrame, long: bool, apart: int = 1) -> DataFrame:
+    """The entries of the chosen lists with the block that each is in: about BLOCK entries next to each other in order of
+    (size, position).  Only counts per (token, size, position) are ordered; entries alike in all of them are dealt by a
+    hash.  apart > 1 keeps components in so many classes of their own among such entries."""
+    placed = entries.join(chosen, "token")
+    if not long:
+        return placed.withColumn("block", F.lit(0).cast("long")).drop("size")
+    placed = placed.withColumn("class", F.pmod(F.xxhash64("comp"), F.lit(apart)))
+    alike = ["token", "n", "place", "class"]
+    cells = placed.where(F.col("size") > BLOCK).groupBy(*alike).agg(F.count("*").alias("c"))
+    before = Window.partitionBy("token").orderBy("n", "place", "class").rowsBetween(Window.unboundedPreceding, -1)
+    cells = cells.withColumn("begin", F.coalesce(F.sum("c").over(before), F.lit(0)))
+    at = F.col("begin") + F.pmod(F.xxhash64("node", F.lit(7)), F.col("c"))
+    return placed.join(cells, alike, "left").withColumn("block", F.coalesce(F.floor(at / BLOCK), F.lit(0))).drop("size", "class", "c", "begin")
+
+
+def open_pairs(placed: DataFrame, percent: int) -> DataFrame:
+    """(token, block, i, j): for every pair of blocks that sizes, positions and components can't rule out, its two blocks."""
+    alike = [F.min("n").alias("n1"), F.max("n").alias("n2"), F.max(F.col("n") - F.col("place")).alias("room"), F.min("comp").alias("c1"), F.max("comp").alias("c2")]
+    block = placed.groupBy("token", "block").agg(*alike)
+    a, b = (block.select("token", *[F.col(c).alias(f"{side}_{c}") for c in ("block", "n1", "n2", "room", "c1", "c2")]) for side in "ab")
+    pairs = a.join(b, "token").where("a_block <= b_block").where(
+        f"100 * a_n2 >= {percent} * b_n1 AND 100 * b_n2 >= {percent} * a_n1 AND {100 + percent} * least(a_room, b_room) >= {percent} * (a_n1 + b_n1) "
+        "AND NOT (a_c1 = a_c2 AND b_c1 = b_c2 AND a_c1 = b_c1)"
+    )
+    pairs = pairs.select("token", F.col("a_block").alias("i"), F.col("b_block").alias("j"))
+    return pairs.withColumn("block", F.explode(F.array_distinct(F.array("i", "j"))))
+
+
+def links_of(placed: DataFrame, sketches: DataFrame, percent: int, every: bool = False) -> DataFrame:
+    """Distinct (a, b) to verify, from rows (token, i, j, block, node, n, place, comp[, refused]) and (node, sketch); the rows
+    of one (token, i, j) are a block or two and of bounded number."""
+    names = ["node", "n", "place", "comp", "block", "sketch"] + (["refused"] if every else [])
 
     def solve(rows: pa.Table) -> set[tuple[int, int]]:
         refused = set()
         if every:
             for node, others in zip(rows["node"].to_pylist(), rows["refused"].to_pylist(), strict=True):
                 refused.update((min(node, o), max(node, o)) for o in others or ())
-        found = _list_links(*(rows[c].to_numpy() for c in names[:4]), rows["sketch"].to_pylist(), percent, every, refused)
+        found = _list_links(*(rows[c].to_numpy() for c in names[:5]), rows["sketch"].to_pylist(), percent, every, refused)
         return {(min(p), max(p)) for p in found}
 
     def by_list(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -201,33 +277,35 @@ def candidate_links(entries: DataFrame, sketches: DataFrame, percent: int, every
         if held:
             yield batch_of(solve(pa.concat_tables(held)))
 
-    # a list longer than a block becomes pairs of blocks; each entry goes to every pair that its block is in
-    parts = F.ceil(F.col("size") / BLOCK).cast("int").alias("parts")
-    placed = entries.join(own_lists(entries).select("token", parts), "token")
-    placed = placed.withColumn("own", F.pmod(F.xxhash64("node"), F.col("parts")).cast("int")).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)))
-    placed = placed.select("token", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), *[c for c in names if c != "sketch"])
-    # in order of size a set that may have a link has one to a neighbour
+    # in order of size a set that may have a link has one to a neighbour; dealt by blocks, so no list is one task's
+    placed = placed.select("token", "i", "j", *[c for c in names if c != "sketch"]).repartition("token", "i", "j")
     by_size = Window.partitionBy("token", "i", "j").orderBy("n", "node")
     placed = placed.withColumn("under", F.lag("n").over(by_size)).withColumn("over", F.lead("n").over(by_size))
-    placed = placed.where((100 * F.col("under") >= percent * F.col("n")) | (100 * F.col("n") >= percent * F.col("over")))
+    room = (100 + percent) * (F.col("n") - F.col("place"))
+    up = (100 * F.col("n") >= percent * F.col("over")) & (room >= percent * (F.col("n") + F.col("over")))
+    placed = placed.where((100 * F.col("under") >= percent * F.col("n")) | up)
     placed = placed.join(sketches, "node").select("token", "i", "j", *names)
     return placed.repartition("token", "i", "j").sortWithinPartitions("token", "i", "j").mapInArrow(by_list, "a long, b long").distinct()
 
 
-def verify(docs: DataFrame, pairs: DataFrame, size: int, percent: int, log2_bits: int = 23) -> DataFrame:
-    """(a, b, linked): the pairs decided on whole sets; the text of documents that no pair names isn't moved."""
+def verify(docs: DataFrame, pairs: DataFrame, size: int, percent: int) -> DataFrame:
+    """(a, b, linked): the pairs decided on whole sets; the text of documents that no pair names isn't moved (where the named
+    ids are too many for a bit table, they are joined instead)."""
     pairs = cut(pairs)
-    named = pairs.select(F.explode(F.array("a", "b")).alias("doc_id"))
-    sieve = docs.sparkSession.sparkContext.broadcast(BitFilter.of(named, log2_bits))
+    named = pairs.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct()
+    made = BitFilter.sized(named)
+    sieve = docs.sparkSession.sparkContext.broadcast(made)
 
     def whole(batch: pa.RecordBatch):
-        ids = batch["doc_id"].to_numpy(zero_copy_only=False)
-        keep = np.flatnonzero(sieve.value.test(ids))
-        batch = batch.take(pa.array(keep))
+        if sieve.value is not None:
+            batch = batch.filter(pa.array(maybe_of(batch, sieve.value)))
         got = list(_sets(batch, size))
         yield pa.RecordBatch.from_arrays([batch["doc_id"], pa.array([s.tobytes() for _, s in got], pa.binary())], ["doc_id", "tokens"])
 
-    sets = each_batch(docs.where("doc_id IS NOT NULL").select("doc_id", "text"), whole, "doc_id long, tokens binary", "text")
+    texts = docs.where("doc_id IS NOT NULL").select("doc_id", "text")
+    if made is None:
+        texts = texts.join(named, "doc_id", "left_semi")
+    sets = each_batch(texts, whole, "doc_id long, tokens binary", "text")
 
     def decide(batch: pa.RecordBatch) -> pa.RecordBatch:
         linked = []
@@ -277,47 +355,119 @@ def components(links: DataFrame) -> DataFrame:
             return stars.select(F.col("a").alias("node"), F.col("b").alias("component"))
 
 
+class _Index:
+    """Sets, classes of equal sets and prefix entries of `docs`."""
+
+    def __init__(self, docs: DataFrame, size: int, percent: int):
+        self.docs, self.size, self.percent = docs, size, percent
+        self.base = cut(document_sets(docs, size, percent))
+        used = self.base.where("n > 0 AND doc_id IS NOT NULL")
+        sets = used.select("doc_id", "n", "s1", "s2")
+        self.member = sets.join(sets.groupBy("n", "s1", "s2").agg(F.min("doc_id").alias("node")), ["n", "s1", "s2"]).select("doc_id", "node").distinct()
+        # rows of one doc_id with different texts are one node: their sets' nodes are linked from the start
+        self.same = self.member.groupBy("doc_id").agg(F.min("node").alias("b"), F.max("node").alias("a")).where("a <> b").select("a", "b")
+        copies = cut(self.member.groupBy("doc_id").agg(F.max((F.col("node") == F.col("doc_id")).cast("int")).alias("own")).where("own = 0").select("doc_id"))
+        first = without_ids(used.select("doc_id", "n", "prefix", "sketch"), copies).withColumnRenamed("doc_id", "node")
+        shared = cut(first.select(F.explode("prefix").alias("token")).groupBy("token").agg(F.count("*").alias("c")).where("c > 1").select("token"))
+        made = BitFilter.sized(shared)
+        sieve = docs.sparkSession.sparkContext.broadcast(made)
+
+        def entered(batch: pa.RecordBatch) -> pa.RecordBatch:
+            """The entries under tokens that the bit table can't rule out as a set's own (those make lists of one)."""
+            at, flat = batch["prefix"].offsets.to_numpy().astype(np.int64), batch["prefix"].values.to_numpy()
+            flat = flat[at[0] : at[-1]]
+            keep = np.flatnonzero(sieve.value.test(flat)) if sieve.value is not None else np.arange(len(flat))
+            row = np.searchsorted(at - at[0], keep, "right") - 1
+            take = pa.array(row)
+            return pa.RecordBatch.from_arrays([batch["node"].take(take), batch["n"].take(take), pa.array((keep - (at - at[0])[row]).astype(np.int32)), pa.array(flat[keep])], ["node", "n", "place", "token"])
+
+        entries = each_batch(first.select("node", "n", "prefix"), entered, "node long, n long, place int, token long")
+        self.entries = cut(entries if made is not None else entries.join(shared, "token", "left_semi"))
+        self.sketches = first.select("node", "sketch")
+
+    def named(self, comp: DataFrame | None = None, tokens: DataFrame | None = None) -> DataFrame:
+        """The entries (of some lists) with their components: their own node at first."""
+        rows = self.entries if tokens is None else self.entries.join(tokens, "token", "left_semi")
+        if comp is None:
+            return rows.withColumn("comp", F.col("node"))
+        return rows.join(comp, "node", "left").withColumn("comp", F.coalesce("component", "node")).drop("component")
+
+    def checked(self, placed: DataFrame, every: bool = False) -> DataFrame:
+        return cut(verify(self.docs, links_of(placed, self.sketches, self.percent, every), self.size, self.percent))
+
+
+def _between(placed: DataFrame, percent: int) -> DataFrame:
+    return placed.join(open_pairs(placed, percent), ["token", "block"])
+
+
+def _within(placed: DataFrame) -> DataFrame:
+    return placed.withColumn("i", F.col("block")).withColumn("j", F.col("block"))
+
+
+def _has_long(chosen: DataFrame) -> bool:
+    return not chosen.where(F.col("size") > BLOCK).isEmpty()
+
+
 def jaccard_components(docs: DataFrame, size: int = SIZE, percent: int = PERCENT) -> DataFrame:
     """(doc_id, n_shingles, component_id) of every row of `docs`."""
-    base = cut(document_sets(docs, size, percent))
-    used = base.where("n > 0 AND doc_id IS NOT NULL")
-    sets = used.select("doc_id", "n", "s1", "s2")
-    member = sets.join(sets.groupBy("n", "s1", "s2").agg(F.min("doc_id").alias("node")), ["n", "s1", "s2"]).select("doc_id", "node").distinct()
-    # rows of one doc_id with different texts are one node: their sets' nodes are linked from the start
-    same = member.groupBy("doc_id").agg(F.min("node").alias("b"), F.max("node").alias("a")).where("a <> b").select("a", "b")
-    copies = cut(member.groupBy("doc_id").agg(F.max((F.col("node") == F.col("doc_id")).cast("int")).alias("own")).where("own = 0").select("doc_id"))
-    first = without_ids(used.select("doc_id", "n", "prefix", "sketch"), copies).withColumnRenamed("doc_id", "node")
-    counted = first.select(F.explode("prefix").alias("token")).groupBy("token").agg(F.count("*").alias("c"))
-    shared = docs.sparkSession.sparkContext.broadcast(BitFilter.of(counted.where("c > 1").select("token"), 27))
-
-    def entered(batch: pa.RecordBatch) -> pa.RecordBatch:
-        """The entries under tokens that the bit table can't rule out as a set's own (those make lists of one)."""
-        at, flat = batch["prefix"].offsets.to_numpy().astype(np.int64), batch["prefix"].values.to_numpy()
-        flat = flat[at[0] : at[-1]]
-        keep = np.flatnonzero(shared.value.test(flat))
-        row = np.searchsorted(at - at[0], keep, "right") - 1
-        take = pa.array(row)
-        return pa.RecordBatch.from_arrays([batch["node"].take(take), batch["n"].take(take), pa.array((keep - (at - at[0])[row]).astype(np.int32)), pa.array(flat[keep])], ["node", "n", "place", "token"])
-
-    entries = cut(each_batch(first.select("node", "n", "prefix"), entered, "node long, n long, place int, token long"))
-    sketches = first.select("node", "sketch")
-    checked = cut(verify(docs, candidate_links(entries.withColumn("comp", F.col("node")), sketches, percent), size, percent))
-    links = checked.where("linked").select("a", "b").unionByName(same)
+    index = _Index(docs, size, percent)
+    entries = index.named()
+    chosen = cut(own_lists(entries, percent))
+    long = _has_long(chosen)
+    checked = index.checked(_within(in_blocks(entries, chosen, long)))
+    links = checked.where("linked").select("a", "b").unionByName(index.same)
+    failed = checked.where("NOT linked").select("a", "b")
     comp = components(links)
-    if not checked.where("NOT linked").isEmpty():
-        failed = checked.where("NOT linked").select("a", "b")
-        at_a = entries.select("token", F.col("node").alias("a"))
-        at_b = entries.select("token", F.col("node").alias("b"))
+    if long:
+        tokens = chosen.where(F.col("size") > BLOCK).select("token")
+        before = None
+        while True:  # one set of each component of a long list stands for all: blocks grow together round by round
+            alone = index.named(comp, tokens).groupBy("token", "comp").agg(F.min(F.struct("n", "place", "node")).alias("r"))
+            alone = cut(alone.select("token", "comp", "r.n", "r.place", "r.node"))
+            now = alone.count()
+            if before is not None and 4 * now > 3 * before:
+                break
+            before = now
+            lists_now = cut(own_lists(alone, percent))
+            more = index.checked(_within(in_blocks(alone, lists_now, _has_long(lists_now)))).where("linked").select("a", "b")
+            if more.isEmpty():
+                break
+            links = cut(links.unionByName(more))
+            comp = components(links)
+        rest = cut(index.named(comp, tokens))
+        lists_now = cut(own_lists(rest, percent))
+        placed = cut(in_blocks(rest, lists_now, _has_long(lists_now), 64))
+        crossed = index.checked(_between(placed, percent))
+        links = cut(links.unionByName(crossed.where("linked").select("a", "b")))
+        failed = cut(failed.unionByName(crossed.where("NOT linked").select("a", "b")))
+        comp = components(links)
+    if not failed.isEmpty():
+        at_a = index.entries.select("token", F.col("node").alias("a"))
+        at_b = index.entries.select("token", F.col("node").alias("b"))
         open_lists = failed.join(at_a, "a").join(at_b, ["token", "b"]).select("token").distinct()
         refused = failed.groupBy(F.col("a").alias("node")).agg(F.collect_set("b").alias("refused"))
-        again = entries.join(open_lists, "token", "left_semi").join(comp, "node", "left")
-        again = again.withColumn("comp", F.coalesce("component", "node")).drop("component").join(refused, "node", "left")
-        more = verify(docs, candidate_links(again, sketches, percent, every=True), size, percent).where("linked").select("a", "b")
-        comp = components(links.unionByName(more))
-    named = member.join(comp, "node", "left").select("doc_id", F.coalesce("component", "node").alias("component"))
+        again = cut(index.named(comp, open_lists).join(refused, "node", "left"))
+        lists_now = cut(own_lists(again, percent))
+        long = _has_long(lists_now)
+        placed = in_blocks(again, lists_now, long, 64)
+        more = index.checked(_between(cut(placed), percent) if long else _within(placed), every=True)
+        comp = components(links.unionByName(more.where("linked").select("a", "b")))
+    named = index.member.join(comp, "node", "left").select("doc_id", F.coalesce("component", "node").alias("component"))
     least = named.groupBy("component").agg(F.min("doc_id").alias("component_id"))
     named = named.join(least, "component").groupBy("doc_id").agg(F.min("component_id").alias("component_id"))
-    return base.select("doc_id", F.col("n").alias("n_shingles")).join(named, "doc_id", "left").select("doc_id", "n_shingles", F.coalesce("component_id", "doc_id").alias("component_id"))
+    return index.base.select("doc_id", F.col("n").alias("n_shingles")).join(named, "doc_id", "left").select("doc_id", "n_shingles", F.coalesce("component_id", "doc_id").alias("component_id"))
+
+
+def jaccard_pairs(docs: DataFrame, size: int = SIZE, percent: int = PERCENT) -> tuple[DataFrame, DataFrame]:
+    """The join itself: (a, b) of all links between different sets, each set named by its smallest document, and the
+    membership (doc_id, node) of the documents.  Equal sets are linked by membership alone."""
+    index = _Index(docs, size, percent)
+    entries = index.named()
+    chosen = cut(own_lists(entries, percent))
+    long = _has_long(chosen)
+    placed = in_blocks(entries.withColumn("refused", F.lit(None).cast("array<long>")), chosen, long)
+    found = index.checked(_between(cut(placed), percent) if long else _within(placed), every=True)
+    return found.where("linked").select("a", "b"), index.member
 
 
 def op1_ngram_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:

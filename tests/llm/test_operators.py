@@ -300,3 +300,81 @@ def test_search_with_small_blocks(spark):
     for q in range(0, 300, 5):
         order = sorted((-s[q, j], j) for j in range(300) if j != q)[:5]
         assert [got[q, r + 1] for r in range(5)] == [(j, -v) for v, j in order]
+
+
+def test_long_lists_of_near_copies_cost_their_length():
+    """Copies of one text, each with a word of its own, several times the size of a block: the sketches that are compared
+    grow with the number of copies, and all of them become one component."""
+    def compared(count):
+        draw = np.random.default_rng(4)
+        base = np.unique(draw.integers(0, 1 << 63, 200).astype(np.uint64))
+        sets = [np.unique(np.concatenate([base[4:], draw.integers(0, 1 << 63, 4).astype(np.uint64)])) for _ in range(count)]
+        bits = [ngram_jaccard.parity_sketch(s, len(s)) for s in sets]
+        work, one = [0], np.zeros(count, np.int64)
+        found = ngram_jaccard._list_links(np.arange(count), np.array([len(s) for s in sets]), one, np.arange(count), one, bits, 85, False, set(), work)
+        assert len(found) == count - 1
+        return work[0]
+
+    small, large = compared(200), compared(1600)
+    assert large <= 9 * small and large <= 4 * 1600
+
+
+def test_derived_answers_lose_no_pair():
+    draw = np.random.default_rng(6)
+    for across in (False, True):
+        bases = [np.unique(draw.integers(0, 1 << 63, 60).astype(np.uint64)) for _ in range(6)]
+        sets = []
+        for k in range(240):
+            b = bases[k % 6]
+            sets.append(np.unique(np.concatenate([b[draw.random(len(b)) > 0.06 * draw.random()], draw.integers(0, 1 << 63, draw.integers(0, 7)).astype(np.uint64)])))
+        n, zero = np.array([len(s) for s in sets]), np.zeros(240, np.int64)
+        block = np.arange(240) % 2 if across else zero
+        got = ngram_jaccard._list_links(np.arange(240), n, zero, np.arange(240), block, [ngram_jaccard.parity_sketch(s, len(s)) for s in sets], 85, True, set())
+        got = {(min(p), max(p)) for p in got}
+        for a in range(240):
+            for b in range(a):
+                both = len(np.intersect1d(sets[a], sets[b]))
+                if 100 * both >= 85 * (n[a] + n[b] - both) and (not across or block[a] != block[b]):
+                    assert (b, a) in got
+
+
+def test_jaccard_pairs(spark):
+    draw = np.random.default_rng(9)
+    docs = []
+    for b in range(5):
+        base = draw.choice([f"b{b}w{i}" for i in range(300)], 70)
+        for _ in range(9):
+            w = base.copy()
+            w[draw.choice(70, draw.integers(0, 3), replace=False)] = f"x{draw.integers(0, 10**6)}"
+            docs.append((len(docs), " ".join(w)))
+    docs.append((len(docs), docs[0][1]))
+    sets = {i: frozenset(tuple(w[k : k + 4]) for k in range(len(w) - 3)) for i, t in docs for w in [t.split()]}
+    first = {}
+    for i, s in sets.items():
+        first.setdefault(s, i)
+    want = {(a, b) for s, a in first.items() for r, b in first.items() if a < b and 100 * len(s & r) >= 85 * len(s | r)}
+    for block in (2048, 4):
+        ngram_jaccard.BLOCK, kept = block, ngram_jaccard.BLOCK
+        try:
+            links, member = ngram_jaccard.jaccard_pairs(spark.createDataFrame(docs, "doc_id long, text string"))
+            assert {(r.a, r.b) for r in links.collect()} == want
+            assert {r.doc_id: r.node for r in member.collect()} == {i: first[s] for i, s in sets.items()}
+        finally:
+            ngram_jaccard.BLOCK = kept
+
+
+def test_voronoi_bounds_prune_clustered_vectors(spark):
+    draw = np.random.default_rng(12)
+    centre = draw.normal(0, 4000, (24, 8))
+    v = (centre[np.arange(3000) % 24] + draw.normal(0, 20, (3000, 8))).astype(int)
+    frame = spark.createDataFrame([(i, x.tolist(), i % 50 == 0) for i, x in enumerate(v)], "vec_id long, v array<long>, q boolean")
+    plan, _ = topk_search.routed(frame, 5, None, 4, 1024)
+    assert plan.replication < 0.3
+    got = {}
+    for r in topk_search.voronoi_topk(frame, "vec_id", "v", F.col("q"), 5, None, 4, 200).collect():
+        got.setdefault(r.query_id, {})[r.rank] = (r.vec_id, r.score)
+    for q in range(0, 3000, 50):
+        s = v @ v[q]
+        s[q] = -(1 << 60)
+        best = np.lexsort((np.arange(3000), -s))[:5]
+        assert [got[q][k + 1] for k in range(5)] == [(int(b), int(s[b])) for b in best]
