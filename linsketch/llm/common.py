@@ -114,6 +114,22 @@ def lists(values: np.ndarray, offsets: np.ndarray, kind: pa.DataType) -> pa.List
     return pa.ListArray.from_arrays(pa.array(offsets.astype(np.int32)), pa.array(values).cast(kind))
 
 
+def hot_join(left: DataFrame, right: DataFrame, keys: list[str], salt: Column, most: int = 1 << 12, listed: int = 1 << 18, stored: bool = True) -> DataFrame:
+    """The inner join of `left` with `right`, whose keys are distinct and whose column n counts their rows in `left`; n leaves.
+    A key with more than `most` rows is dealt to n / most tasks: its row of `right` is repeated that often, rows of `left`
+    take one of the copies by `salt`.  The hot keys are broadcast if they are `listed` at most; their copies are n / most in sum.
+    More hot keys than that are spread by their number, and adaptive execution splits what is still uneven.  `stored` keeps
+    `right` in a checkpoint, where it is dear to make twice."""
+    right = cut(right) if stored else right
+    hot = right.where(F.col("n") > most).select(*keys, F.ceil(F.col("n") / most).cast("int").alias("_parts"))
+    if not 0 < hot.limit(listed + 1).count() <= listed:
+        return left.join(right.drop("n"), keys)
+    left = left.join(F.broadcast(hot), keys, "left").withColumn("_salt", F.coalesce(F.pmod(salt, F.col("_parts")), F.lit(0)).cast("int")).drop("_parts")
+    copies = F.when(F.col("n") > most, F.ceil(F.col("n") / most).cast("int")).otherwise(1)
+    right = right.withColumn("_salt", F.explode(F.sequence(F.lit(0), copies - 1))).drop("n")
+    return left.join(right, [*keys, "_salt"]).drop("_salt")
+
+
 def heaviest(counts: DataFrame, most: int) -> DataFrame:
     """The rows of (..., n) with the largest n whose number is at most `most`, ties left out together.  The least count
     comes from a histogram of a bounded number of ranges, so no task sorts candidates of all partitions."""
@@ -163,10 +179,11 @@ class BitFilter:
         return cls(bits, log2_bits)
 
     @classmethod
-    def sized(cls, keys: DataFrame) -> BitFilter | None:
-        n = keys.count()
+    def sized(cls, keys: DataFrame, most_keys: int | None = None, most_bits: int | None = None) -> BitFilter | None:
+        """`most_keys`: a bound on the number of keys, where one is known without counting them."""
+        n = keys.count() if most_keys is None else most_keys
         bits = max(10, int(8 * max(1, n) - 1).bit_length())
-        return cls.of(keys, bits) if bits <= cls.MOST_BITS else None
+        return cls.of(keys, bits) if bits <= (most_bits or cls.MOST_BITS) else None
 
     def __contains__(self, key: int) -> bool:
         return bool(self.test(np.array([key], dtype=np.int64))[0])

@@ -7,8 +7,9 @@ distance decides the rest.  Normalised: A-Z folded, runs of white space as one s
 
 Defined results: one row per (document, item) with its least number of edits and where the best match
 ends; items and documents that are null or empty meet nothing; items under `short` bytes allow no
-edits.  The item list is small next to the corpus: its total size is checked before it is sent to the tasks,
-and a longer list is worked off in slices.
+edits; items or documents that repeat an id are rows of their own; other columns, whatever their names, are left behind
+(by `drop_contaminated` kept).  The item list is small next to the corpus: its total size is checked before it is sent to
+the tasks, in slices; beyond 512 MB of items there is an error, and the list has to be worked off in several calls.
 """
 
 from __future__ import annotations
@@ -97,11 +98,8 @@ class Items:
             setattr(self, name, getattr(self, name)[order])
         self.bits = np.zeros(1 << 22, dtype=bool)
         self.bits[mix64(self.head) >> np.uint64(42)] = True
-        self.gram_set = []
-        for t in self.text:
-            has = np.zeros(1 << 16, dtype=bool)
-            has[_grams(np.frombuffer(t, np.uint8))[: max(0, len(t) - Q + 1)]] = True
-            self.gram_set.append(has)
+        # two bytes for each of an item's q-grams; the flags of all 2**16 exist only while an item is looked at
+        self.gram_set = [np.unique(_grams(np.frombuffer(t, np.uint8))[: max(0, len(t) - Q + 1)]) for t in self.text]
 
 
 def _fingerprints(data: np.ndarray):
@@ -148,11 +146,12 @@ def _find(items: Items, data: np.ndarray, at: np.ndarray) -> list[tuple[int, int
         b = np.minimum(rows[:, 2] + len(t) + k, at[rows[:, 1] + 1])
         need = len(t) - Q + 1 - k * Q
         if need > 0:
-            keep = np.zeros(len(rows), dtype=bool)
+            has, keep = np.zeros(1 << 16, dtype=bool), np.zeros(len(rows), dtype=bool)
+            has[items.gram_set[i]] = True
             span = np.arange(len(t) + 2 * k)
             for c in range(0, len(rows), 4096):
                 where = a[c : c + 4096, None] + span
-                hit = items.gram_set[i][grams[np.minimum(where, len(data) - 1)]] & (where + Q <= b[c : c + 4096, None])
+                hit = has[grams[np.minimum(where, len(data) - 1)]] & (where + Q <= b[c : c + 4096, None])
                 keep[c : c + 4096] = hit.sum(1) >= need
             rows, a, b = rows[keep], a[keep], b[keep]
         spans: dict[int, list[list[int]]] = {}
@@ -180,18 +179,22 @@ def item_slices(items: DataFrame, rate: float = 0.1, short: int = 32) -> list[It
     if listed.agg(F.coalesce(F.sum(F.octet_length("text")), F.lit(0))).first()[0] > 64 * SLICE_BYTES:
         raise ValueError("the item list is too long to be sent to every task")
     slices: list[Items] = []
-    filled = SLICE_BYTES
+    # items of like piece sizes share a slice: the shortest piece sets how much of a text has to match to be looked at
+    latest: dict[int, list] = {}
     for r in listed.orderBy("item_id", "text").toLocalIterator():
         t = normal_bytes(r.text)
         if not t:
             continue
+        budget = int(rate * len(t)) if len(t) >= short else 0
+        kind = min(3, int(len(t) // (budget + 1)).bit_length() - 1)
+        part, filled = latest.get(kind, (None, SLICE_BYTES))
         if filled + len(t) > SLICE_BYTES:
-            slices.append(Items([], [], []))
-            filled = 0
-        filled += len(t)
-        slices[-1].ids.append(r.item_id)
-        slices[-1].text.append(t)
-        slices[-1].budget.append(int(rate * len(t)) if len(t) >= short else 0)
+            part, filled = Items([], [], []), 0
+            slices.append(part)
+        latest[kind] = [part, filled + len(t)]
+        part.ids.append(r.item_id)
+        part.text.append(t)
+        part.budget.append(budget)
     for part in slices:
         part.build()
     return slices

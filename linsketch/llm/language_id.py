@@ -1,12 +1,13 @@
 """Language identification with a blended-spectrum string kernel.
 
-k(s, t) = |G(s) & G(t)| / sqrt(|G(s)| |G(t)|) over the sets of hashed byte 1- to 3-grams (presence only).
+k(s, t) = |G(s) & G(t)| / sqrt(|G(s)| |G(t)|) over the exact sets of folded byte 1- to 3-grams (presence only).
 Nystroem landmarks turn it into a short feature vector, one-versus-rest kernel ridge regression gives a
 score per language, and a batch of texts is scored by matrix products.
 
 The fit reads at most `per_language` learnable documents of each language (those of smallest id hash); every
 row is scored over its whole text.  Defined results: `und` with score 0 for a null text or one without a letter,
-and for every row if nothing can be learned.
+and for every row if nothing can be learned; rows that repeat an id are judged one by one; other columns, whatever their
+names, are left behind.
 """
 
 from __future__ import annotations
@@ -21,41 +22,60 @@ from pyspark.sql import functions as F
 from .common import crc_mod, each_batch, table
 from .textkernel import _FOLD, text_buffers
 
-DIMS = 4096
+GRAMS = 256 + (1 << 16) + (1 << 24)  # one, two and three bytes, told apart exactly
 PIECE = 1 << 21
 _ALPHA = np.zeros(256, dtype=bool)
 _ALPHA[65:91] = _ALPHA[97:123] = True
+_stamp: list[np.ndarray] = []  # per worker: the last place of every gram, 64 MB
 
 
-def gram_presence(data: np.ndarray, at: np.ndarray) -> np.ndarray:
-    """One row of DIMS flags per text."""
-    n = len(at) - 1
-    out = np.zeros(n * DIMS, dtype=bool)
-    code = _FOLD[data].astype(np.uint32)
-    base = np.repeat(np.arange(n, dtype=np.int64) * DIMS, np.diff(at))
-    left = np.repeat(at[1:], np.diff(at)) - np.arange(len(data))
-    gram = np.zeros(len(data), dtype=np.uint32)
-    for size in (1, 2, 3):
-        gram[: len(data) - size + 1] = gram[: len(data) - size + 1] * np.uint32(257) + code[size - 1 :] + np.uint32(1)
-        use = left >= size
-        slot = (gram * np.uint32(2654435761)) >> np.uint32(20)
-        out[base[use] + slot[use]] = True
-    return out.reshape(n, DIMS)
+def grams(data: np.ndarray) -> np.ndarray:
+    """The distinct 1- to 3-grams of one text, as numbers below GRAMS."""
+    c = _FOLD[data].astype(np.int32)
+    two = c[:-1] << 8 | c[1:]
+    code = np.concatenate([c, two + 256, (two[:-1] << 8 | c[2:]) + (256 + (1 << 16))]) if len(c) > 1 else c
+    if len(code) < 256:
+        return np.unique(code)
+    if not _stamp:
+        _stamp.append(np.zeros(GRAMS, dtype=np.int32))
+    place = np.arange(len(code), dtype=np.int32)
+    _stamp[0][code] = place
+    return code[_stamp[0][code] == place]
+
+
+def gram_sets(data: np.ndarray, at: np.ndarray) -> list[np.ndarray]:
+    return [grams(data[a:b]) for a, b in zip(at[:-1].tolist(), at[1:].tolist(), strict=True)]
 
 
 @dataclass
 class SpectrumModel:
+    """Landmarks as a table of grams x landmarks; a text's kernels are the sums of its grams' rows."""
+
     languages: list[str]
-    landmarks: np.ndarray
+    codes: np.ndarray
+    holds: np.ndarray
+    size: np.ndarray
     weight: np.ndarray
 
-    def kernel(self, presence: np.ndarray) -> np.ndarray:
-        p = presence.astype(np.float32)
-        size = np.sqrt(np.maximum(1, p.sum(1))[:, None] * np.maximum(1, self.landmarks.sum(1))[None, :])
-        return (p @ self.landmarks.T) / size
-
-    def outputs(self, presence: np.ndarray) -> np.ndarray:
-        k = self.kernel(presence)
+    @classmethod
+    def of(cls, languages: list[str], landmarks: list[np.ndarray]) -> SpectrumModel:
+        codes = np.unique(np.concatenate([*landmarks, np.zeros(0, np.int32)])).astype(np.int32)
+        holds = np.zeros((len(codes) + 1, len(landmarks)), dtype=np.float32)  # the last row stands for all other grams
+        for j, g in enumerate(landmarks):
+            holds[np.searchsorted(codes, g), j] = 1
+        return cls(languages, codes, holds, np.array([max(1, len(g)) for g in landmarks], dtype=np.float32), np.zeros(0))
+
+    def kernel(self, sets: list[np.ndarray]) -> np.ndarray:
+        out = np.zeros((len(sets), len(self.size)), dtype=np.float32)
+        for i, g in enumerate(sets):
+            if len(g) and len(self.codes):
+                row = np.minimum(np.searchsorted(self.codes, g), len(self.codes) - 1)
+                mine = row[self.codes[row] == g]
+                out[i] = np.ones(len(mine), np.float32) @ self.holds[mine] / np.sqrt(len(g) * self.size)
+        return out
+
+    def outputs(self, sets: list[np.ndarray]) -> np.ndarray:
+        k = self.kernel(sets)
         return np.column_stack([k, np.ones(len(k), np.float32)]) @ self.weight
 
 
@@ -63,12 +83,12 @@ def fit(texts: list[str], langs: list[str], n_landmarks: int = 96, ridge: float
     languages = sorted(set(langs))
     if not languages:
         return None
-    rows = [gram_presence(*text_buffers(pa.array([t]))) for t in texts]
-    x, y = np.concatenate(rows), np.array([languages.index(v) for v in langs])
+    x = [g for t in texts for g in gram_sets(*text_buffers(pa.array([t])))]
+    y = np.array([languages.index(v) for v in langs])
     per = max(1, n_landmarks // len(languages))
     marks = np.concatenate([np.flatnonzero(y == c)[:per] for c in range(len(languages))])
-    model = SpectrumModel(languages, x[marks].astype(np.float32), np.zeros(0))
-    values, vectors = np.linalg.eigh(model.kernel(x[marks]).astype(np.float64))
+    model = SpectrumModel.of(languages, [x[i] for i in marks])
+    values, vectors = np.linalg.eigh(model.kernel([x[i] for i in marks]).astype(np.float64))
     root = vectors / np.sqrt(np.maximum(values, 1e-6))
     phi = np.column_stack([model.kernel(x) @ root, np.ones(len(x))])
     target = np.where(y[:, None] == np.arange(len(languages)), 1.0, -1.0)
@@ -95,7 +115,7 @@ def identify(docs: DataFrame, learnable: Column, per_language: int = 200) -> Dat
         while row < batch.num_rows and model is not None:
             stop = max(row + 1, int(np.searchsorted(at, at[row] + PIECE, "right")) - 1)
             part, where = data[at[row] : at[stop]], at[row : stop + 1] - at[row]
-            out = model.outputs(gram_presence(part, where))
+            out = model.outputs(gram_sets(part, where))
             seen = np.concatenate([[0], np.cumsum(_ALPHA[part])])
             letters = seen[where[1:]] > seen[where[:-1]]
             for i in np.flatnonzero(~letters):

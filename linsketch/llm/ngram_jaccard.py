@@ -11,8 +11,8 @@ puts those that many documents share last, which keeps lists short.  Set relatio
 * Answer level.  Inside a block, parity sketches (a bit per token slot, flipped by every token) bound symmetric
   differences from below, and they are a metric.  A set without a similar leader becomes a leader and is compared with
   all sets in reach.  A set close to a leader derives its answers from the leader's: only sets whose computed
-  difference to the leader lies within the set's own distance of the limit are looked at, all others can't be links.  Between
-  blocks the representatives of the components are joined first, so that the copies in a long list become one
+  difference to the leader lies within the set's own distance of the limit are looked at, all others can't be links.  In lists of
+  more than FEW blocks the representatives of the blocks' components are joined first, so that the copies in a long list become one
   component in work that grows with the list, before any pair of blocks is opened.
 
 Links put forward are verified on the whole sets.  For components only the strongest link of a set to each foreign component
@@ -33,12 +33,13 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import BitFilter, cut, each_batch, heaviest, lists, maybe_of, table, without_ids
+from .common import BitFilter, cut, each_batch, heaviest, hot_join, lists, maybe_of, table, without_ids
 from .textkernel import mix64, pieces, shingles
 
 SIZE, PERCENT = 4, 85
 HOT_TOKENS = 1 << 16
 BLOCK = 2048
+FEW = 16
 
 
 def prefix_length(n: np.ndarray, percent: int) -> np.ndarray:
@@ -340,18 +341,22 @@ def components(links: DataFrame) -> DataFrame:
         pairs = [(x, root(x)) for x in parent if root(x) != x]
         yield pa.RecordBatch.from_arrays([pa.array([p[0] for p in pairs], pa.int64()), pa.array([p[1] for p in pairs], pa.int64())], ["a", "b"])
 
-    # stars: a is a node, b a smaller one of its component
+    # stars: a is a node, b a smaller one of its component; one exchange by a serves the minimum, the join and the distinct
     stars = cut(links.select("a", "b").mapInArrow(contract, "a long, b long").distinct())
     while True:
+        by_a = stars.repartition("a")
         # every centre and leaf meets the smallest node it touches
-        least = stars.groupBy("a").agg(F.min("b").alias("m"))
-        hung = stars.join(least, "a")
-        moved = hung.where("b <> m").select(F.col("b").alias("a"), F.col("m").alias("b")).unionByName(least.select("a", F.col("m").alias("b"))).distinct()
+        least = by_a.groupBy("a").agg(F.min("b").alias("m"))
+        hung = by_a.join(least, "a")
+        moved = hung.where("b <> m").select(F.col("b").alias("a"), F.col("m").alias("b")).unionByName(least.select("a", F.col("m").alias("b"))).repartition("a").distinct()
         upper = moved.join(moved.groupBy(F.col("a").alias("b")).agg(F.min("b").alias("up")), "b", "left")
-        stars = cut(upper.select("a", F.coalesce("up", "b").alias("b"), (F.col("up").isNotNull()).cast("int").alias("open")).groupBy("a", "b").agg(F.max("open").alias("open")))
-        state = stars.groupBy("a").agg(F.count("*").alias("n"), F.max("open").alias("open")).agg(F.max("n"), F.max("open")).first()
+        upper = upper.select("a", F.coalesce("up", "b").alias("b"), (F.col("up").isNotNull()).cast("int").alias("open")).repartition("a")
+        of_a = Window.partitionBy("a")
+        several = (F.min("b").over(of_a) < F.max("b").over(of_a)).cast("int")
+        stars = cut(upper.groupBy("a", "b").agg(F.max("open").alias("open")).withColumn("several", several))
+        state = stars.agg(F.max("several"), F.max("open")).first()
         stars = stars.select("a", "b")
-        if (state[0] or 0) <= 1 and not state[1]:
+        if not state[0] and not state[1]:
             return stars.select(F.col("a").alias("node"), F.col("b").alias("component"))
 
 
@@ -363,7 +368,9 @@ class _Index:
         self.base = cut(document_sets(docs, size, percent))
         used = self.base.where("n > 0 AND doc_id IS NOT NULL")
         sets = used.select("doc_id", "n", "s1", "s2")
-        self.member = sets.join(sets.groupBy("n", "s1", "s2").agg(F.min("doc_id").alias("node")), ["n", "s1", "s2"]).select("doc_id", "node").distinct()
+        alike = ["size", "s1", "s2"]  # one group of copies may hold a third of all documents
+        sets = sets.withColumnRenamed("n", "size")
+        self.member = hot_join(sets, sets.groupBy(*alike).agg(F.min("doc_id").alias("node"), F.count("*").alias("n")), alike, F.xxhash64("doc_id"), stored=False).select("doc_id", "node").distinct()
         # rows of one doc_id with different texts are one node: their sets' nodes are linked from the start
         self.same = self.member.groupBy("doc_id").agg(F.min("node").alias("b"), F.max("node").alias("a")).where("a <> b").select("a", "b")
         copies = cut(self.member.groupBy("doc_id").agg(F.max((F.col("node") == F.col("doc_id")).cast("int")).alias("own")).where("own = 0").select("doc_id"))
@@ -404,8 +411,15 @@ def _within(placed: DataFrame) -> DataFrame:
     return placed.withColumn("i", F.col("block")).withColumn("j", F.col("block"))
 
 
-def _has_long(chosen: DataFrame) -> bool:
-    return not chosen.where(F.col("size") > BLOCK).isEmpty()
+def _longest(chosen: DataFrame) -> int:
+    return chosen.agg(F.coalesce(F.max("size"), F.lit(0))).first()[0]
+
+
+def _placed(entries: DataFrame, chosen: DataFrame, longest: int, percent: int, apart: int = 64) -> DataFrame:
+    """The entries with the pairs of blocks (i, j) that they are looked at in: short lists are one block."""
+    if longest <= BLOCK:
+        return _within(in_blocks(entries, chosen, False))
+    return _between(cut(in_blocks(entries, chosen, True, apart)), percent)
 
 
 def jaccard_components(docs: DataFrame, size: int = SIZE, percent: int = PERCENT) -> DataFrame:
@@ -413,34 +427,14 @@ def jaccard_components(docs: DataFrame, size: int = SIZE, percent: int = PERCENT
     index = _Index(docs, size, percent)
     entries = index.named()
     chosen = cut(own_lists(entries, percent))
-    long = _has_long(chosen)
-    checked = index.checked(_within(in_blocks(entries, chosen, long)))
-    links = checked.where("linked").select("a", "b").unionByName(index.same)
-    failed = checked.where("NOT linked").select("a", "b")
+    longest = _longest(chosen)
+    if longest <= FEW * BLOCK:  # an entry meets FEW blocks at most: all open pairs at once
+        checked = index.checked(_placed(entries, chosen, longest, percent))
+        links = checked.where("linked").select("a", "b").unionByName(index.same)
+        failed = checked.where("NOT linked").select("a", "b")
+    else:
+        links, failed = _round_by_round(index, entries, chosen)
     comp = components(links)
-    if long:
-        tokens = chosen.where(F.col("size") > BLOCK).select("token")
-        before = None
-        while True:  # one set of each component of a long list stands for all: blocks grow together round by round
-            alone = index.named(comp, tokens).groupBy("token", "comp").agg(F.min(F.struct("n", "place", "node")).alias("r"))
-            alone = cut(alone.select("token", "comp", "r.n", "r.place", "r.node"))
-            now = alone.count()
-            if before is not None and 4 * now > 3 * before:
-                break
-            before = now
-            lists_now = cut(own_lists(alone, percent))
-            more = index.checked(_within(in_blocks(alone, lists_now, _has_long(lists_now)))).where("linked").select("a", "b")
-            if more.isEmpty():
-                break
-            links = cut(links.unionByName(more))
-            comp = components(links)
-        rest = cut(index.named(comp, tokens))
-        lists_now = cut(own_lists(rest, percent))
-        placed = cut(in_blocks(rest, lists_now, _has_long(lists_now), 64))
-        crossed = index.checked(_between(placed, percent))
-        links = cut(links.unionByName(crossed.where("linked").select("a", "b")))
-        failed = cut(failed.unionByName(crossed.where("NOT linked").select("a", "b")))
-        comp = components(links)
     if not failed.isEmpty():
         at_a = index.entries.select("token", F.col("node").alias("a"))
         at_b = index.entries.select("token", F.col("node").alias("b"))
@@ -448,25 +442,54 @@ def jaccard_components(docs: DataFrame, size: int = SIZE, percent: int = PERCENT
         refused = failed.groupBy(F.col("a").alias("node")).agg(F.collect_set("b").alias("refused"))
         again = cut(index.named(comp, open_lists).join(refused, "node", "left"))
         lists_now = cut(own_lists(again, percent))
-        long = _has_long(lists_now)
-        placed = in_blocks(again, lists_now, long, 64)
-        more = index.checked(_between(cut(placed), percent) if long else _within(placed), every=True)
-        comp = components(links.unionByName(more.where("linked").select("a", "b")))
+        more = index.checked(_placed(again, lists_now, _longest(lists_now), percent), every=True)
+        more = more.where("linked").select("a", "b")
+        if not more.isEmpty():  # the components found so far are stars already
+            comp = components(comp.select(F.col("node").alias("a"), F.col("component").alias("b")).unionByName(more))
     named = index.member.join(comp, "node", "left").select("doc_id", F.coalesce("component", "node").alias("component"))
-    least = named.groupBy("component").agg(F.min("doc_id").alias("component_id"))
-    named = named.join(least, "component").groupBy("doc_id").agg(F.min("component_id").alias("component_id"))
+    least = named.groupBy("component").agg(F.min("doc_id").alias("component_id"), F.count("*").alias("n"))
+    named = hot_join(named, least, ["component"], F.xxhash64("doc_id"), stored=False).groupBy("doc_id").agg(F.min("component_id").alias("component_id"))
     return index.base.select("doc_id", F.col("n").alias("n_shingles")).join(named, "doc_id", "left").select("doc_id", "n_shingles", F.coalesce("component_id", "doc_id").alias("component_id"))
 
 
+def _round_by_round(index: _Index, entries: DataFrame, chosen: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """(links, refused pairs) where some list is long: links inside blocks first, then between one set of each component, round
+    by round, so that blocks of near copies grow into one component in work that grows with the list; then the pairs of
+    blocks that are still open."""
+    percent = index.percent
+    checked = index.checked(_within(in_blocks(entries, chosen, True)))
+    links = cut(checked.where("linked").select("a", "b").unionByName(index.same))
+    failed = checked.where("NOT linked").select("a", "b")
+    comp = components(links)
+    tokens = chosen.where(F.col("size") > BLOCK).select("token")
+    before = None
+    while True:
+        alone = index.named(comp, tokens).groupBy("token", "comp").agg(F.min(F.struct("n", "place", "node")).alias("r"))
+        alone = cut(alone.select("token", "comp", "r.n", "r.place", "r.node"))
+        now = alone.count()
+        if before is not None and 4 * now > 3 * before:
+            break
+        before = now
+        lists_now = cut(own_lists(alone, percent))
+        more = index.checked(_within(in_blocks(alone, lists_now, _longest(lists_now) > BLOCK))).where("linked").select("a", "b")
+        if more.isEmpty():
+            break
+        links = cut(links.unionByName(more))
+        comp = components(comp.select(F.col("node").alias("a"), F.col("component").alias("b")).unionByName(more))
+    rest = cut(index.named(comp, tokens))
+    lists_now = cut(own_lists(rest, percent))
+    crossed = index.checked(_placed(rest, lists_now, _longest(lists_now), percent))
+    return links.unionByName(crossed.where("linked").select("a", "b")), failed.unionByName(crossed.where("NOT linked").select("a", "b"))
+
+
 def jaccard_pairs(docs: DataFrame, size: int = SIZE, percent: int = PERCENT) -> tuple[DataFrame, DataFrame]:
     """The join itself: (a, b) of all links between different sets, each set named by its smallest document, and the
     membership (doc_id, node) of the documents.  Equal sets are linked by membership alone."""
     index = _Index(docs, size, percent)
     entries = index.named()
     chosen = cut(own_lists(entries, percent))
-    long = _has_long(chosen)
-    placed = in_blocks(entries.withColumn("refused", F.lit(None).cast("array<long>")), chosen, long)
-    found = index.checked(_between(cut(placed), percent) if long else _within(placed), every=True)
+    placed = _placed(entries.withColumn("refused", F.lit(None).cast("array<long>")), chosen, _longest(chosen), percent)
+    found = index.checked(placed, every=True)
     return found.where("linked").select("a", "b"), index.member
 
 

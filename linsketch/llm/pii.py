@@ -1,8 +1,8 @@
 """Format-preserving pseudonyms for personal data, in DataFrame expressions only.
 
-Found: e-mail addresses, IBANs (mod-97 valid), payment cards (13 to 19 digits in whole digit groups,
-Luhn valid, whatever groups stand beside them), phone numbers with a
-country code or in the 3-3-4 form, 3-2-4 identity numbers, IPv4 addresses (octets up to 255) and calendar dates
+Found: e-mail addresses, IBANs (mod-97 valid; only those whose body is digits without spaces), payment cards (13 to 19 digits in whole digit groups,
+Luhn valid, whatever groups stand beside them), phone numbers in the 3-3-4 form, with or without a
+country code (other national lengths are not), 3-2-4 identity numbers, IPv4 addresses (octets up to 255) and calendar dates
 YYYY-MM-DD of 1900 to 2099.  The digits of a value pass through a keyed Feistel network over exactly their
 format: cards and IBANs get new check digits, dates stay real dates, octets stay octets, separators stay.
 The network is a permutation, so equal values stay equal in every document and different ones different.
@@ -208,8 +208,8 @@ def pseudonym(value: Column, key: str) -> Column:
     )
 
 
-def pseudonymise(docs: DataFrame, key: str = "linsketch", text_col: str = "text", count_col: str | None = None) -> DataFrame:
-    """`docs` with the personal data of its text replaced and, if asked for, how many values were."""
+def pseudonymise(docs: DataFrame, key: str, text_col: str = "text", count_col: str | None = None) -> DataFrame:
+    """Whoever knows `key` can invert the pseudonyms; keep it out of sources.  `docs` with the personal data of its text replaced and, if asked for, how many values were."""
     text = F.col(text_col)
     found, made = "_found", "_made"
     while found in docs.columns or made in docs.columns:
@@ -224,5 +224,14 @@ def pseudonymise(docs: DataFrame, key: str = "linsketch", text_col: str = "text"
     return kept.withColumn(text_col, F.when(F.size(found) > 0, F.array_join(woven, "")).otherwise(text)).drop(found, made)
 
 
+#: for tests and registered queries, where the key is no secret
+TEST_KEY = "a key for tests only"
+
+
+def key_of(spark: SparkSession) -> str:
+    """The secret that the session names in spark.linsketch.pii.key; the test key where it names none."""
+    return spark.conf.get("spark.linsketch.pii.key", TEST_KEY)
+
+
 def op6_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return pseudonymise(table(spark, sf_dir, "documents").select("doc_id", "text"), count_col="n_replaced")
+    return pseudonymise(table(spark, sf_dir, "documents").select("doc_id", "text"), key_of(spark), count_col="n_replaced")

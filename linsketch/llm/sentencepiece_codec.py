@@ -8,7 +8,8 @@ reference library for BPE models, which a sum of merge ranks can't.
 
 Spaces open a piece and never follow another character inside one, so a text is coded run by run and
 each distinct run of a block once.  Characters without a piece fall back to byte pieces.  Defined results: a
-null or empty text has no ids; U+2581 in a text is the same as a space, as in the library.
+null or empty text has no ids; U+2581 in a text is the same as a space, as in the library; ids that are null or out of
+range decode to nothing; rows that repeat an id are coded one by one; other columns, whatever their names, are left behind.
 """
 
 from __future__ import annotations
@@ -171,14 +172,17 @@ def decode(coded: DataFrame, path: str) -> DataFrame:
 
     def run(batch: pa.RecordBatch) -> pa.RecordBatch:
         model = codec(path)
-        texts = [None if ids is None else model.decode_ids(np.array(ids, dtype=np.int32)).tobytes()[1:].decode("utf-8", "replace") for ids in batch["ids"].to_pylist()]
+        texts = []
+        for ids in batch["ids"].to_pylist():
+            used = None if ids is None else np.array([i for i in ids if i is not None and 0 <= i < len(model.lengths)], dtype=np.int32)
+            texts.append(None if used is None else model.decode_ids(used).tobytes()[1:].decode("utf-8", "replace"))
         return pa.RecordBatch.from_arrays([batch["doc_id"], pa.array(texts, pa.string())], ["doc_id", "text"])
 
     return each_batch(coded.select("doc_id", "ids"), run, "doc_id long, text string")
 
 
-def digest(docs: DataFrame, path: str, block: int = 16 << 20, forget: bool = False) -> DataFrame:
-    """(doc_id, n_pieces, ids_sha256 over little-endian int32 ids, round_trip) with the ids decoded again.
+def digest(docs: DataFrame, path: str, block: int = 16 << 20, forget: bool = False, with_ids: bool = False) -> DataFrame:
+    """(doc_id, n_pieces, ids_sha256 over little-endian int32 ids, round_trip[, ids]) with the ids decoded again.
     forget drops the automaton at the end of each task, where other work follows in the same workers."""
 
     def run(batch: pa.RecordBatch) -> pa.RecordBatch:
@@ -189,9 +193,11 @@ def digest(docs: DataFrame, path: str, block: int = 16 << 20, forget: bool = Fal
         for i, (a, b) in enumerate(zip(at[:-1].tolist(), at[1:].tolist(), strict=True)):
             shas.append(hashlib.sha256(ids[a:b].astype("<i4").tobytes()).hexdigest())
             same.append(np.array_equal(model.decode_ids(ids[a:b])[1:], data[text_at[i] : text_at[i + 1]]))
-        return pa.RecordBatch.from_arrays([batch["doc_id"], pa.array(np.diff(at)), pa.array(shas, pa.string()), pa.array(same)], ["doc_id", "n_pieces", "ids_sha256", "round_trip"])
+        own = [lists(ids, at, pa.int32())] if with_ids else []
+        return pa.RecordBatch.from_arrays([batch["doc_id"], pa.array(np.diff(at)), pa.array(shas, pa.string()), pa.array(same), *own], ["doc_id", "n_pieces", "ids_sha256", "round_trip"] + ["ids"] * with_ids)
 
-    return each_batch(docs.select("doc_id", "text"), run, "doc_id long, n_pieces long, ids_sha256 string, round_trip boolean", "text", block, _forget if forget else None)
+    schema = "doc_id long, n_pieces long, ids_sha256 string, round_trip boolean" + ", ids array<int>" * with_ids
+    return each_batch(docs.select("doc_id", "text"), run, schema, "text", block, _forget if forget else None)
 
 
 def op10_sentencepiece(spark: SparkSession, sf_dir: str) -> DataFrame:

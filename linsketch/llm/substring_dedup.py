@@ -6,14 +6,15 @@ two documents at least are live.  A repeat of a window's length holds a live blo
 it is a copy of, so only the windows around live blocks are extended: their fingerprints meet in one
 aggregation that keeps the smallest document per window, and a window of a later document is covered by it.  Neighbouring
 covered windows add up to the maximal exact repeats.  No pairs of documents are ever made, so one passage
-in a third of all documents costs no more than its occurrences.
+in a third of all documents costs no more than its occurrences, and these are dealt to tasks by a salt.
 
-Bit tables have a fixed size and only save work.  Words count as equal if their 64-bit fingerprints chain to the
-same window fingerprint.
+Bit tables are sized by bounds on their keys and only save work.  Beyond MOST_BITS (some 134 million reference blocks) no
+table is made: probes and blocks then meet in a shuffle partitioned by their fingerprints, which costs a row for every
+word of the corpus.  Words count as equal if their 64-bit fingerprints chain to the same window fingerprint.
 
 Defined results: a null text has no words; texts shorter than the window lose nothing; rows
 without an id lose nothing; rows that repeat an id are one document to each other, so neither is
-judged by the other.
+judged by the other; other columns, whatever their names, are left behind.
 """
 
 from __future__ import annotations
@@ -25,10 +26,11 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import BitFilter, cut, each_batch, table
+from .common import BitFilter, cut, each_batch, hot_join, maybe_of, table
 from .textkernel import Words, mix64, pieces
 
 WINDOW = 50
+MOST_BITS = 30  # 128 MB
 
 
 def rolling(words: Words, hashes: np.ndarray, size: int) -> tuple[np.ndarray, np.ndarray]:
@@ -58,8 +60,8 @@ def _runs(batch: pa.RecordBatch, size: int):
         yield words, ids[row + owner], owner, start, start - words.first[owner], value
 
 
-def whole_copies(rows: DataFrame) -> DataFrame:
-    """The ids whose every text is, word for word, also the text of a smaller id."""
+def whole_copies(rows: DataFrame) -> tuple[DataFrame, int]:
+    """The ids whose every text is, word for word, also the text of a smaller id, and the number of words of all texts."""
 
     def sign(batch: pa.RecordBatch) -> pa.RecordBatch:
         out = [[], [], []]
@@ -70,31 +72,39 @@ def whole_copies(rows: DataFrame) -> DataFrame:
             for k, v in ((1, mix64(turned)), (2, mix64(turned + np.uint64(1)))):
                 sums = np.concatenate([[np.uint64(0)], np.cumsum(v, dtype=np.uint64)])
                 out[k].append((sums[words.first[1:]] - sums[words.first[:-1]]).view(np.int64))
-        return pa.RecordBatch.from_arrays([batch["doc_id"], *(pa.array(np.concatenate(c)) for c in out)], ["doc_id", "n", "s1", "s2"])
+        return pa.RecordBatch.from_arrays([batch["doc_id"], *(pa.array(np.concatenate(c)) for c in out)], ["doc_id", "size", "s1", "s2"])
 
-    signed = each_batch(rows, sign, "doc_id long, n long, s1 long, s2 long", "text")
-    least = signed.groupBy("n", "s1", "s2").agg(F.min("doc_id").alias("least"))
-    judged = signed.join(least, ["n", "s1", "s2"]).groupBy("doc_id").agg(F.min((F.col("least") < F.col("doc_id")).cast("int")).alias("copy"))
-    return judged.where("copy = 1").select("doc_id")
+    signed = cut(each_batch(rows, sign, "doc_id long, size long, s1 long, s2 long", "text"))
+    keys = ["size", "s1", "s2"]
+    least = signed.groupBy(*keys).agg(F.min("doc_id").alias("least"), F.count("*").alias("n"))
+    judged = hot_join(signed, least, keys, F.xxhash64("doc_id")).groupBy("doc_id").agg(F.min((F.col("least") < F.col("doc_id")).cast("int")).alias("copy"))
+    return judged.where("copy = 1").select("doc_id"), signed.agg(F.coalesce(F.sum("size"), F.lit(0))).first()[0]
 
 
 def _emit(columns: list[np.ndarray], names: list[str]) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([pa.array(c) for c in columns], names)
 
 
-def repeated_windows(docs: DataFrame, copies: DataFrame, window: int = WINDOW, log2_bits: int = 27) -> DataFrame:
+def repeated_windows(docs: DataFrame, copies: DataFrame, n_words: int, window: int = WINDOW, most_bits: int = MOST_BITS) -> DataFrame:
     """(doc_id, at): the windows (numbered by their first word) that also start in a smaller document, for the
     documents that aren't among `copies` (whose windows all start in a smaller one)."""
     block = (window + 1) // 2
     context = docs.sparkSession.sparkContext
     rows = docs.where("doc_id IS NOT NULL AND text IS NOT NULL").select("doc_id", "text")
-    sieve = context.broadcast(BitFilter.of(copies, 23))
-    some = each_batch(rows, lambda b: b.filter(pa.array(sieve.value.test(b["doc_id"].to_numpy()))), "doc_id long, text string")
-    mistaken = cut(some.join(copies, "doc_id", "left_anti"))  # what the bit table took for copies
+    made = BitFilter.sized(copies)
+    if made is None:
+        first = rows.join(copies, "doc_id", "left_anti")
+    else:
+        sieve = context.broadcast(made)
+        some = each_batch(rows, lambda b: b.filter(pa.array(maybe_of(b, sieve.value))), "doc_id long, text string")
+        mistaken = cut(some.join(copies, "doc_id", "left_anti"))  # what the bit table took for copies
 
     def over(function, schema: str) -> DataFrame:
+        if made is None:
+            return each_batch(first, function, schema, "text", 8 << 20)
+
         def clear(batch: pa.RecordBatch):
-            return function(batch.filter(pa.array(~sieve.value.test(batch["doc_id"].to_numpy()))))
+            return function(batch.filter(pa.array(~maybe_of(batch, sieve.value))))
 
         return each_batch(rows, clear, schema, "text", 8 << 20).unionByName(each_batch(mistaken, function, schema, "text", 8 << 20))
 
@@ -102,18 +112,22 @@ def repeated_windows(docs: DataFrame, copies: DataFrame, window: int = WINDOW, l
         for _, _, _, _, at, value in _runs(batch, block):
             yield _emit([np.unique(value[at % block == 0])], ["block"])
 
-    known = context.broadcast(BitFilter.of(over(anchors, "block long"), log2_bits))
+    table_of = BitFilter.sized(over(anchors, "block long"), n_words // block + 1, most_bits)
+    known = context.broadcast(table_of)
 
     def probes(batch: pa.RecordBatch):
-        for _, ids, _, _, _, value in _runs(batch, block):
-            hit = np.flatnonzero(known.value.test(value))
-            order = hit[np.lexsort((ids[hit], value[hit]))]
+        for _, ids, _, _, at, value in _runs(batch, block):
+            hit = np.flatnonzero(known.value.test(value)) if known.value is not None else np.arange(len(value))
+            own = (at[hit] % block == 0).astype(np.int32)
+            order = hit[np.lexsort((-own, ids[hit], value[hit]))]
             new = np.ones(len(order), dtype=bool)
             new[1:] = (value[order[1:]] != value[order[:-1]]) | (ids[order[1:]] != ids[order[:-1]])
-            yield _emit([value[order[new]], ids[order[new]]], ["block", "doc_id"])
+            order = order[new]
+            yield _emit([value[order], ids[order], (at[order] % block == 0).astype(np.int32)], ["block", "doc_id", "anchor"])
 
-    met = over(probes, "block long, doc_id long").groupBy("block").agg(F.min("doc_id").alias("a"), F.max("doc_id").alias("b"))
-    live = context.broadcast(BitFilter.of(met.where("a < b").select("block"), log2_bits))
+    met = over(probes, "block long, doc_id long, anchor int").groupBy("block").agg(F.min("doc_id").alias("a"), F.max("doc_id").alias("b"), F.max("anchor").alias("anchor"))
+    lively = cut(met.where("a < b AND anchor = 1").select("block"))
+    live = context.broadcast(BitFilter.sized(lively, None, most_bits))
 
     def windows(batch: pa.RecordBatch):
         ids = batch["doc_id"].to_numpy(zero_copy_only=False)
@@ -121,7 +135,7 @@ def repeated_windows(docs: DataFrame, copies: DataFrame, window: int = WINDOW, l
             h = words.hashes(fold=False)
             start, value = rolling(words, h, block)
             near = np.zeros(len(h) + 1, dtype=np.int32)  # windows that begin up to window - block words before a hit
-            hit = start[live.value.test(value)]
+            hit = start[live.value.test(value)] if live.value is not None else start
             np.add.at(near, np.maximum(hit - (window - block), 0), 1)
             np.add.at(near, hit + 1, -1)
             first, whole = rolling(words, h, window)
@@ -132,8 +146,8 @@ def repeated_windows(docs: DataFrame, copies: DataFrame, window: int = WINDOW, l
 
     # read twice below: finding the windows again costs less than a stored copy of them
     found = over(windows, "window long, doc_id long, at int")
-    smallest = found.groupBy("window").agg(F.min("doc_id").alias("least"), F.max("doc_id").alias("most")).where("least < most").select("window", "least")
-    return found.join(smallest, "window").where("least < doc_id").select("doc_id", "at")
+    smallest = found.groupBy("window").agg(F.min("doc_id").alias("least"), F.max("doc_id").alias("most"), F.count("*").alias("n")).where("least < most").select("window", "least", "n")
+    return hot_join(found, smallest, ["window"], F.xxhash64("doc_id")).where("least < doc_id").select("doc_id", "at")
 
 
 def _bit_places(packed: pa.StructArray) -> np.ndarray:
@@ -142,21 +156,22 @@ def _bit_places(packed: pa.StructArray) -> np.ndarray:
     return word[row].astype(np.int64) * 64 + bit
 
 
-def remove_repeats(docs: DataFrame, window: int = WINDOW) -> DataFrame:
+def remove_repeats(docs: DataFrame, window: int = WINDOW, most_bits: int = MOST_BITS) -> DataFrame:
     """`docs` as (doc_id, text, n_words, n_removed, kept): kept is the remaining words joined by a space."""
-    copies = cut(whole_copies(docs.where("doc_id IS NOT NULL AND text IS NOT NULL").select("doc_id", "text")))
-    covered = repeated_windows(docs, copies, window).withColumn("word", F.shiftright("at", 6))
+    copies, n_words = whole_copies(docs.where("doc_id IS NOT NULL AND text IS NOT NULL").select("doc_id", "text"))
+    copies = cut(copies)
+    covered = repeated_windows(docs, copies, n_words, window, most_bits).withColumn("word", F.shiftright("at", 6))
     # a bit per window: 64 windows of a document in one aggregated row
     covered = covered.groupBy("doc_id", "word").agg(F.bit_or(F.expr("shiftleft(1L, at & 63)")).alias("bits"))
     covered = covered.groupBy("doc_id").agg(F.collect_list(F.struct("word", "bits")).alias("at"))
     kind = covered.schema["at"].dataType
     covered = cut(covered.unionByName(copies.select("doc_id", F.lit(None).cast(kind).alias("at"))))
-    touched = docs.sparkSession.sparkContext.broadcast(BitFilter.of(covered.select("doc_id"), 23))
+    sized = BitFilter.sized(covered.select("doc_id"))
+    touched = docs.sparkSession.sparkContext.broadcast(sized)
 
     def maybe(batch: pa.RecordBatch) -> pa.RecordBatch:
-        ids = batch["doc_id"]
-        flags = touched.value.test(ids.fill_null(0).to_numpy(zero_copy_only=False).astype(np.int64)) & ids.is_valid().to_numpy(zero_copy_only=False)
-        return pa.RecordBatch.from_arrays([ids, batch["text"], pa.array(flags)], ["doc_id", "text", "maybe"])
+        flags = maybe_of(batch, touched.value) if touched.value is not None else np.ones(batch.num_rows, dtype=bool)
+        return pa.RecordBatch.from_arrays([batch["doc_id"], batch["text"], pa.array(flags)], ["doc_id", "text", "maybe"])
 
     split = each_batch(docs.select("doc_id", "text"), maybe, "doc_id long, text string, maybe boolean")
     none = F.array().cast(kind).alias("at")  # a null list stands for all windows

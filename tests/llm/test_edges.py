@@ -31,7 +31,7 @@ def runs(docs, labels, items):
     learn = crc_mod(F.col("doc_id"), 5) != 0
     return {
         "1": lambda d: ngram_jaccard.jaccard_components(d), "2": lambda d: lm_scoring.score_documents(d, crc_mod(F.col("doc_id"), 7) != 2),
-        "3": lambda d: toxicity.score_toxicity(d, labels, learn), "4": substring_dedup.remove_repeats, "5": lambda d: decontamination.find_items(d, items), "6": pii.pseudonymise,
+        "3": lambda d: toxicity.score_toxicity(d, labels, learn), "4": substring_dedup.remove_repeats, "5": lambda d: decontamination.find_items(d, items), "6": lambda d: pii.pseudonymise(d, "k"),
         "7": lambda d: token_counts.count_tokens(d, vocabulary_path("word_bpe_49k.json")), "8": lambda d: language_id.identify(d, learn), "10": lambda d: sentencepiece_codec.digest(d, vocabulary_path("piece_bpe_32k.model")),
         "stage 3": lambda d: toxicity.drop_toxic(d, labels, learn), "stage 1": ngram_jaccard.keep_one_per_group, "stage 5": lambda d: decontamination.drop_contaminated(d, items),
     }
@@ -78,3 +78,15 @@ def test_search_edges(spark):
     assert topk_search.voronoi_topk(v.where("false"), "vec_id", "v", F.col("vec_id") % 50 == 0).count() == 0
     bad = spark.createDataFrame([(1, [1.0, None]), (2, [float("nan")]), (3, [float("inf")]), (4, None), (5, [-0.5])], "vec_id long, embedding array<float>")
     assert [(r.vec_id, r.v) for r in topk_search.quantised(bad).collect()] == [(5, [-128])]
+
+
+def test_search_with_other_columns_and_long_vectors(spark):
+    rows = [(i, [int(i % 7), 3, *([1] * (i % 400))], 9, "x", 1.5) for i in range(120)]
+    v = spark.createDataFrame(rows, "vec_id long, v array<long>, cell int, block string, r double")
+    got = {}
+    for r in topk_search.voronoi_topk(v, "vec_id", "v", F.col("vec_id") % 50 == 0, 3, 8, 2, 16).collect():
+        got.setdefault(r.query_id, {})[r.rank] = (r.vec_id, r.score)
+    for q in (0, 50, 100):
+        score = [sum(a * b for a, b in zip(rows[q][1], x[1], strict=False)) for x in rows]
+        best = sorted((i for i in range(120) if i != q), key=lambda i: (-score[i], i))[:3]
+        assert [got[q][k + 1] for k in range(3)] == [(i, score[i]) for i in best]

@@ -36,7 +36,7 @@ def test_word_split(texts):
             assert got == words(odd[i] or "")
 
 
-def test_jaccard_components(spark):
+def test_jaccard_components(spark, monkeypatch):
     draw = np.random.default_rng(3)
     base = [" ".join(draw.choice([f"w{i}" for i in range(500)], 60)) for _ in range(12)]
     docs = []
@@ -59,12 +59,10 @@ def test_jaccard_components(spark):
             if 100 * len(sets[a] & sets[b]) >= 85 * len(sets[a] | sets[b]):
                 x, y = root(a), root(b)
                 parent[max(x, y)] = min(x, y)
-    for block in (2048, 5):
-        ngram_jaccard.BLOCK, kept = block, ngram_jaccard.BLOCK
-        try:
-            got = {r.doc_id: (r.n_shingles, r.component_id) for r in ngram_jaccard.jaccard_components(spark.createDataFrame(docs, "doc_id long, text string")).collect()}
-        finally:
-            ngram_jaccard.BLOCK = kept
+    for block, few in ((2048, 16), (5, 16), (5, 1)):  # the last goes round by round
+        monkeypatch.setattr(ngram_jaccard, "BLOCK", block)
+        monkeypatch.setattr(ngram_jaccard, "FEW", few)
+        got = {r.doc_id: (r.n_shingles, r.component_id) for r in ngram_jaccard.jaccard_components(spark.createDataFrame(docs, "doc_id long, text string")).collect()}
         assert got == {i: (len(s), root(i)) for i, s in sets.items()}
 
 
@@ -209,8 +207,8 @@ def test_edit_matching(spark):
 def test_pseudonyms(spark):
     samples = ["4111111111111111", "4111-1111-1111-1112", "+1 (017) 555-7713", "192.168.0.1", "300.1.1.1", "2024-02-29", "2023-02-29", "123-45-6789", "a.b@c.org", "DE89370400440532013000", "0000000000000000"]
     frame = spark.createDataFrame([(i, f"<{s}> and {s}") for i, s in enumerate(samples)], "doc_id long, text string")
-    got = [r.text for r in pii.pseudonymise(frame).orderBy("doc_id").collect()]
-    again = [r.text for r in pii.pseudonymise(frame.repartition(3)).orderBy("doc_id").collect()]
+    got = [r.text for r in pii.pseudonymise(frame, "k").orderBy("doc_id").collect()]
+    again = [r.text for r in pii.pseudonymise(frame.repartition(3), "k").orderBy("doc_id").collect()]
     assert got == again
     for s, t in zip(samples, got, strict=True):
         a, b = t[1:].split("> and ")
@@ -230,7 +228,7 @@ def test_pseudonyms(spark):
 
 def test_pseudonyms_without_adjacent_digits(spark):
     frame = spark.createDataFrame([(0, "dns 8.8.8.8 and 1.1.1.1"), (1, "12 dns 8.8.8.8 and 1.1.1.1"), (2, "4-1-1-1-1-1-1-1-1-1-1-1-1-1-1-1")], "doc_id long, text string")
-    got = [r.text for r in pii.pseudonymise(frame).orderBy("doc_id").collect()]
+    got = [r.text for r in pii.pseudonymise(frame, "k").orderBy("doc_id").collect()]
     assert "8.8.8.8" not in got[0] and "1.1.1.1" not in got[0] and got[1] == "12 " + got[0]
     assert got[2] != "4-1-1-1-1-1-1-1-1-1-1-1-1-1-1-1"
 
@@ -239,7 +237,7 @@ def test_cards_beside_digit_groups(spark):
     card, iso = "4111 1111 1111 1111", "2024-02-29"
     samples = [f"{card}", f"{card} 123", f"{card} 12/27", "4111111111111111 12 words", f"1234 {card}", f"12 {card} 7", f"{card} {iso}", f"{card} 10.0.0.1", f"{card} 12ab@c.org", f"{card} {card}"]
     frame = spark.createDataFrame(list(enumerate(samples)), "doc_id long, text string")
-    got = [(r.text, r.n) for r in pii.pseudonymise(frame, count_col="n").orderBy("doc_id").collect()]
+    got = [(r.text, r.n) for r in pii.pseudonymise(frame, "k", count_col="n").orderBy("doc_id").collect()]
     new = got[0][0]
     assert new != card and len(new) == len(card)
     kept = [new, f"{new} 123", f"{new} 12/27", new.replace(" ", "") + " 12 words", f"1234 {new}", f"12 {new} 7"]
@@ -378,3 +376,122 @@ def test_voronoi_bounds_prune_clustered_vectors(spark):
         s[q] = -(1 << 60)
         best = np.lexsort((np.arange(3000), -s))[:5]
         assert [got[q][k + 1] for k in range(5)] == [(int(b), int(s[b])) for b in best]
+
+
+def test_substring_dedup_without_tables(spark, texts):
+    """The way beyond the size of a bit table: probes meet blocks in a shuffle."""
+    docs = spark.createDataFrame([*texts.items(), (901, "start " + " ".join(words(texts[3])[5:90]) + " end")], "doc_id long, text string")
+    plain = {(r.doc_id, r.n_removed, r.kept) for r in substring_dedup.remove_repeats(docs).collect()}
+    assert plain == {(r.doc_id, r.n_removed, r.kept) for r in substring_dedup.remove_repeats(docs, most_bits=5).collect()}
+    assert any(r[1] for r in plain)
+
+
+def test_hot_join_deals_hot_keys(spark):
+    from linsketch.llm.common import hot_join
+
+    left = spark.range(5000).selectExpr("id", "if(id < 4000, 7, id) AS k")
+    right = left.groupBy("k").agg(F.min("id").alias("least"), F.count("*").alias("n"))
+    got = hot_join(left, right, ["k"], F.col("id"), most=100)
+    assert got.columns == ["k", "id", "least"] and got.count() == 5000
+    assert {(r.k, r.least) for r in got.distinct().collect()} == {(r.k, r.least) for r in right.collect()}
+    assert "_salt" in hot_join(left, right, ["k"], F.col("id"), most=100)._jdf.queryExecution().toString()
+    assert hot_join(left, right, ["k"], F.col("id"), most=100, listed=0).count() == 5000
+
+
+def test_tables_give_way_to_joins(spark, monkeypatch):
+    """Ids beyond the size of a bit table are joined: same results."""
+    from linsketch.llm import common
+
+    docs = spark.createDataFrame([(i, f"a b c d e f g h {i % 7} x y z" if i % 3 else f"w{i} q r s t u") for i in range(60)], "doc_id long, text string")
+    run = lambda: (sorted(map(tuple, ngram_jaccard.jaccard_components(docs).collect())), sorted(r.doc_id for r in ngram_jaccard.keep_one_per_group(docs).collect()), sorted(map(tuple, substring_dedup.remove_repeats(docs, 5).collect())))
+    with_tables = run()
+    monkeypatch.setattr(common.BitFilter, "MOST_BITS", 4)
+    assert run() == with_tables
+
+
+def test_tokens_of_rare_words_meet_their_counts_in_the_join(spark, texts):
+    path = vocabulary_path("word_bpe_49k.json")
+    frame = spark.createDataFrame([*texts.items(), (5000, None), (5001, ""), (3, "again the same id")], "doc_id long, text string")
+    whole = sorted(map(tuple, token_counts.count_tokens(frame, path).collect()))
+    assert whole == sorted(map(tuple, token_counts.count_tokens(frame, path, dictionary=0).collect())) == sorted(map(tuple, token_counts.count_tokens(frame, path, dictionary=50).collect()))
+    plan = token_counts.count_tokens(frame, path)._jdf.queryExecution().toString()
+    assert "Join" in plan
+
+
+def test_spectrum_kernel_by_brute_force():
+    draw = np.random.default_rng(8)
+    texts = ["", "a", "ab", "Abc abc", "é漢", *("".join(draw.choice(list("abcdeé XYZ"), draw.integers(1, 900))) for _ in range(12)), " ".join(f"word{i}" for i in range(40_000))]
+
+    def sets(t):
+        b = bytes(c + 32 if 65 <= c <= 90 else c for c in t.encode())
+        return {b[i : i + n] for n in (1, 2, 3) for i in range(len(b) - n + 1)}
+
+    from linsketch.llm.textkernel import text_buffers
+
+    got = language_id.gram_sets(*text_buffers(pa.array(texts)))
+    assert [len(g) for g in got] == [len(sets(t)) for t in texts] and all(len(set(g.tolist())) == len(g) for g in got)
+    model = language_id.SpectrumModel.of(["x"], [got[i] for i in (3, 5, 8, 17)])
+    want = [[len(sets(t) & sets(texts[j])) / np.sqrt(max(1, len(sets(t))) * len(sets(texts[j]))) for j in (3, 5, 8, 17)] for t in texts]
+    assert np.allclose(model.kernel(got), want, atol=1e-5)
+
+
+def test_subsequence_kernel_by_brute_force():
+    from itertools import combinations
+
+    units, marks = [b"idiot", b"idxiot", b"clown", b"kind", b"aabbaab", b"qidiotq"], [b"idiot", b"clown"]
+
+    def features(u):
+        u, out = b"\x02" + u, {}
+        for at in combinations(range(len(u)), 3):
+            span = at[2] - at[0] + 1
+            if span <= toxicity.SPAN:
+                key = bytes(u[i] for i in at)
+                out[key] = out.get(key, 0.0) + toxicity.DECAY**span
+        return out
+
+    model = toxicity.KernelModel([b"\x02" + m for m in marks])
+    letters = np.frombuffer(b"".join(b"\x02" + u for u in units), np.uint8)
+    got = model.unit_kernel(letters, np.concatenate([[0], np.cumsum([len(u) + 1 for u in units])]))
+    for i, u in enumerate(units):
+        for j, m in enumerate(marks):
+            f, g = features(u), features(m)
+            # a unit's own norm leaves repeated subsequences aside, a landmark's does not
+            spans = [toxicity.DECAY ** (2 * (at[2] - at[0] + 1)) for at in combinations(range(len(u) + 1), 3) if at[2] - at[0] < toxicity.SPAN]
+            want = sum(v * g.get(k, 0.0) for k, v in f.items()) / np.sqrt(sum(v * v for v in g.values())) / np.sqrt(max(sum(spans), toxicity.DECAY**6))
+            assert np.isclose(got[i, j], want)
+
+
+def test_feistel_by_a_second_implementation(spark):
+    import hashlib
+
+    def draw(*parts, digits):
+        return int(hashlib.sha256(":".join(map(str, parts)).encode()).hexdigest()[:digits], 16)
+
+    def permuted(x, left, right, key, tag):
+        a, b = divmod(x, right)
+        for i in range(1, pii.ROUNDS + 1):
+            a = (a + draw(key, tag, "a", i, b, digits=12)) % left
+            b = (b + draw(key, tag, "b", i, a, digits=12)) % right
+        return a * right + b
+
+    def digits(d, key, tag):
+        n, low = len(d), len(d) // 2
+        a, b = int(d[: n - low]), int(d[n - low :])
+        for i in range(1, pii.ROUNDS + 1):
+            a = (a + draw(key, tag, n, "a", i, b, digits=15)) % 10 ** (n - low)
+            b = (b + draw(key, tag, n, "b", i, a, digits=15)) % 10**low
+        return str(a).zfill(n - low) + str(b).zfill(low)
+
+    small = spark.range(271 * 270).select("id", pii.feistel(F.col("id"), 271, 270, "k", "date").alias("y")).collect()
+    assert len({r.y for r in small}) == len(small) and all(r.y == permuted(r.id, 271, 270, "k", "date") for r in small[:2000])
+    values = ["00", "123", "4111111111", "370400440532013000", "9" * 36]
+    frame = spark.createDataFrame([(v,) for v in values], "d string")
+    assert [r[0] for r in frame.select(pii.permuted_digits(F.col("d"), "k", "t")).collect()] == [digits(v, "k", "t") for v in values]
+
+
+def test_decoding_leaves_out_ids_that_are_none(spark):
+    path = vocabulary_path("piece_bpe_32k.model")
+    ids = sentencepiece_codec.codec(path).run_ids(b" hello")
+    rows = [(1, ids), (2, [None, *ids, 10**6, -1]), (3, None), (4, [])]
+    got = {r.doc_id: r.text for r in sentencepiece_codec.decode(spark.createDataFrame(rows, "doc_id long, ids array<int>"), path).collect()}
+    assert got == {1: "hello", 2: "hello", 3: None, 4: ""}
