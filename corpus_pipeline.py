@@ -12,24 +12,34 @@ from linsketch.llm.common import crc_mod, shared_folder, table
 from linsketch.llm.token_counts import vocabulary_path
 
 
+# Defined results of all stages: null and empty texts are clean, different from everything and code to no ids; rows that repeat
+# an id stay or go together only where a stage judges ids; empty tables give empty tables; further columns are kept up to the
+# last stage, whatever their names.
+
+
 def toxic_documents_go(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """The documents that the model of the labelled ones doesn't reject."""
     return toxicity.drop_toxic(docs, table(spark, sf_dir, "labels"), crc_mod(F.col("doc_id"), 5) != 0)
 
 
 def one_of_each_group(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """The smallest document of each group of near duplicates (five words, 0.8)."""
     return ngram_jaccard.keep_one_per_group(docs)
 
 
 def test_items_go(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """The documents that hold no item of the benchmark."""
     return decontamination.drop_contaminated(docs, table(spark, sf_dir, "benchmark"))
 
 
 def personal_data_renamed(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    return pii.pseudonymise(docs)
+    """All documents, personal data replaced by pseudonyms under the session's key."""
+    return pii.pseudonymise(docs, pii.key_of(spark))
 
 
 def coded(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    return sentencepiece_codec.digest(docs, vocabulary_path("piece_bpe_32k.model"), 4 << 20, forget=True)
+    """The ids of every document, with their digest and whether they decode to the same text."""
+    return sentencepiece_codec.digest(docs, vocabulary_path("piece_bpe_32k.model"), 4 << 20, forget=True, with_ids=True)
 
 
 STAGES = [
