@@ -32,6 +32,13 @@ def cubic_np(x: np.ndarray, c: tuple[int, int, int, int]) -> np.ndarray:
     return out
 
 
+def mix_np(x: np.ndarray) -> np.ndarray:
+    """A bijective mix of 64-bit words."""
+    x = (x ^ (x >> np.uint64(33))) * np.uint64(0xFF51AFD7ED558CCD)
+    x = (x ^ (x >> np.uint64(33))) * np.uint64(0xC4CEB9FE1A85EC53)
+    return x ^ (x >> np.uint64(33))
+
+
 def sign_sql(x: str, c: tuple) -> str:
     return f"(1 - 2 * (({cubic_sql(x, c)}) % 2))"
 
@@ -41,6 +48,15 @@ def unit_sql(x: str, c: tuple) -> str:
     return f"((CAST(({cubic_sql(x, c)}) AS DOUBLE) + 0.5) / {P}.0)"
 
 
+def unit_column(x: str, coin: tuple | int) -> Column:
+    """A value in (0, 1) per key: a cubic polynomial for a tuple, xxhash64 mixed with the seed for a number.  The polynomial is
+    4-wise independent and shared with other SQL engines; the mix serves analyses that ask for full independence."""
+    if isinstance(coin, tuple):
+        return F.expr(unit_sql(x, coin))
+    mixed = F.shiftrightunsigned(F.xxhash64(F.lit(coin).cast("long"), F.col(x)), 11)
+    return (mixed.cast("double") + 0.5) / float(1 << 53)
+
+
 def exponential_sql(x: str, c: tuple) -> str:
     return f"(-ln({unit_sql(x, c)}))"
 

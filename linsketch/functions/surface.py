@@ -44,6 +44,27 @@ def register_heavy_hitters(spark: SparkSession, spec: SketchSpec, name: str) ->
     spark.udtf.register(name, F.udtf(Decode, returnType="idx bigint, est double"))
 
 
+def register_points(spark: SparkSession, spec: SketchSpec, name: str) -> None:
+    """Table function <name>(TABLE(sketch) WITH SINGLE PARTITION, keys) -> (idx, est): point estimates from a merged sketch of at
+    most reps * m rows, for an array of keys."""
+
+    class Points:
+        def __init__(self):
+            self.table, self.keys = np.zeros((spec.reps, spec.m)), None
+
+        def eval(self, row, keys: list):
+            self.keys = keys
+            self.table[row["rep"], row["row"]] += row["val"]
+
+        def terminate(self):
+            x = np.array([k for k in self.keys or () if k is not None], dtype=np.int64)
+            if len(x):
+                est = np.median([self.table[r][spec.bucket_np(r, x)] * spec.sign_np(r, x) for r in range(spec.reps)], axis=0)
+                yield from zip(x.tolist(), est.tolist(), strict=True)
+
+    spark.udtf.register(name, F.udtf(Points, returnType="idx bigint, est double"))
+
+
 def linear_sketch_agg(spec: SketchSpec):
     """Aggregate (idx, val) -> array of reps * m sums.  It has no partial stage, so a group has to fit one task: for small
     groups; `countsketch(by=...)` serves the others."""
@@ -68,4 +89,4 @@ def sign_wide(spec: SketchSpec, rep: int):
     return sign
 
 
-__all__ = ["linear_sketch_agg", "register_hashes", "register_heavy_hitters", "sign_wide"]
+__all__ = ["linear_sketch_agg", "register_hashes", "register_heavy_hitters", "register_points", "sign_wide"]

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from collections import Counter
+from dataclasses import dataclass
 from itertools import combinations
 
 import numpy as np
@@ -11,8 +12,8 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions.hashing import SketchSpec, preimages
-from .clustered import clustered_decoder
-from .maps import SQL_TERMS, countsketch, dense, fwht, project
+from .clustered import ClusteredLevels, clustered_decoder
+from .maps import SQL_TERMS, countsketch, dense, fwht, project, together
 
 
 def back_projected(x: np.ndarray, m2: int, jl: str, seed: int) -> np.ndarray:
@@ -43,7 +44,10 @@ def polarised(inner: np.ndarray, energy: np.ndarray) -> np.ndarray:
 
 def point_query(sketch: DataFrame, keys: DataFrame, spec: SketchSpec, m2: int = 2048, jl: str = "srht", estimator: str = "inner") -> DataFrame:
     """(idx, est) for the keys: the median over copies of <T S x, T S e_idx>, or by norms of sums ('polar')."""
-    table = dense(sketch, spec.reps, spec.m)
+    return _point_query(dense(sketch, spec.reps, spec.m), keys, spec, m2, jl, estimator)
+
+
+def _point_query(table: np.ndarray, keys: DataFrame, spec: SketchSpec, m2: int, jl: str, estimator: str) -> DataFrame:
     answer = np.stack([back_projected(table[r], m2, jl, spec.seed * 1000 + r) for r in range(spec.reps)])
     energy = (table * answer).sum(1)
     sent = keys.sparkSession.sparkContext.broadcast(answer)  # reps * m values, fixed by the spec
@@ -63,15 +67,20 @@ def coarse_norm(sketch: DataFrame, spec: SketchSpec) -> float:
     return float(np.median(np.linalg.norm(table, axis=1)))
 
 
-def heavy_l2(vector: DataFrame, eps: float, spec: SketchSpec, domain: DataFrame | None = None, m2: int = 2048, signed: bool = False, estimator: str = "inner") -> DataFrame:
-    """(idx, est) of every key of the domain at eps/2 of the norm or more: all keys at eps, none under eps/4
-    with high probability.  Without a domain all of [0, 2**log2_d) is asked."""
-    sketch = countsketch(vector, spec)
-    norm = coarse_norm(sketch, spec)
-    keys = domain if domain is not None else vector.sparkSession.range(1 << spec.log2_d).withColumnRenamed("id", "idx")
-    est = point_query(sketch, keys.select("idx").distinct() if domain is not None else keys, spec, m2, estimator=estimator)
+def heavy_l2(
+    vector: DataFrame, eps: float, spec: SketchSpec, domain: DataFrame | None = None, m2: int = 2048, signed: bool = False, estimator: str = "inner",
+    coarse: SketchSpec | None = None,
+) -> tuple[DataFrame, float]:
+    """((idx, est), norm): every key of the domain at eps/2 of the norm or more; all keys at eps, none under eps/4
+    with high probability.  The norm comes from a coarse sketch of its own, filled in the same scan.  Without a domain all of
+    [0, 2**log2_d) is asked, and nothing but the sketches is read."""
+    coarse = coarse or SketchSpec.draw(spec.log2_d, min(spec.log2_m, 10), 9, seed=spec.seed + 500)
+    table, small = together(vector, [(spec, None), (coarse, None)])
+    norm = float(np.median(np.linalg.norm(small, axis=1)))
+    keys = domain.select("idx").distinct() if domain is not None else vector.sparkSession.range(1 << spec.log2_d).withColumnRenamed("id", "idx")
+    est = _point_query(table, keys, spec, m2, "srht", estimator)
     size = F.col("est") if signed else F.abs("est")
-    return est.where(size >= eps / 2 * norm)
+    return est.where(size >= eps / 2 * norm), norm
 
 
 def eps_for_lp(eps: float, p: float, d: int) -> float:
@@ -86,36 +95,56 @@ def scan_decoder(values: np.ndarray, threshold: float) -> list[int]:
     return np.flatnonzero(np.abs(values) >= threshold).tolist()
 
 
-def dyadic_decoder(values: np.ndarray, threshold: float, width: int = 1 << 9, copies: int = 5, seed: int = 11) -> list[int]:
-    """Descends bit prefixes of the bucket number; each level holds a small CountSketch of energy per prefix."""
-    bits = int(len(values)).bit_length() - 1
-    draw = np.random.default_rng(seed)
-    alive = np.array([0, 1], dtype=np.int64)
-    for level in range(bits - 1, -1, -1):
-        n = len(values) >> level
-        if n > width:
-            est = []
-            for _ in range(copies):
-                where, inner = draw.integers(0, width, n), draw.choice([-1.0, 1.0], len(values))
-                flip = draw.choice([-1.0, 1.0], n)
-                sums = (values * inner).reshape(n, -1).sum(1) * flip
-                table = np.zeros(width)
-                np.add.at(table, where, sums)
-                est.append(np.abs(table[where[alive]]))
-            size = np.max(est, axis=0) if level else np.median(est, axis=0)
-        else:
-            size = np.sqrt((values.reshape(n, -1) ** 2).sum(1))[alive]
-        alive = alive[size >= threshold / 2]
-        if level:
+class DyadicLevels:
+    """The linear tables of a decoder that descends bit prefixes of the bucket number: per prefix length `copies` small
+    CountSketches of the prefixes, in which every bucket has a random sign of its own, so a prefix weighs its energy."""
+
+    def __init__(self, log2_m: int, width: int = 1 << 9, copies: int = 5, seed: int = 11):
+        self.bits, self.width, self.copies = log2_m, width, copies
+        draw = np.random.default_rng(seed)
+        self.sign = [draw.choice(np.array([-1, 1], np.int8), 1 << log2_m) for _ in range(copies)]
+        self.slot = [[draw.integers(0, width, 1 << (log2_m - level)) if 1 << (log2_m - level) > width else np.arange(1 << (log2_m - level)) for _ in range(copies)] for level in range(log2_m + 1)]
+
+    def compress(self, values: np.ndarray) -> np.ndarray:
+        own = [values * s for s in self.sign]
+        return np.concatenate([np.bincount(self.slot[level][c], own[c].reshape(-1, 1 << level).sum(1), self.width) for level in range(self.bits + 1) for c in range(self.copies)])
+
+    def decode(self, tables: np.ndarray, threshold: float) -> list[int]:
+        t = tables.reshape(self.bits + 1, self.copies, self.width)
+        alive = np.array([0], dtype=np.int64)
+        for level in range(self.bits, 0, -1):
+            size = np.max([np.abs(t[level, c][self.slot[level][c][alive]]) for c in range(self.copies)], axis=0)
+            alive = alive[size >= threshold / 2]
             alive = np.concatenate([alive * 2, alive * 2 + 1])
-    return [int(b) for b in alive if abs(values[b]) >= threshold]
+        est = np.median([t[0, c][self.slot[0][c][alive]] * self.sign[c][alive] for c in range(self.copies)], axis=0) if len(alive) else alive
+        return alive[np.abs(est) >= threshold].tolist()
+
+
+def dyadic_decoder(values: np.ndarray, threshold: float, width: int = 1 << 9, copies: int = 5, seed: int = 11) -> list[int]:
+    levels = DyadicLevels(int(len(values)).bit_length() - 1, width, copies, seed)
+    return levels.decode(levels.compress(values), threshold)
+
+
+class WholeTable:
+    """The bucket table itself: the reference decoder, whose space is the number of buckets."""
+
+    def __init__(self, log2_m: int):
+        self.bits = log2_m
+
+    def compress(self, values: np.ndarray) -> np.ndarray:
+        return values
+
+    def decode(self, tables: np.ndarray, threshold: float) -> list[int]:
+        return scan_decoder(tables, threshold)
 
 
 DECODERS = {"scan": scan_decoder, "dyadic": dyadic_decoder, "clustered": clustered_decoder}
+LEVELS = {"scan": WholeTable, "dyadic": DyadicLevels, "clustered": ClusteredLevels}
 
 
-def candidates(hits: list[list[int]], spec: SketchSpec, how: str = "progressive") -> Counter:
-    """Keys that at least half of the copies vote for, with their votes."""
+def candidates(hits: list[list[int]], spec: SketchSpec, how: str = "progressive", counter: dict | None = None) -> Counter:
+    """Keys that at least half of the copies vote for, with their votes.  `counter` gets the number of systems solved and
+    of keys looked at."""
     sets = [set(h) for h in hits]
     need = spec.reps // 2 + spec.reps % 2
     per = -(-spec.log2_d // spec.log2_m)  # copies whose equations pin a key down to few
@@ -129,15 +158,69 @@ def candidates(hits: list[list[int]], spec: SketchSpec, how: str = "progressive"
             if len(partial) > 1 << 20:
                 raise ValueError("too many bucket combinations; raise the threshold or the number of buckets")
         for chosen in partial:
-            for key in preimages(spec, chosen):
+            keys = preimages(spec, chosen)
+            if counter is not None:
+                counter["systems"] = counter.get("systems", 0) + 1
+                counter["keys"] = counter.get("keys", 0) + len(keys)
+            for key in keys:
                 if key not in found:
                     found[key] = sum(bits(r, key) in sets[r] for r in range(spec.reps))
     return Counter({k: v for k, v in found.items() if v >= need})
 
 
-def heavy_fast(vector: DataFrame, eps: float, spec: SketchSpec, decoder: str = "scan", invert: str = "progressive") -> DataFrame:
-    """(idx, est, votes) of the keys at eps/2 of the norm or more; driver work follows the sketch, never the domain."""
-    return decoded(countsketch(vector, spec), spec, eps, decoder, invert)
+@dataclass
+class Decoded:
+    """Keys with their estimates and votes, the norm that the thresholds were taken from, and what decoding cost."""
+
+    keys: np.ndarray
+    est: np.ndarray
+    votes: list[int]
+    norm: float
+    cost: dict
+
+    def frame(self, spark: SparkSession) -> DataFrame:
+        rows = [(int(k), float(e), int(v)) for k, e, v in zip(self.keys, self.est, self.votes, strict=True)]
+        return spark.createDataFrame(rows, "idx long, est double, votes int")
+
+
+def heavy_fast(vector: DataFrame, eps: float, spec: SketchSpec, decoder: str = "scan", invert: str = "progressive", ensemble: SketchSpec | None = None) -> Decoded:
+    """The keys at eps/2 of the norm or more, from one scan.  Tasks send the decoder's level tables of each copy, never the
+    bucket tables ('scan' aside), and an independent ensemble that gives values and norm; driver work follows their
+    sizes, never the domain."""
+    levels = LEVELS[decoder](spec.log2_m)
+    ensemble = ensemble or SketchSpec.draw(spec.log2_d, max(6, min(spec.log2_m, 11)), 9, seed=spec.seed + 1000)
+    tables, values = together(vector, [(spec, levels.compress), (ensemble, None)])
+    norm = float(np.median(np.linalg.norm(values, axis=1)))
+    hits = [levels.decode(t, eps / 2 * norm) for t in tables]
+    cost: dict = {"words": tables.size + values.size, "buckets": sum(map(len, hits))}
+    votes = candidates(hits, spec, invert, cost) if invert != "forward" else forward_scan(vector.sparkSession, hits, spec)
+    keys = np.array(sorted(votes), dtype=np.int64)
+    est = point_estimates(values, ensemble, keys)
+    keep = np.abs(est) >= eps / 2 * norm
+    return Decoded(keys[keep], est[keep], [votes[int(k)] for k in keys[keep]], norm, cost)
+
+
+def point_estimates(tables: np.ndarray, spec: SketchSpec, keys: np.ndarray) -> np.ndarray:
+    if not len(keys):
+        return np.zeros(0)
+    return np.median([tables[r][spec.bucket_np(r, keys)] * spec.sign_np(r, keys) for r in range(spec.reps)], axis=0)
+
+
+def forward_scan(spark: SparkSession, hits: list[list[int]], spec: SketchSpec) -> Counter:
+    """The same votes by asking every key of the domain, in tasks: the decoder that needs no inversion."""
+    marks = np.zeros((spec.reps, spec.m), dtype=bool)
+    for r, h in enumerate(hits):
+        marks[r, h] = True
+    sent, need = spark.sparkContext.broadcast(marks), spec.reps // 2 + spec.reps % 2
+
+    def run(batches):
+        for batch in batches:
+            x = batch["id"].to_numpy()
+            votes = sum(sent.value[r][spec.bucket_np(r, x)].astype(np.int32) for r in range(spec.reps))
+            keep = votes >= need
+            yield pa.RecordBatch.from_arrays([pa.array(x[keep]), pa.array(votes[keep])], ["idx", "votes"])
+
+    return Counter({r.idx: r.votes for r in spark.range(1 << spec.log2_d).mapInArrow(run, "idx long, votes int").collect()})
 
 
 def decoded(sketch: DataFrame, spec: SketchSpec, eps: float, decoder: str = "scan", invert: str = "progressive") -> DataFrame:
@@ -154,8 +237,8 @@ def decoded(sketch: DataFrame, spec: SketchSpec, eps: float, decoder: str = "sca
     return sketch.sparkSession.createDataFrame(rows, "idx long, est double, votes int")
 
 
-def dyadic_heavy(vector: DataFrame, eps: float, spec: SketchSpec) -> DataFrame:
-    """(idx, est) by descending the bit prefixes of the key itself, one CountSketch per prefix length: the comparator
+def dyadic_heavy(vector: DataFrame, eps: float, spec: SketchSpec) -> tuple[DataFrame, float]:
+    """((idx, est), norm) by descending the bit prefixes of the key itself, one CountSketch per prefix length: the comparator
     whose every update touches log d tables.  A key's random sign is its own at all levels, so a prefix weighs its energy."""
     levels = spec.log2_d + 1
 
@@ -175,7 +258,8 @@ def dyadic_heavy(vector: DataFrame, eps: float, spec: SketchSpec) -> DataFrame:
     table = np.zeros(levels * spec.words)
     table[got["cell"].to_numpy()] = got["val"].to_numpy()
     table = table.reshape(levels, spec.reps, spec.m)
-    least = eps / 2 * float(np.median(np.linalg.norm(table[0], axis=1)))
+    norm = float(np.median(np.linalg.norm(table[0], axis=1)))
+    least = eps / 2 * norm
     alive = np.array([0], dtype=np.int64)
     for level in range(levels - 1, 0, -1):
         size = np.max([np.abs(table[level, r][spec.bucket_np(r, alive)]) for r in range(spec.reps)], axis=0)
@@ -185,15 +269,26 @@ def dyadic_heavy(vector: DataFrame, eps: float, spec: SketchSpec) -> DataFrame:
             raise ValueError("too many prefixes; raise the threshold or the number of buckets")
     est = np.median([table[0, r][spec.bucket_np(r, alive)] * spec.sign_np(r, alive) for r in range(spec.reps)], axis=0) if len(alive) else np.zeros(0)
     rows = [(int(k), float(e)) for k, e in zip(alive, est, strict=True) if abs(e) >= least]
-    return vector.sparkSession.createDataFrame(rows, "idx long, est double")
+    return vector.sparkSession.createDataFrame(rows, "idx long, est double"), norm
 
 
-def confirmed(found: DataFrame, vector: DataFrame, eps: float, p: float = 2.0) -> DataFrame:
-    """(idx, val): the found keys with their exact values, those at eps of the exact norm; the found set is small."""
+def exact_heavy(vector: DataFrame, eps: float, p: float = 2.0) -> DataFrame:
+    """(idx, val) by adding up every key: the comparator without a sketch.  One shuffle of all keys serves norm and keys."""
     total = vector.where("idx IS NOT NULL").groupBy("idx").agg(F.sum("val").alias("val"))
     norm = total.agg(F.pow(F.sum(F.pow(F.abs(F.col("val").cast("double")), F.lit(p))), F.lit(1 / p)).alias("norm"))
-    exact = vector.join(F.broadcast(found.select("idx")), "idx").groupBy("idx").agg(F.sum("val").alias("val"))
-    return exact.join(F.broadcast(norm)).where(F.abs("val") >= F.lit(eps) * F.col("norm")).select("idx", "val")
+    return total.join(F.broadcast(norm)).where(F.abs("val") >= F.lit(eps) * F.col("norm")).select("idx", "val")
+
+
+def checked_keys(found: DataFrame, vector: DataFrame, eps: float, norm: float, report: float | None = None) -> DataFrame:
+    """(idx, val, within_bound, light) of the found keys (idx, est) whose exact value is at eps of `norm` or more: only the found
+    keys are added up, in a second scan with a broadcast of them.  within_bound: the estimate is off by eps/2 of the
+    norm at most; light: how many keys were reported (|est| at `report`, eps * 3/4 by default, of the norm) under eps/3 of it."""
+    asked = F.broadcast(found.select("idx", "est"))  # at most about (eps/2)**-2 keys
+    exact = vector.join(asked, "idx").groupBy("idx").agg(F.sum("val").alias("val"), F.first("est").alias("est"))
+    told = F.abs("est") >= (0.75 * eps if report is None else report) * norm
+    light = exact.agg(F.count_if(told & (F.abs("val") < eps / 3 * norm)).alias("light"))
+    near = (F.abs(F.col("est") - F.col("val")) <= eps / 2 * norm).alias("within_bound")
+    return exact.where(F.abs("val") >= eps * norm).select("idx", "val", near).join(F.broadcast(light))
 
 
 # --- tensors ---

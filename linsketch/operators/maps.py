@@ -67,8 +67,13 @@ def _dense(vector: DataFrame, spec: SketchSpec) -> DataFrame:
         total = np.zeros((spec.reps, spec.m), dtype=kind)
         for batch in batches:
             x, v = batch["idx"].to_numpy(zero_copy_only=False), batch["val"].to_numpy(zero_copy_only=False).astype(kind)
+            # float sums of whole numbers are exact while they stay below 2**53
+            safe = kind is np.float64 or not len(v) or float(np.abs(v).max()) * len(v) < 2.0**52
             for r in range(spec.reps):
-                np.add.at(total[r], spec.bucket_np(r, x), v * spec.sign_np(r, x))
+                if safe:
+                    total[r] += np.bincount(spec.bucket_np(r, x), v * spec.sign_np(r, x), spec.m).astype(kind)
+                else:
+                    np.add.at(total[r], spec.bucket_np(r, x), v * spec.sign_np(r, x))
         rep, row = np.nonzero(total)
         yield pa.RecordBatch.from_arrays([pa.array(rep.astype(np.int32)), pa.array(row), pa.array(total[rep, row])], ["rep", "row", "val"])
 
@@ -167,6 +172,39 @@ def project(x: np.ndarray, rows: int, kind: str, seed: int) -> np.ndarray:
     raise ValueError(f"unknown projection {kind}")
 
 
+def together(vector: DataFrame, parts: list[tuple[SketchSpec, object]]) -> list[np.ndarray]:
+    """Several linear tables of one vector in one scan: for each (spec, compress) the CountSketch is kept in the task, and
+    what `compress` makes of each copy's table (None: the table itself) is added up over the tasks.  Arrays (reps, words)."""
+
+    def run(batches):
+        total = [np.zeros((spec.reps, spec.m)) for spec, _ in parts]
+        for batch in batches:
+            x, v = batch["idx"].to_numpy(zero_copy_only=False), batch["val"].to_numpy(zero_copy_only=False).astype(np.float64)
+            for t, (spec, _) in zip(total, parts, strict=True):
+                for r in range(spec.reps):
+                    t[r] += np.bincount(spec.bucket_np(r, x), v * spec.sign_np(r, x), spec.m)
+        for k, (t, (spec, compress)) in enumerate(zip(total, parts, strict=True)):
+            for r in range(spec.reps):
+                if t[r].any():
+                    out = t[r] if compress is None else compress(t[r])
+                    at = np.flatnonzero(out)
+                    yield pa.RecordBatch.from_arrays([pa.array(np.full(len(at), k * 1024 + r, np.int32)), pa.array(at), pa.array(out[at])], ["part", "cell", "val"])
+
+    made = vector.where("idx IS NOT NULL AND val IS NOT NULL").select("idx", "val").mapInArrow(run, "part int, cell long, val double")
+    got = made.groupBy("part", "cell").agg(F.sum("val").alias("val")).toArrow()
+    part, cell, val = (got[c].to_numpy() for c in ("part", "cell", "val"))
+    out = []
+    for k, (spec, compress) in enumerate(parts):
+        size = spec.m if compress is None else len(compress(np.zeros(spec.m)))
+        if spec.reps > 1024 or spec.reps * size > 1 << 26:
+            raise ValueError("the sketch is too large for the driver")
+        table = np.zeros((spec.reps, size))
+        mine = part // 1024 == k
+        table[part[mine] % 1024, cell[mine]] = val[mine]
+        out.append(table)
+    return out
+
+
 def dense(sketch: DataFrame, reps: int, m: int) -> np.ndarray:
     """A merged sketch as a (reps, m) array on the driver; its size is a parameter, not a matter of the data."""
     if reps * m > 1 << 26:

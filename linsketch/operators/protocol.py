@@ -2,10 +2,13 @@
 
 from __future__ import annotations
 
+import numpy as np
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.hashing import SketchSpec
+from . import matrices, moments
+from .heavy import decoded
 from .maps import countsketch
 
 
@@ -23,6 +26,58 @@ def merged(sketches: DataFrame) -> DataFrame:
     return sketches.groupBy("rep", "row").agg(F.sum("val").alias("val"))
 
 
+# --- each method over servers: one message a server, added up by linearity, read by the coordinator ---
+
+
+def heavy_keys(rows: DataFrame, spec: SketchSpec, eps: float) -> tuple[DataFrame, DataFrame]:
+    """((server, words), (idx, est, votes)) of the heavy keys of the servers' sum."""
+    sent = server_sketches(rows, spec)
+    return words_sent(sent), decoded(merged(sent), spec, eps)
+
+
+def moment(rows: DataFrame, p: float, spec: SketchSpec, coins: list[tuple], levels: int, domain: DataFrame) -> tuple[DataFrame, float]:
+    """((server, words), sum |v|**p): level sketches per server, one set per coin, and the median over coins of what their
+    sum shows."""
+    runs = [moments.Run(c, c, 1.0) for c in coins]
+    tables, words = np.zeros((len(runs), levels, spec.reps, spec.m)), None
+    for k, c in enumerate(coins):
+        sent = moments.level_sketch(rows, spec, c, levels, by=("server",))
+        own = words_sent(sent)
+        words = own if words is None else words.unionByName(own)
+        got = sent.groupBy("level", "rep", "row").agg(F.sum("val").cast("double").alias("val")).toArrow()
+        tables[k, got["level"].to_numpy(), got["rep"].to_numpy(), got["row"].to_numpy()] = got["val"].to_numpy()
+    power = moments.class_powers(tables, spec, runs, domain.select("idx").distinct(), p, 0.05)
+    return words.groupBy("server").agg(F.sum("words").alias("words")), float(np.median(power))
+
+
+def least_squares(rows: DataFrame, key: str, features: list[str], target: str, spec: SketchSpec, judge: SketchSpec, m2: int = 128) -> tuple[DataFrame, tuple[list[float], float, int]]:
+    """((server, words), (coef, estimated squared error, copy)) from row sketches of every server."""
+    columns = [*features, target]
+    sent = [matrices.countsketch_rows(rows, key, columns, s, by=("server",)) for s in (spec, judge)]
+    words = sent[0].select("server").unionByName(sent[1].select("server")).groupBy("server").agg((F.count("*") * len(columns)).alias("words"))
+    blocks = [matrices._blocks(matrices.merged_rows(s, columns), columns, k) for s, k in zip(sent, (spec, judge), strict=True)]
+    return words, matrices.best_solution(*blocks, spec, m2, "srht")
+
+
+def low_rank(rows: DataFrame, key: str, vec: str, d: int, k: int, spec: SketchSpec, m2: int = 128) -> tuple[DataFrame, np.ndarray]:
+    """((server, words), basis d x k) where every server holds some columns of the wide matrix."""
+    names = [f"c{i}" for i in range(d)]
+    flat = rows.select("server", key, *[F.get(vec, F.lit(i)).cast("double").alias(f"c{i}") for i in range(d)])
+    sent = matrices.countsketch_rows(flat, key, names, spec, by=("server",))
+    words = sent.groupBy("server").agg((F.count("*") * d).alias("words"))
+    return words, matrices.best_basis(matrices._blocks(matrices.merged_rows(sent, names), names, spec), k, spec, m2)[0]
+
+
+def samples(rows: DataFrame, spec: SketchSpec, coins: list[tuple], domain: DataFrame, p: float = 2.0) -> tuple[DataFrame, DataFrame]:
+    """((server, words), (sample, idx, z, v_est)): every server sketches its part of the rescaled vectors."""
+    scaled = [F.struct(F.lit(k).alias("sample"), F.expr(moments.scaled_sql(c, p)).alias("z")) for k, c in enumerate(coins)]
+    each = rows.where("idx IS NOT NULL").select("server", "idx", F.inline(F.array(*scaled))).select("server", "sample", "idx", F.col("z").alias("val"))
+    sent = countsketch(each, spec, by=("server", "sample"))
+    cell = ((F.col("sample") * spec.reps + F.col("rep")) * spec.m + F.col("row")).cast("long").alias("cell")
+    cells = sent.groupBy("sample", "rep", "row").agg(F.sum("val").alias("val")).select(cell, "val")
+    return words_sent(sent), moments.read_samples(cells, spec, coins, p, domain)
+
+
 def everything_sent(rows: DataFrame) -> DataFrame:
     """The exact comparator: every server sends each of its distinct keys."""
     return rows.groupBy("server", "idx").agg(F.sum("val").alias("val")).groupBy("server").agg(F.count("*").alias("words"))
@@ -35,6 +90,13 @@ def top_k_per_server(rows: DataFrame, k: int) -> DataFrame:
     return local.withColumn("rank", rank).where(F.col("rank") <= k)
 
 
+def merged_top_k(rows: DataFrame, k: int) -> DataFrame:
+    """(idx, val): the coordinator's k heaviest keys when servers send only their own k heaviest: the comparator that loses
+    keys which are heavy only in sum, and weighs signed keys by what happened to be sent."""
+    total = top_k_per_server(rows, k).groupBy("idx").agg(F.sum("val").alias("val"))
+    return total.orderBy(F.desc(F.abs("val")), "idx").limit(k)
+
+
 def sketch_rollup(rows: DataFrame, groups: list[str], spec: SketchSpec, cube: bool = False) -> DataFrame:
     """Sketches of every grouping level: the finest from the rows, the coarser from sketches, by linearity."""
     finest = countsketch(rows, spec, by=tuple(groups))

@@ -28,6 +28,13 @@ def explain_plan(spark: SparkSession, **kw) -> DataFrame:
     return spark.createDataFrame(regimes(**kw), "rule string, lhs double, rhs double, holds boolean")
 
 
+def describe(spec: SketchSpec, m2: int, rows: int, tasks: int) -> list[tuple[str, str]]:
+    """(item, value): dimensions, words, kernel, place of the projection and decoding of a plan, before anything is read."""
+    made = choose(rows, tasks, spec, m2, 1 << spec.log2_d)
+    items = {"domain": 1 << spec.log2_d, "copies": spec.reps, "buckets": spec.m, "projected_rows": min(m2, spec.m), "dimension": spec.reps * min(m2, spec.m)} | made
+    return [(k, str(v)) for k, v in items.items()]
+
+
 def choose(rows: int, tasks: int, spec: SketchSpec, m2: int, domain: int) -> dict:
     """Kernel, place of the projection and decoding for `rows` input rows in `tasks` tasks.
 

@@ -25,9 +25,15 @@ def read_sketch(spark: SparkSession, path: str, expected: SketchSpec | None = No
 
 
 def workspace(spark: SparkSession) -> str:
-    """A fresh folder that driver and executors share; a machine-local one only where no shared folder is set."""
-    shared = spark.conf.get("spark.checkpoint.dir", None)
-    return f"{shared.rstrip('/')}/linsketch-{uuid.uuid4().hex}" if shared else tempfile.mkdtemp(prefix="linsketch-")
+    """A fresh folder that driver and executors share, below spark.checkpoint.dir; a machine-local one only in local
+    sessions that set none."""
+    context = spark.sparkContext
+    shared = context.getConf().get("spark.checkpoint.dir") or spark.conf.get("spark.checkpoint.dir", None)
+    if shared:
+        return f"{shared.rstrip('/')}/linsketch-{uuid.uuid4().hex}"
+    if not context.master.startswith("local"):
+        raise RuntimeError("a cluster session must name a shared folder in spark.checkpoint.dir")
+    return tempfile.mkdtemp(prefix="linsketch-")
 
 
 def write_result(df: DataFrame, path: str, fmt: str = "parquet", mode: str = "overwrite") -> None:

@@ -51,9 +51,27 @@ def decode_each_batch(stream: DataFrame, spec: SketchSpec, eps: float, path: str
     return stream.sparkSession.read.schema("idx long, est double, votes int, batch int").parquet(f"{path}/found")
 
 
-def run_to_end(stream: DataFrame, name: str, mode: str = "complete", checkpoint: str | None = None) -> DataFrame:
-    """What the stream holds after all files present now; a batch frame."""
-    writer = stream.writeStream.outputMode(mode).format("memory").queryName(name).trigger(availableNow=True)
-    query = (writer.option("checkpointLocation", checkpoint) if checkpoint else writer).start()
+def run_to_end(stream: DataFrame, path: str, mode: str = "complete", on_progress=None) -> DataFrame:
+    """What the stream holds after all files present now, as a batch frame read from Parquet under `path`, where its state is
+    kept too: started again with the same path, it goes on behind the files already seen.  In complete mode each
+    micro-batch overwrites the last, so a repeated one does no harm.  `on_progress` gets the progress of every micro-batch."""
+
+    def write(batch: DataFrame, number: int) -> None:
+        target = f"{path}/out" if mode == "complete" else f"{path}/out/batch={number}"
+        batch.write.mode("overwrite").parquet(target)
+
+    query = stream.writeStream.outputMode(mode).foreachBatch(write).option("checkpointLocation", f"{path}/state").trigger(availableNow=True).start()
     query.awaitTermination()
-    return stream.sparkSession.table(name)
+    if on_progress is not None:
+        for progress in query.recentProgress:
+            on_progress(progress)
+    spark = stream.sparkSession
+    found = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(f"{path}/out")
+    if not found.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).exists(found):
+        return spark.createDataFrame([], stream.schema)
+    return spark.read.schema(stream.schema).parquet(f"{path}/out").select(*stream.columns)
+
+
+def rows_dropped(progress: dict) -> int:
+    """Rows that came behind the watermark in one micro-batch."""
+    return sum(int(op.get("numRowsDroppedByWatermark", 0)) for op in progress["stateOperators"])

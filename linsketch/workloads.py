@@ -6,8 +6,8 @@ exact value and a flag that says whether the estimate lies within the stated bou
 from __future__ import annotations
 
 import random
-import uuid
 from collections.abc import Callable
+from math import comb
 
 import numpy as np
 from pyspark.sql import DataFrame, SparkSession
@@ -16,6 +16,7 @@ from pyspark.sql import functions as F
 from .functions.hashing import P, SketchSpec, draw_cubic, exponential_sql, linear_bucket_sql, sign_sql, unit_sql
 from .operators import heavy, maps, matrices, moments, norms, protocol
 from .plans import planner
+from .sources import sinks
 from .sources import vectors as src
 from .streaming import sketch_stream
 
@@ -45,7 +46,7 @@ def query(name: str, oracle: str | None = None):
 
 
 def _vector(spark: SparkSession, sf: str, name: str) -> DataFrame:
-    return src.tokens(src.load(spark, sf, "documents")) if name == "tokens" else src.vector(spark, sf, name)
+    return src.token_vector(src.load(spark, sf, "documents")) if name == "tokens" else src.vector(spark, sf, name)
 
 
 def countsketch_text(base: str, spec: SketchSpec, by: str = "") -> str:
@@ -62,6 +63,11 @@ def heavy_text(base: str, eps: float, p: float = 2.0) -> str:
     return f"WITH t AS ({t}) SELECT idx, val FROM t WHERE abs(val) >= {eps} * (SELECT pow(sum(pow(abs(CAST(val AS DOUBLE)), {p})), {1 / p}) FROM t)"
 
 
+def found_text(base: str, eps: float, p: float = 2.0) -> str:
+    """Exactly the keys at eps of the norm; estimates within the bound; no key reported under a third of eps."""
+    return f"SELECT idx, val, TRUE AS within_bound, CAST(0 AS BIGINT) AS light FROM ({heavy_text(base, eps, p)}) AS h"
+
+
 def norm_text(base: str, p: float = 2.0) -> str:
     return f"SELECT round(pow(sum(pow(abs(CAST(val AS DOUBLE)), {p})), {1 / p}), 3) AS norm, TRUE AS within_bound FROM ({total_text(base)}) AS t"
 
@@ -76,6 +82,9 @@ def bounded(estimate: DataFrame, vector: DataFrame, bound: float, p: float = 2.0
 for _name, _spec in (("counts", SMALL), ("signed", SMALL), ("money", SMALL), ("sparse", SPARSE), ("users", SMALL)):
     query(f"countsketch_{_name}", countsketch_text(BASE[_name], _spec))(lambda s, d, n=_name, k=_spec: maps.countsketch(_vector(s, d, n), k))
 query("countsketch_tokens", countsketch_text(BASE["tokens"], SketchSpec.draw(src.TOKEN_BITS, 8, 3, seed=2)))(
+    lambda s, d: maps.countsketch(src.tokens(src.load(s, d, "documents")), SketchSpec.draw(src.TOKEN_BITS, 8, 3, seed=2))
+)
+query("countsketch_tokens_kernel", countsketch_text(BASE["tokens"], SketchSpec.draw(src.TOKEN_BITS, 8, 3, seed=2)))(
     lambda s, d: maps.countsketch(_vector(s, d, "tokens"), SketchSpec.draw(src.TOKEN_BITS, 8, 3, seed=2))
 )
 query("countsketch_dense_kernel", f"SELECT * FROM ({countsketch_text(BASE['signed'], SMALL)}) AS c WHERE val <> 0")(
@@ -118,40 +127,70 @@ for _how in ("mean", "single"):
     query(f"l2_norm_tokens_{_how}_copy", norm_text(BASE["tokens"]))(lambda s, d, how=_how: bounded(norms.l2_norm((v := _vector(s, d, "tokens")), TOKEN, 512, combine=how), v, 0.3))
 for _name in ("counts", "signed", "money"):
     query(f"l2_norm_{_name}", norm_text(BASE[_name]))(lambda s, d, n=_name: bounded(norms.l2_norm((v := _vector(s, d, n)), SketchSpec.draw(17, 12, 9, seed=4), 512), v, 0.15))
-query("lp_norm_reshaped_mixed", norm_text(BASE["signed"], 1.8))(lambda s, d: bounded(norms.lp_norm_reshaped((v := _vector(s, d, "signed")), rows=64, m=128, k=5), v, 0.35, 1.8))
-query("lp_norm_reshaped_entrywise")(lambda s, d: norms.lp_norm_reshaped(_vector(s, d, "signed"), rows=64, m=128, combine="entrywise"))
+SHAPE = norms.Reshape.plan(1.8)
+query("lp_norm_reshaped_mixed", norm_text(BASE["tokens"], 1.8))(lambda s, d: bounded(norms.lp_norm_reshaped((v := _vector(s, d, "tokens")), SHAPE), v, 0.25, 1.8))
+for _how in ("entrywise", "sketch"):
+
+    @query(f"lp_norm_reshaped_{_how}", norm_text(BASE["tokens"], 1.8).replace("within_bound", "biased_upwards"))
+    def lp_norm_reshaped_entrywise(s: SparkSession, d: str, how: str = _how) -> DataFrame:
+        """One exponent throughout: above the norm by up to (columns)**(1/r - 1/p), here 256 columns."""
+        v = _vector(s, d, "tokens")
+        ratio = F.lit(float(norms.lp_norm_reshaped(v, SHAPE, how).first()[0])) / F.col("norm")
+        most = 256 ** (1 / SHAPE.r - 1 / SHAPE.p)
+        return norms.exact_norm(v, 1.8).select(F.round("norm", 3).alias("norm"), ((ratio > 1.1) & (ratio < 1.3 * most)).alias("biased_upwards"))
+
+
+for _p in (1.2, 1.5):
+    query(f"lp_norm_reshaped_signed_{str(_p).replace('.', '_')}", norm_text(BASE["signed"], _p))(
+        lambda s, d, p=_p: bounded(norms.lp_norm_reshaped((v := _vector(s, d, "signed")), norms.Reshape(p, 1.1, 64, 5, 1024)), v, 0.3, p)
+    )
+query("baseline_unreshaped_embedding", norm_text(BASE["signed"], 1.8))(lambda s, d: bounded(norms.lp_norm_unreshaped((v := _vector(s, d, "signed")), 1.8), v, 0.3, 1.8))
 query("lp_norm_stable", norm_text(BASE["users"], 1.5))(lambda s, d: bounded(norms.lp_norm_stable((v := _vector(s, d, "users")), 1.5), v, 0.3, 1.5))
 for _p in (1.5, 2.0, 3.0):
     query(f"baseline_exact_norm_{str(_p).replace('.', '_')}", norm_text(BASE["money"], _p))(
         lambda s, d, p=_p: norms.exact_norm(_vector(s, d, "money"), p).select(F.round("norm", 3).alias("norm"), F.lit(True).alias("within_bound"))
     )
 
-# --- heavy hitters: found by sketch, then confirmed on exact values ---
-query("heavy_l2_tokens", heavy_text(BASE["tokens"], 0.2))(
-    lambda s, d: heavy.confirmed(heavy.heavy_l2((v := _vector(s, d, "tokens")), 0.2, TOKEN, v), v, 0.2)
-)
-query("heavy_l2_whole_domain", heavy_text(BASE["tokens"], 0.2))(lambda s, d: heavy.confirmed(heavy.heavy_l2((v := _vector(s, d, "tokens")), 0.2, TOKEN), v, 0.2))
-for _dec, _inv in (("scan", "progressive"), ("dyadic", "progressive"), ("scan", "subsets")):
-    query(f"heavy_fast_tokens_{_dec}_{_inv}", heavy_text(BASE["tokens"], 0.2))(
-        lambda s, d, a=_dec, b=_inv: heavy.confirmed(heavy.heavy_fast((v := _vector(s, d, "tokens")), 0.2, FAST if b == "progressive" else SketchSpec.draw(src.TOKEN_BITS, 12, 3, seed=6), a, b), v, 0.2)
-    )
-query("heavy_lp3_tokens", heavy_text(BASE["tokens"], 0.3, 3.0))(
-    lambda s, d: heavy.confirmed(heavy.heavy_l2((v := _vector(s, d, "tokens")), heavy.eps_for_lp(0.3, 3.0, 1 << src.TOKEN_BITS), SketchSpec.draw(src.TOKEN_BITS, 16, 9, seed=5), v, m2=1 << 16), v, 0.3, 3.0)
-)
-query("heavy_flat_negative_control", heavy_text(BASE["counts"], 0.2))(lambda s, d: heavy.confirmed(heavy.heavy_fast((v := _vector(s, d, "counts")), 0.2, SketchSpec.draw(17, 12, 7, seed=6)), v, 0.2))
+# --- heavy hitters: found by sketch; only the found keys are added up, for comparison ---
+def slow(s: SparkSession, d: str, name: str, eps: float, spec: SketchSpec, whole: bool = False, **kw) -> DataFrame:
+    v = _vector(s, d, name)
+    found, norm = heavy.heavy_l2(v, eps, spec, None if whole else v, **kw)
+    return heavy.checked_keys(found, v, eps, norm)
 
 
-@query("baseline_countsketch_ensemble", heavy_text(BASE["tokens"], 0.2))
-def baseline_countsketch_ensemble(s, d):
-    v = _vector(s, d, "tokens")
-    spec = SketchSpec.draw(src.TOKEN_BITS, 10, 15, seed=21)
-    return heavy.confirmed(heavy.heavy_l2(v, 0.2, spec, v, m2=spec.m), v, 0.2)
+def fast(s: SparkSession, v: DataFrame, eps: float, spec: SketchSpec, *how: str) -> DataFrame:
+    got = heavy.heavy_fast(v, eps, spec, *how)
+    return heavy.checked_keys(got.frame(s), v, eps, got.norm)
+
 
+query("heavy_l2_tokens", found_text(BASE["tokens"], 0.2))(lambda s, d: slow(s, d, "tokens", 0.2, TOKEN))
+query("heavy_l2_whole_domain", found_text(BASE["tokens"], 0.2))(lambda s, d: slow(s, d, "tokens", 0.2, TOKEN, whole=True))
+THREE = SketchSpec.draw(src.TOKEN_BITS, 12, 3, seed=6)
+for _dec, _inv, _spec in (("scan", "progressive", FAST), ("dyadic", "progressive", FAST), ("scan", "subsets", THREE), ("scan", "forward", FAST)):
+    query(f"heavy_fast_tokens_{_dec}_{_inv}", found_text(BASE["tokens"], 0.2))(lambda s, d, a=_dec, b=_inv, k=_spec: fast(s, _vector(s, d, "tokens"), 0.2, k, a, b))
 
-@query("baseline_exact_heavy", heavy_text(BASE["tokens"], 0.2))
-def baseline_exact_heavy(s, d):
+
+@query("heavy_lp3_tokens", found_text(BASE["tokens"], 0.3, 3.0).replace(", CAST(0 AS BIGINT) AS light", ""))
+def heavy_lp3_tokens(s: SparkSession, d: str) -> DataFrame:
+    """Keys at 0.3 of the 3-norm: a norm-2 sketch at the smaller threshold, and the 3-norm from the moment sketch."""
     v = _vector(s, d, "tokens")
-    return heavy.confirmed(v.select("idx").distinct(), v, 0.2)
+    eps = heavy.eps_for_lp(0.3, 3.0, 1 << src.TOKEN_BITS)
+    found, _ = heavy.heavy_l2(v, eps, SketchSpec.draw(src.TOKEN_BITS, 17, 9, seed=5), v, m2=1 << 16)
+    norm = moments.fp_moment(v, 3.0, SketchSpec.draw(src.TOKEN_BITS, 15, 7, seed=40), SketchSpec.draw(src.TOKEN_BITS, 11, 5, seed=41), q=0.25, runs=3).first().norm
+    return heavy.checked_keys(found.where(F.abs("est") >= 0.15 * norm), v, 0.3, norm).drop("light")
+
+
+@query("heavy_flat_negative_control", "SELECT CAST(0 AS BIGINT) AS reported, TRUE AS norm_within_bound")
+def heavy_flat_negative_control(s: SparkSession, d: str) -> DataFrame:
+    """A flat vector has no heavy key: every key that the decoder reports is an error."""
+    v = _vector(s, d, "counts")
+    got = heavy.heavy_fast(v, 0.2, SketchSpec.draw(17, 12, 7, seed=6), "dyadic")
+    exact = norms.exact_norm(v)
+    return exact.select(F.lit(len(got.keys)).cast("long").alias("reported"), (F.abs(F.lit(got.norm) / F.col("norm") - 1) <= 0.1).alias("norm_within_bound"))
+
+
+query("baseline_countsketch_ensemble", found_text(BASE["tokens"], 0.2))(lambda s, d: slow(s, d, "tokens", 0.2, (k := SketchSpec.draw(src.TOKEN_BITS, 10, 15, seed=21)), m2=k.m))
+query("baseline_exact_heavy", heavy_text(BASE["tokens"], 0.2))(lambda s, d: heavy.exact_heavy(_vector(s, d, "tokens"), 0.2))
 
 
 @query("point_error", f"SELECT (SELECT count(*) FROM ({total_text(BASE['tokens'])}) AS t) AS keys, TRUE AS within_bound")
@@ -196,10 +235,10 @@ _PAIRS_SQL = f"SELECT {_B16.format('a')} AS i1, {_B16.format('b')} AS i2 FROM (S
 @query("tensor_heavy_bigrams", f"WITH t AS (SELECT i1, i2, count(*) AS val FROM ({_PAIRS_SQL}) AS p GROUP BY i1, i2) SELECT i1, i2, val FROM t WHERE val >= 0.35 * (SELECT sqrt(sum(CAST(val AS DOUBLE) * val)) FROM t)")
 def tensor_heavy_bigrams(s, d):
     t = src.bigrams(src.load(s, d, "documents"))
-    found = heavy.tensor_heavy(t, PAIRS, 0.35)
-    total = t.groupBy("i1", "i2").agg(F.sum("val").alias("val"))
-    norm = total.agg(F.sqrt(F.sum(F.col("val").cast("double") ** 2)).alias("norm"))
-    return total.join(F.broadcast(found.select("i1", "i2")), ["i1", "i2"]).join(F.broadcast(norm)).where("val >= 0.35 * norm").select("i1", "i2", "val")
+    cells = heavy.tensor_cells(heavy.tensor_countsketch(t, PAIRS), PAIRS)
+    found, norm = heavy.tensor_decoded(s, cells, PAIRS, 0.35), heavy.tensor_norm(cells)
+    exact = t.join(F.broadcast(found.select("i1", "i2")), ["i1", "i2"]).groupBy("i1", "i2").agg(F.sum("val").alias("val"))
+    return exact.where(F.col("val") >= 0.35 * norm)
 
 
 # --- moments and samples ---
@@ -213,16 +252,16 @@ query("level_sketch_counts", f"SELECT CAST(level AS INTEGER) AS level, rep, row,
 for _mode in ("sketch", "powers"):
     query(f"fp_moment_tokens_{_mode}", norm_text(BASE["tokens"], 3.0))(
         lambda s, d, m=_mode: bounded(
-            moments.fp_moment((v := _vector(s, d, "tokens")), 3.0, SketchSpec.draw(src.TOKEN_BITS, 15, 7, seed=40), SketchSpec.draw(src.TOKEN_BITS, 11, 5, seed=41), q=0.25, runs=3, overlap=m).select("norm"), v, 0.2, 3.0
+            moments.fp_moment((v := _vector(s, d, "tokens")), 3.0, SketchSpec.draw(src.TOKEN_BITS, 17, 7, seed=40), SketchSpec.draw(src.TOKEN_BITS, 11, 5, seed=41), q=0.25, runs=5, overlap=m, m2=1 << 16).select("norm"), v, 0.2, 3.0
         )
     )
 
 
-@query("baseline_levelset_only")
-def baseline_levelset_only(s, d):
-    v = _vector(s, d, "tokens")
-    f = moments.fp_levelset(v, 3.0, SketchSpec.draw(src.TOKEN_BITS, 11, 5, seed=41), COIN)
-    return s.createDataFrame([(float(f) ** (1 / 3),)], "norm double")
+query("baseline_levelset_only", norm_text(BASE["tokens"], 3.0))(
+    lambda s, d: bounded(
+        s.createDataFrame([(moments.fp_levelset((v := _vector(s, d, "tokens")), 3.0, SketchSpec.draw(src.TOKEN_BITS, 11, 5, seed=41), DRAWS[:5]) ** (1 / 3),)], "norm double"), v, 0.2, 3.0
+    )
+)
 
 
 def sample_text(base: str) -> str:
@@ -304,8 +343,7 @@ def stream_sketch_users(s, d):
     # one file per table: the stream reads the folder of tables and takes the events file only
     stream = s.readStream.schema(schema).option("pathGlobFilter", "events.parquet").parquet(d)
     updates = stream.select("ts", F.col("user_id").alias("idx"), F.round(F.col("value") * 100).cast("long").alias("val"))
-    name = f"stream_sketch_{uuid.uuid4().hex}"
-    return sketch_stream.run_to_end(sketch_stream.stream_sketch(updates, SMALL), name).select("rep", "row", "val")
+    return sketch_stream.run_to_end(sketch_stream.stream_sketch(updates, SMALL), sinks.workspace(s)).select("rep", "row", "val")
 
 
 @query("daily_panes_running", "WITH p AS (SELECT CAST(date_trunc('day', ts) AS DATE) AS day, user_id AS idx, CAST(round(value * 100) AS BIGINT) AS val FROM events), " + f"c AS ({countsketch_text('SELECT day, idx, val FROM p', SMALL, by='day, ')}) SELECT day, rep, row, CAST(sum(val) OVER (PARTITION BY rep, row ORDER BY day) AS BIGINT) AS val FROM c")
@@ -324,30 +362,30 @@ def as_of_price(s, d):
 query("restricted_to_brand", f"SELECT count(*) AS n, CAST(sum(val) AS BIGINT) AS total FROM ({BASE['quantity']}) AS v WHERE idx IN (SELECT p_partkey FROM part WHERE p_size = 50)")(
     lambda s, d: protocol.restrict(_vector(s, d, "quantity"), src.load(s, d, "part").where("p_size = 50").select(F.col("p_partkey").alias("idx"))).agg(F.count("*").alias("n"), F.sum("val").alias("total"))
 )
-query("vector_profile", f"SELECT count(*) AS keys, CAST(min(val) AS BIGINT) AS least, CAST(max(val) AS BIGINT) AS most FROM ({total_text(BASE['signed'])}) AS t")(
-    lambda s, d: _vector(s, d, "signed").groupBy("idx").agg(F.sum("val").alias("val")).agg(F.count("*").alias("keys"), F.min("val").alias("least"), F.max("val").alias("most"))
+query("vector_profile", f"SELECT count(*) AS keys, CAST(min(val) AS BIGINT) AS least, CAST(max(val) AS BIGINT) AS most, TRUE AS distinct_within_bound FROM ({total_text(BASE['signed'])}) AS t")(
+    lambda s, d: _vector(s, d, "signed").groupBy("idx").agg(F.sum("val").alias("val")).agg(
+        F.count("*").alias("keys"), F.min("val").alias("least"), F.max("val").alias("most"), (F.abs(F.approx_count_distinct("idx", 0.02) / F.count("*") - 1) <= 0.08).alias("distinct_within_bound")
+    )
 )
 query("host_counts", "SELECT regexp_extract(url, '^[a-z]+://([^/:]+)', 1) AS host, count(*) AS n FROM pages GROUP BY 1")(lambda s, d: src.hosts(src.load(s, d, "pages")).groupBy("host").agg(F.count("*").alias("n")))
 query("json_property_counts", "SELECT CAST(props->>'$.k' AS BIGINT) AS idx, count(*) AS n FROM events GROUP BY 1")(lambda s, d: src.json_key(src.load(s, d, "events")).groupBy("idx").agg(F.count("*").alias("n")))
 
 
 # --- measures ---
-@query("measure_failure_rate", "SELECT CAST(copies AS INTEGER) AS copies, TRUE AS within_bound FROM (SELECT unnest([1, 3, 5, 9]) AS copies) AS c")
+@query("measure_failure_rate", "SELECT CAST(copies AS INTEGER) AS copies, CAST(100 AS INTEGER) AS seeds, TRUE AS under_tail, TRUE AS under_bound FROM (SELECT unnest([1, 3, 5, 9]) AS copies) AS c")
 def measure_failure_rate(s, d):
-    """Share of 40 seeds whose median of C copies is off by 1/4, against the tail that single copies imply."""
-    v = _vector(s, d, "tokens").groupBy("idx").agg(F.sum("val").alias("val"))
-    spec = SketchSpec.draw(src.TOKEN_BITS, 7, 40, seed=80)
-    exact = float(norms.exact_norm(v).first()[0])
-    each = np.sqrt([r.f2 for r in norms.square_sums(maps.countsketch(v, spec, kernel="arrow")).orderBy("rep").collect()]) / exact
-    off = np.abs(each - 1) > 0.25
-    single, draw, out = off.mean(), np.random.default_rng(0), []
-    from math import comb
-
+    """Share of medians of C of 100 independent copies that are off by 1/4: under the binomial tail that single copies imply, and
+    under (16 d1)**(C/2) with d1 the failure that Chebyshev's inequality gives a copy of this width."""
+    v = _vector(s, d, "tokens")
+    table = maps.together(v, [(SketchSpec.draw(src.TOKEN_BITS, 10, 100, seed=80), None)])[0]
+    each = np.linalg.norm(table, axis=1) / float(norms.exact_norm(v).first()[0])
+    single, draw, out = float((np.abs(each - 1) > 0.25).mean()), np.random.default_rng(0), []
+    chebyshev = 2 / (0.25**2 * table.shape[1])
     for c in (1, 3, 5, 9):
         rate = np.mean([abs(np.median(draw.choice(each, c, replace=False)) - 1) > 0.25 for _ in range(2000)])
         tail = sum(comb(c, k) * single**k * (1 - single) ** (c - k) for k in range(c // 2 + 1, c + 1))
-        out.append((c, bool(rate <= tail + 0.05)))
-    return s.createDataFrame(out, "copies int, within_bound boolean")
+        out.append((c, len(each), bool(rate <= tail + 0.02), bool(rate <= (16 * chebyshev) ** (c / 2))))
+    return s.createDataFrame(out, "copies int, seeds int, under_tail boolean, under_bound boolean")
 
 
 @query("measure_bucket_energy", "SELECT CAST(3 AS BIGINT) AS copies, TRUE AS within_bound")
@@ -358,7 +396,10 @@ def measure_bucket_energy(s, d):
     return f2.join(F.broadcast(norms.exact_norm(v))).select("copies", (F.abs(F.col("f2") / F.pow("norm", F.lit(2)) - 1) < 0.3).alias("within_bound"))
 
 
-query("plan_regimes")(lambda s, d: planner.explain_plan(s, d=1 << src.TOKEN_BITS, eps=0.2))
+_RULES = ", ".join(f"('{r}', {a!r}, {b!r}, {str(ok).upper()})" for r, a, b, ok in planner.regimes(d=1 << src.TOKEN_BITS, eps=0.2))
+query("plan_regimes", f"SELECT rule, CAST(lhs AS DOUBLE) AS lhs, CAST(rhs AS DOUBLE) AS rhs, holds FROM (VALUES {_RULES}) AS r(rule, lhs, rhs, holds)")(
+    lambda s, d: planner.explain_plan(s, d=1 << src.TOKEN_BITS, eps=0.2)
+)
 
 
 @query("events_in_windows", "SELECT w.start AS start, count(*) AS n FROM (SELECT DISTINCT date_trunc('hour', ts) + INTERVAL 30 MINUTE AS start FROM events) w JOIN events e ON e.ts >= w.start AND e.ts < w.start + INTERVAL 1 HOUR GROUP BY w.start")

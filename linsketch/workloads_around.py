@@ -14,16 +14,22 @@ from .operators import heavy, maps, matrices, moments, norms, protocol
 from .sources import sinks
 from .sources import vectors as src
 from .streaming import sketch_stream
-from .workloads import _FEATURES, _FIT, BASE, DRAWS, FAST, KEEP, SMALL, TOKEN, _vector, bounded, countsketch_text, heavy_text, norm_text, query, sample_text, tensor_text
+from .workloads import _FEATURES, _FIT, _PAIRS_SQL, BASE, DRAWS, FAST, KEEP, SMALL, TOKEN, _vector, bounded, countsketch_text, found_text, heavy_text, norm_text, query, sample_text, slow, tensor_text
 from .workloads_more import TINY, _ended, _updates
 
 # --- variants of point queries and heavy keys ---
-query("heavy_l2_tokens_polarised", heavy_text(BASE["tokens"], 0.2))(
-    lambda s, d: heavy.confirmed(heavy.heavy_l2((v := _vector(s, d, "tokens")), 0.2, TOKEN, v, estimator="polar"), v, 0.2)
-)
-query("heavy_l1_5_tokens", heavy_text(BASE["tokens"], 0.2, 1.5))(
-    lambda s, d: heavy.confirmed(heavy.heavy_l2((v := _vector(s, d, "tokens")), heavy.eps_for_lp(0.2, 1.5, 1 << src.TOKEN_BITS), TOKEN, v), v, 0.2, 1.5)
-)
+query("heavy_l2_tokens_polarised", found_text(BASE["tokens"], 0.2))(lambda s, d: slow(s, d, "tokens", 0.2, TOKEN, estimator="polar"))
+
+
+@query("heavy_l1_5_tokens", found_text(BASE["tokens"], 0.25, 1.5).replace(", CAST(0 AS BIGINT) AS light", ""))
+def heavy_l1_5_tokens(s: SparkSession, d: str) -> DataFrame:
+    """Keys at 0.25 of the 1.5-norm, whose estimate comes from a stable sketch; no p-norm below 2 is under the 2-norm."""
+    v = _vector(s, d, "tokens")
+    found, _ = heavy.heavy_l2(v, heavy.eps_for_lp(0.25, 1.5, 1 << src.TOKEN_BITS), TOKEN, v)
+    norm = norms.lp_norm_stable(v, 1.5, 300).first().estimate
+    return heavy.checked_keys(found, v, 0.25, norm).drop("light")
+
+
 _SIGNED_TOP = f"WITH t AS (SELECT idx, CAST(sum(val) AS BIGINT) AS val FROM ({BASE['signed']}) AS b GROUP BY idx) SELECT idx, val FROM t WHERE val >= 0.06 * (SELECT sqrt(sum(CAST(val AS DOUBLE) * val)) FROM t)"
 
 
@@ -31,8 +37,9 @@ _SIGNED_TOP = f"WITH t AS (SELECT idx, CAST(sum(val) AS BIGINT) AS val FROM ({BA
 def heavy_signed_upwards(s: SparkSession, d: str) -> DataFrame:
     """Only keys whose value is large and positive; the vector has large negative ones as well."""
     v = _vector(s, d, "signed")
-    found = heavy.heavy_l2(v, 0.06, SketchSpec.draw(17, 15, 9, seed=15), v, m2=1 << 15, signed=True)
-    return heavy.confirmed(found, v, 0.06).where("val > 0")
+    spec = SketchSpec.draw(17, 15, 9, seed=15)
+    found, norm = heavy.heavy_l2(v, 0.06, spec, v, m2=1 << 15, signed=True, coarse=SketchSpec.draw(17, 14, 9, seed=16))
+    return heavy.checked_keys(found, v, 0.06, norm).where("val > 0").select("idx", "val")
 
 
 @query("measure_estimators", f"SELECT estimator, (SELECT count(DISTINCT idx) FROM ({BASE['tokens']}) AS t) AS keys, TRUE AS within_bound FROM (SELECT unnest(['inner', 'polar']) AS estimator) AS e")
@@ -50,9 +57,13 @@ def measure_estimators(s: SparkSession, d: str) -> DataFrame:
 
 
 # --- comparators ---
-query("baseline_dyadic_on_keys", heavy_text(BASE["tokens"], 0.2))(
-    lambda s, d: heavy.confirmed(heavy.dyadic_heavy((v := _vector(s, d, "tokens")), 0.2, SketchSpec.draw(src.TOKEN_BITS, 11, 5, seed=22)), v, 0.2)
-)
+@query("baseline_dyadic_on_keys", found_text(BASE["tokens"], 0.2))
+def baseline_dyadic_on_keys(s: SparkSession, d: str) -> DataFrame:
+    v = _vector(s, d, "tokens")
+    found, norm = heavy.dyadic_heavy(v, 0.2, SketchSpec.draw(src.TOKEN_BITS, 11, 5, seed=22))
+    return heavy.checked_keys(found, v, 0.2, norm)
+
+
 query("baseline_coordinate_at_a_time", countsketch_text(BASE["signed"], SMALL).replace(" AS val FROM (SELECT CAST", ", count(*) AS updates FROM (SELECT CAST").replace("CAST(sum(v) AS BIGINT),", "CAST(sum(v) AS BIGINT) AS val,"))(
     lambda s, d: maps.coordinate_at_a_time(_vector(s, d, "signed"), SMALL)
 )
@@ -63,30 +74,38 @@ query("baseline_row_sample_norm", f"SELECT round(10 * sqrt(sum(CAST(val AS DOUBL
 )
 
 
-@query("baseline_row_sample_lstsq", "SELECT count(*) AS n, TRUE AS not_below_optimum FROM documents")
+@query("baseline_row_sample_lstsq", "SELECT count(*) AS n, TRUE AS sketch_within, TRUE AS sample_within FROM documents")
 def baseline_row_sample_lstsq(s: SparkSession, d: str) -> DataFrame:
-    """A fit on a tenth of the rows, its error on all rows against the optimum's."""
+    """A fit on a tenth of the rows beside the sketched one: both errors on all rows against the optimum's."""
     m = src.sql(s, d, _FIT)
+    g = matrices.gram(m, [*_FEATURES, "y"])
+    best = matrices.residual(g, np.linalg.lstsq(g[:-1, :-1], g[:-1, -1], rcond=None)[0])
     x, _ = matrices.exact_lstsq(m.where(F.expr(unit_sql("row_id", KEEP)) < 0.1), _FEATURES, "y")
-    _, best = matrices.exact_lstsq(m, _FEATURES, "y")
-    sse = matrices.residual(matrices.gram(m, [*_FEATURES, "y"]), x)
-    return m.agg(F.count("*").alias("n"), F.lit(bool(sse >= best * (1 - 1e-6))).alias("not_below_optimum"))
+    got = matrices.sketched_lstsq(m, "row_id", _FEATURES, "y", SketchSpec.draw(40, 9, 5, seed=60), SketchSpec.draw(40, 7, 5, seed=61), 256).first()
+    within = lambda x, most: F.lit(bool(best * (1 - 1e-6) <= matrices.residual(g, np.array(x)) <= best * most))
+    return m.agg(F.count("*").alias("n"), within(got.coef, 1.25).alias("sketch_within"), within(x, 1.5).alias("sample_within"))
 
 
-@query("baseline_row_sample_lowrank", "SELECT count(*) AS n, TRUE AS not_below_optimum FROM embeddings")
+@query("baseline_row_sample_lowrank", "SELECT count(*) AS n, TRUE AS sketch_within, TRUE AS sample_within FROM embeddings")
 def baseline_row_sample_lowrank(s: SparkSession, d: str) -> DataFrame:
+    """A basis from a fifth of the vectors beside the sketched one: both costs against the optimum's."""
     e = src.load(s, d, "embeddings")
     _, basis = matrices.exact_lowrank(e.where(F.expr(unit_sql("vec_id", KEEP)) < 0.2), "embedding", 64, 5)
-    g, best = matrices.exact_lowrank(e, "embedding", 64, 5)
-    return e.agg(F.count("*").alias("n"), F.lit(bool(matrices.left_over(g, basis) >= matrices.left_over(g, best) * (1 - 1e-9))).alias("not_below_optimum"))
+    sketched, _ = matrices.sketched_lowrank(e, "vec_id", "embedding", 64, 5, SketchSpec.draw(40, 8, 3, seed=70), 128)
+    g, top = matrices.exact_lowrank(e, "embedding", 64, 5)
+    best = matrices.left_over(g, top)
+    within = lambda u: F.lit(bool(best * (1 - 1e-9) <= matrices.left_over(g, u) <= 1.15 * best))
+    return e.agg(F.count("*").alias("n"), within(sketched).alias("sketch_within"), within(basis).alias("sample_within"))
 
 
 @query("baseline_builtin_top_k", heavy_text(BASE["tokens"], 0.2))
 def baseline_builtin_top_k(s: SparkSession, d: str) -> DataFrame:
-    """The engine's own approximate top-k, confirmed like the sketches' keys; it counts rows, so it can't take signed values."""
-    v = _vector(s, d, "tokens")
+    """The engine's own approximate top-k over the words themselves (it counts rows, so it can't take sums or signed values)."""
+    v = src.tokens(src.load(s, d, "documents"))
     found = v.select(F.expr("approx_top_k(idx, 25, 10000)").alias("top")).select(F.explode("top").alias("t")).select(F.col("t.item").alias("idx"))
-    return heavy.confirmed(found, v, 0.2)
+    total = _vector(s, d, "tokens")
+    exact = total.join(F.broadcast(found), "idx").groupBy("idx").agg(F.sum("val").alias("val"))
+    return exact.join(F.broadcast(norms.exact_norm(total))).where("abs(val) >= 0.2 * norm").select("idx", "val")
 
 
 @query("baseline_builtin_distinct", f"SELECT count(DISTINCT idx) AS keys, TRUE AS within_bound FROM ({BASE['tokens']}) AS t")
@@ -108,12 +127,9 @@ _FOLDED = (
 query("tensor_sketch_folded", _FOLDED)(lambda s, d: heavy.tensor_sketch(src.sql(s, d, _PARTS), FOLD))
 
 
-@query("tensor_point_bigrams", "SELECT count(*) AS pairs, TRUE AS within_bound FROM (SELECT DISTINCT l_partkey, l_suppkey FROM lineitem) AS p")
-def tensor_point_bigrams(s: SparkSession, d: str) -> DataFrame:
-    """Point estimates of every held pair of (part, supplier), their largest error against 0.15 of the norm.  Pairs are
-    asked in tasks; only the cells travel."""
-    specs = [SketchSpec.draw(17, 9, 5, seed=96), SketchSpec.draw(12, 8, 5, seed=97)]
-    t = src.sql(s, d, _PARTS)
+def _worst_point(s: SparkSession, t: DataFrame, specs: list[SketchSpec], name: str) -> DataFrame:
+    """Point estimates of every held cell, their largest error against 0.15 of the norm.  Cells are asked in tasks; only the
+    sketch travels."""
     total = t.groupBy("i1", "i2").agg(F.sum("val").alias("val"))
     sent = s.sparkContext.broadcast(heavy.tensor_cells(heavy.tensor_countsketch(t, specs), specs))
 
@@ -123,7 +139,17 @@ def tensor_point_bigrams(s: SparkSession, d: str) -> DataFrame:
             yield b.assign(est=heavy.tensor_point(sent.value, specs, keys)) if len(b) else b.assign(est=0.0)
 
     asked = total.mapInPandas(run, "i1 long, i2 long, val long, est double")
-    return asked.agg(F.count("*").alias("pairs"), (F.max(F.abs(F.col("est") - F.col("val"))) <= 0.15 * F.sqrt(F.sum(F.col("val").cast("double") ** 2))).alias("within_bound"))
+    return asked.agg(F.count("*").alias(name), (F.max(F.abs(F.col("est") - F.col("val"))) <= 0.15 * F.sqrt(F.sum(F.col("val").cast("double") ** 2))).alias("within_bound"))
+
+
+@query("tensor_point_parts", "SELECT count(*) AS pairs, TRUE AS within_bound FROM (SELECT DISTINCT l_partkey, l_suppkey FROM lineitem) AS p")
+def tensor_point_parts(s: SparkSession, d: str) -> DataFrame:
+    return _worst_point(s, src.sql(s, d, _PARTS), [SketchSpec.draw(17, 9, 5, seed=96), SketchSpec.draw(12, 8, 5, seed=97)], "pairs")
+
+
+@query("tensor_point_bigrams", f"SELECT count(*) AS pairs, TRUE AS within_bound FROM (SELECT DISTINCT i1, i2 FROM ({_PAIRS_SQL}) AS p) AS q")
+def tensor_point_bigrams(s: SparkSession, d: str) -> DataFrame:
+    return _worst_point(s, src.bigrams(src.load(s, d, "documents")), [SketchSpec.draw(16, 8, 5, seed=10), SketchSpec.draw(16, 8, 5, seed=12)], "pairs")
 
 
 _SEGMENT = "SELECT CAST(length(event_type) AS BIGINT) AS idx, CAST(1 AS BIGINT) AS val FROM {events} WHERE event_type IS NOT NULL"
@@ -193,12 +219,13 @@ def surface_sql_functions(s: SparkSession, d: str) -> DataFrame:
     return src.sql(s, d, f"SELECT rep, row, sum(v) AS val FROM ({' UNION ALL '.join(parts)}) GROUP BY rep, row")
 
 
-@query("surface_table_function", heavy_text(BASE["tokens"], 0.2))
+@query("surface_table_function", found_text(BASE["tokens"], 0.2))
 def surface_table_function(s: SparkSession, d: str) -> DataFrame:
     v, view = _vector(s, d, "tokens"), f"sketch_{uuid.uuid4().hex}"
     maps.countsketch(v, FAST).createOrReplaceTempView(view)
     surface.register_heavy_hitters(s, FAST, "heavy_hitters")
-    return heavy.confirmed(s.sql(f"SELECT idx, est FROM heavy_hitters(TABLE(SELECT rep, row, val FROM {view}) WITH SINGLE PARTITION, 0.2D)"), v, 0.2)
+    found = s.sql(f"SELECT idx, est FROM heavy_hitters(TABLE(SELECT rep, row, val FROM {view}) WITH SINGLE PARTITION, 0.2D)")
+    return heavy.checked_keys(found, v, 0.2, heavy.coarse_norm(maps.countsketch(v, FAST), FAST))
 
 
 _GROUPED = "SELECT c_nationkey AS nation, c_custkey AS idx, CAST(round(c_acctbal) AS BIGINT) AS val FROM {customer}"
@@ -255,8 +282,10 @@ def stream_decoded_users(s: SparkSession, d: str) -> DataFrame:
     spec = SketchSpec.draw(17, 10, 3, seed=100)
     updates = _updates(s, d).select("ts", F.col("user").alias("idx"), "val")
     found = sketch_stream.decode_each_batch(sketch_stream.stream_sketch(updates, spec), spec, 0.12, sinks.workspace(s))
-    last = found.agg(F.max("batch").alias("batch"))
-    return heavy.confirmed(found.join(F.broadcast(last), "batch"), _vector(s, d, "users"), 0.12)
+    last = found.join(F.broadcast(found.agg(F.max("batch").alias("batch"))), "batch")
+    v = _vector(s, d, "users")
+    exact = v.join(F.broadcast(last.select("idx")), "idx").groupBy("idx").agg(F.sum("val").alias("val"))
+    return exact.join(F.broadcast(norms.exact_norm(v))).where("abs(val) >= 0.12 * norm").select("idx", "val")
 
 
 @query("stream_joined_segments", "SELECT c_mktsegment AS segment, count(*) AS n FROM events JOIN customer ON user_id = c_custkey GROUP BY 1")

@@ -2,31 +2,26 @@
 
 from __future__ import annotations
 
-import uuid
-
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .functions.hashing import SketchSpec
 from .operators import heavy, maps, norms, placement
+from .sources import sinks
 from .sources import vectors as src
 from .streaming import sketch_stream
-from .workloads import BASE, FAST, SMALL, _vector, countsketch_text, heavy_text, norm_text, query, tensor_text
+from .workloads import BASE, FAST, SMALL, _vector, countsketch_text, fast, found_text, heavy_text, norm_text, query, tensor_text
 
 TINY = SketchSpec.draw(17, 3, 2, seed=90)
 WIDE = SketchSpec.draw(17, 12, 9, seed=4)
 WORDS = SketchSpec.draw(src.TOKEN_BITS, 8, 3, seed=2)
 
 # --- decoding by pieces ---
-query("heavy_fast_tokens_clustered", heavy_text(BASE["tokens"], 0.2))(
-    lambda s, d: heavy.confirmed(heavy.heavy_fast((v := _vector(s, d, "tokens")), 0.2, FAST, "clustered"), v, 0.2)
-)
+query("heavy_fast_tokens_clustered", found_text(BASE["tokens"], 0.2))(lambda s, d: fast(s, _vector(s, d, "tokens"), 0.2, FAST, "clustered"))
 PLANTED = src.VECTORS["counts"] + " UNION ALL SELECT max(p_partkey) AS idx, (SELECT CAST(count(*) / 10 AS BIGINT) FROM {lineitem}) AS val FROM {part}"
-query("heavy_planted_key", heavy_text(src.plain(PLANTED), 0.2))(
-    lambda s, d: heavy.confirmed(heavy.heavy_fast((v := src.sql(s, d, PLANTED)), 0.2, SketchSpec.draw(17, 12, 7, seed=6)), v, 0.2)
-)
-query("heavy_dialogue_tokens", heavy_text(src.TOKENS_SQL.replace("documents", "conversations"), 0.2))(
-    lambda s, d: heavy.confirmed(heavy.heavy_fast((v := src.tokens(src.load(s, d, "conversations"))), 0.2, FAST), v, 0.2)
+query("heavy_planted_key", found_text(src.plain(PLANTED), 0.2))(lambda s, d: fast(s, src.sql(s, d, PLANTED), 0.2, SketchSpec.draw(17, 12, 7, seed=6), "dyadic"))
+query("heavy_dialogue_tokens", found_text(src.tokens_sql(table="conversations"), 0.2))(
+    lambda s, d: fast(s, src.token_vector(src.load(s, d, "conversations")), 0.2, FAST, "dyadic")
 )
 
 
@@ -38,7 +33,7 @@ def measure_decoder_errors(s: SparkSession, d: str) -> DataFrame:
     norm = F.broadcast(norms.exact_norm(v))
     out = None
     for name in ("scan", "dyadic", "clustered"):
-        found = F.broadcast(heavy.heavy_fast(v, 0.2, FAST, name).select("idx", F.lit(1).alias("hit")))
+        found = F.broadcast(heavy.heavy_fast(v, 0.2, FAST, name).frame(s).select("idx", F.lit(1).alias("hit")))
         both = total.join(norm).join(found, "idx", "left").withColumn("share", F.abs("val") / F.col("norm"))
         one = both.agg(F.count_if(F.expr("share >= 0.2 AND hit IS NULL")).alias("missed"), F.count_if(F.expr("share < 0.05 AND hit = 1")).alias("light"))
         one = one.select(F.lit(name).alias("decoder"), "missed", "light")
@@ -83,7 +78,7 @@ def _updates(s: SparkSession, d: str) -> DataFrame:
 
 
 def _ended(stream: DataFrame) -> DataFrame:
-    return sketch_stream.run_to_end(stream, f"stream_sketch_{uuid.uuid4().hex}")
+    return sketch_stream.run_to_end(stream, sinks.workspace(stream.sparkSession))
 
 
 @query("stream_sketch_days", countsketch_text(f"SELECT CAST(floor(epoch(ts) / 86400) AS BIGINT) AS day, idx, val FROM ({_UPDATES}) AS e", TINY, by="day, "))
@@ -132,7 +127,7 @@ query("tensor_countsketch_three_modes", tensor_text(src.plain(_CUBE), CUBE))(lam
 def protocol_two_party_languages(s: SparkSession, d: str) -> DataFrame:
     docs = src.load(s, d, "documents")
     parts = [docs.where("lang = 'en'"), docs.where("lang <> 'en' OR lang IS NULL")]
-    return maps.merge(*(maps.countsketch(src.tokens(p), WORDS) for p in parts))
+    return maps.merge(*(maps.countsketch(src.token_vector(p), WORDS) for p in parts))
 
 
 _BY_REGION = "SELECT n_regionkey AS server, c_custkey AS idx, CAST(round(c_acctbal) AS BIGINT) AS val FROM {customer} JOIN {nation} ON c_nationkey = n_nationkey"
@@ -147,9 +142,8 @@ def host_moment(s: SparkSession, d: str) -> DataFrame:
 
 @query("heavy_stability", f"SELECT idx, CAST(3 AS BIGINT) AS seeds FROM ({heavy_text(BASE['tokens'], 0.2)}) AS h")
 def heavy_stability(s: SparkSession, d: str) -> DataFrame:
-    """How many of three independent sketches find each confirmed key."""
+    """How many of three independent sketches find each heavy key."""
     v = _vector(s, d, "tokens")
-    found = [heavy.heavy_fast(v, 0.2, SketchSpec.draw(src.TOKEN_BITS, 12, 7, seed=k)).select("idx") for k in (6, 7, 8)]
-    every = found[0].unionAll(found[1]).unionAll(found[2]).groupBy("idx").agg(F.count("*").alias("seeds"))
-    return heavy.confirmed(every, v, 0.2).join(every, "idx").select("idx", "seeds")
-
+    got = [heavy.heavy_fast(v, 0.2, SketchSpec.draw(src.TOKEN_BITS, 12, 7, seed=k), "dyadic") for k in (6, 7, 8)]
+    every = s.createDataFrame([(int(k),) for g in got for k in g.keys], "idx long").groupBy("idx").agg(F.count("*").alias("seeds"), F.lit(0.0).alias("est"))
+    return heavy.checked_keys(every, v, 0.2, got[0].norm).join(every, "idx").select("idx", "seeds")

@@ -39,8 +39,8 @@ def test_estimators_and_decoders_agree(spark, vector):
     for name in ("inner", "polar"):
         est = {r.idx: r.est for r in heavy.point_query(sketch, keys, SPEC, 256, "none", name).collect()}
         assert abs(est[77] - 900) < 120 and abs(est[1500] + 700) < 120
-    assert {r.idx for r in heavy.dyadic_heavy(vector, 0.4, SPEC).collect()} == {77, 1500}
-    assert heavy.dyadic_heavy(vector.where("false"), 0.4, SPEC).where("est <> 0").count() == 0
+    assert {r.idx for r in heavy.dyadic_heavy(vector, 0.4, SPEC)[0].collect()} == {77, 1500}
+    assert heavy.dyadic_heavy(vector.where("false"), 0.4, SPEC)[0].where("est <> 0").count() == 0
 
 
 def test_coordinate_at_a_time_equals_the_scan(vector):

@@ -72,17 +72,55 @@ def test_projections_keep_norms():
     assert np.isclose(back @ y, np.linalg.norm(maps.project(y, 16, "srht", 5)) ** 2)
 
 
-@pytest.mark.parametrize("decoder,invert", [("scan", "progressive"), ("dyadic", "progressive"), ("scan", "subsets")])
+@pytest.mark.parametrize("decoder,invert", [("scan", "progressive"), ("dyadic", "progressive"), ("clustered", "progressive"), ("scan", "subsets"), ("scan", "forward")])
 def test_fast_decoding_finds_planted_keys(rows, decoder, invert):
-    s = SketchSpec.draw(12, 8, 5 if invert == "progressive" else 3, seed=4)
-    found = {r.idx: r.est for r in heavy.heavy_fast(rows, 0.3, s, decoder, invert).collect()}
-    assert {77, 1234} <= set(found) and abs(found[77] - 4000) < 500 and found[1234] < 0
+    s = SketchSpec.draw(12, 8, 3 if invert == "subsets" else 5, seed=4)
+    got = heavy.heavy_fast(rows, 0.3, s, decoder, invert)
+    found = dict(zip(got.keys.tolist(), got.est, strict=True))
+    assert {77, 1234} == set(found) and abs(found[77] - 4000) < 500 and found[1234] < 0
+    exact = float(norms.exact_norm(rows).first()[0])
+    assert abs(got.norm / exact - 1) < 0.15
+
+
+def test_inversion_finds_what_the_forward_scan_finds(spark):
+    s = SketchSpec.draw(12, 7, 7, seed=4)
+    draw = np.random.default_rng(3)
+    for _ in range(5):
+        keys = draw.choice(1 << 12, 6, replace=False)
+        hits = [sorted(set(s.bucket_np(r, keys).tolist()) | set(draw.integers(0, s.m, 4).tolist())) for r in range(s.reps)]
+        cost = {}
+        assert heavy.candidates(hits, s, counter=cost) == heavy.forward_scan(spark, hits, s)
+        assert cost["systems"] > 0
+
+
+def test_decoders_read_level_tables_only():
+    """What a decoder sees adds up over parts, and has the same size however many buckets there are."""
+    draw = np.random.default_rng(1)
+    for make in (heavy.DyadicLevels, heavy.ClusteredLevels):
+        levels, v = make(12), draw.standard_normal(1 << 12)
+        where = draw.choice(1 << 12, 4, replace=False)
+        v[where] = [900, -700, 800, 600]
+        part = draw.random(1 << 12) < 0.5
+        both = levels.compress(v * part) + levels.compress(v * ~part)
+        assert np.allclose(both, levels.compress(v)) and sorted(levels.decode(both, 300.0)) == sorted(where.tolist())
+    assert len(heavy.DyadicLevels(16).compress(np.zeros(1 << 16))) < 1 << 16
+
+
+def test_flat_vectors_have_no_heavy_key(spark):
+    flat = spark.range(4000).selectExpr("id AS idx", "CAST(1 + id % 3 AS BIGINT) AS val")
+    for decoder in ("scan", "dyadic", "clustered"):
+        assert len(heavy.heavy_fast(flat, 0.2, SketchSpec.draw(12, 11, 7, seed=2), decoder).keys) == 0
 
 
 def test_slow_decoding_and_cancellation(spark, rows):
     s = SketchSpec.draw(12, 10, 7, seed=5)
-    assert {77, 1234} <= {r.idx for r in heavy.heavy_l2(rows, 0.3, s, m2=512).collect()}
-    assert 1234 not in {r.idx for r in heavy.heavy_l2(rows, 0.3, s, m2=512, signed=True).collect()}
+    found, norm = heavy.heavy_l2(rows, 0.3, s, m2=512)
+    assert {77, 1234} <= {r.idx for r in found.collect()} and abs(norm / float(norms.exact_norm(rows).first()[0]) - 1) < 0.15
+    assert 1234 not in {r.idx for r in heavy.heavy_l2(rows, 0.3, s, m2=512, signed=True)[0].collect()}
+    checked = heavy.checked_keys(found, rows, 0.3, norm).collect()
+    assert {r.idx for r in checked} == {77, 1234} and all(r.within_bound and r.light == 0 for r in checked)
+    lies = spark.createDataFrame([(77, 4000.0), (5, 4000.0)], "idx long, est double")
+    assert [(r.idx, r.light) for r in heavy.checked_keys(lies, rows, 0.3, norm).collect()] == [(77, 1)]
     none = rows.selectExpr("idx", "-val AS val").unionByName(rows)
     assert norms.l2_norm(none, s).first()[0] == 0
     assert norms.l2_norm(rows.where("false"), s).first()[0] == 0
@@ -104,9 +142,17 @@ def test_samples_follow_squares(rows):
 def test_entrywise_combination_is_biased_and_mixed_is_not(spark):
     flat = spark.range(1 << 12).selectExpr("id AS idx", "CAST(1 AS BIGINT) AS val")
     true = float(norms.exact_norm(flat, 1.8).first()[0])
-    mixed = norms.lp_norm_reshaped(flat, rows=64, m=256, k=3, combine="mixed").first()[0] / true
-    entry = norms.lp_norm_reshaped(flat, rows=64, m=256, k=3, combine="entrywise").first()[0] / true
+    shape = norms.Reshape(1.8, 1.3, 256, 3, 64)
+    mixed = norms.lp_norm_reshaped(flat, shape, "mixed").first()[0] / true
+    entry = norms.lp_norm_reshaped(flat, shape, "entrywise").first()[0] / true
     assert 0.7 < mixed < 1.3 and entry > 1.6
+    # the r-norm sketch of the embedded copies reads the entrywise norm without the columns
+    assert abs(norms.lp_norm_reshaped(flat, shape, "sketch").first()[0] / true / entry - 1) < 0.3
+    one = norms.lp_norm_reshaped(flat, norms.Reshape(1.8, 1.3, 256, 3, 1 << 12), "entrywise").first()[0] / true
+    assert 0.7 < one < 1.3  # a single column has no gap
+    parts = [norms.reshaped_columns(p, shape) for p in (flat, flat.repartition(7), flat.where("idx % 2 = 0").unionByName(flat.where("idx % 2 = 1")))]
+    sums = [{(r.col, r.part): r.val for r in p.collect()} for p in parts]
+    assert all(np.allclose([s[k] for k in sums[0]], list(sums[0].values())) for s in sums[1:])
 
 
 def test_exact_fit_is_recovered(spark):
