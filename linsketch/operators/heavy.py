@@ -283,8 +283,11 @@ def checked_keys(found: DataFrame, vector: DataFrame, eps: float, norm: float, r
     """(idx, val, within_bound, light) of the found keys (idx, est) whose exact value is at eps of `norm` or more: only the found
     keys are added up, in a second scan with a broadcast of them.  within_bound: the estimate is off by eps/2 of the
     norm at most; light: how many keys were reported (|est| at `report`, eps * 3/4 by default, of the norm) under eps/3 of it."""
-    asked = F.broadcast(found.select("idx", "est"))  # at most about (eps/2)**-2 keys
-    exact = vector.join(asked, "idx").groupBy("idx").agg(F.sum("val").alias("val"), F.first("est").alias("est"))
+    spark = vector.sparkSession
+    rows = [(r.idx, r.est) for r in found.select("idx", F.col("est").cast("double").alias("est")).collect()]  # at most about (eps/2)**-2 keys
+    asked = spark.createDataFrame(rows, "idx long, est double")
+    zero = asked.select("idx", F.lit(0).cast(vector.schema["val"].dataType).alias("val"))  # a key without any row counts as 0
+    exact = vector.select("idx", "val").unionByName(zero).join(F.broadcast(asked), "idx").groupBy("idx").agg(F.sum("val").alias("val"), F.first("est").alias("est"))
     told = F.abs("est") >= (0.75 * eps if report is None else report) * norm
     light = exact.agg(F.count_if(told & (F.abs("val") < eps / 3 * norm)).alias("light"))
     near = (F.abs(F.col("est") - F.col("val")) <= eps / 2 * norm).alias("within_bound")
