@@ -59,8 +59,9 @@ def total_text(base: str) -> str:
 
 
 def heavy_text(base: str, eps: float, p: float = 2.0) -> str:
-    t = total_text(base)
-    return f"WITH t AS ({t}) SELECT idx, val FROM t WHERE abs(val) >= {eps} * (SELECT pow(sum(pow(abs(CAST(val AS DOUBLE)), {p})), {1 / p}) FROM t)"
+    """One pass over the totals: the norm is a window over all of them, so nothing is referred to twice."""
+    weighed = f"SELECT idx, val, sum(pow(abs(CAST(val AS DOUBLE)), {p})) OVER () AS power FROM ({total_text(base)}) AS t"
+    return f"SELECT idx, val FROM ({weighed}) AS w WHERE abs(val) >= {eps} * pow(power, {1 / p})"
 
 
 def found_text(base: str, eps: float, p: float = 2.0) -> str:
@@ -232,7 +233,7 @@ _B16 = "CAST('0x' || substr(md5({}), 1, 4) AS BIGINT)"
 _PAIRS_SQL = f"SELECT {_B16.format('a')} AS i1, {_B16.format('b')} AS i2 FROM (SELECT unnest(w[1:len(w) - 1]) AS a, unnest(w[2:len(w)]) AS b FROM (SELECT string_split(lower(text), ' ') AS w FROM documents) AS q WHERE len(w) > 1) AS z"
 
 
-@query("tensor_heavy_bigrams", f"WITH t AS (SELECT i1, i2, count(*) AS val FROM ({_PAIRS_SQL}) AS p GROUP BY i1, i2) SELECT i1, i2, val FROM t WHERE val >= 0.35 * (SELECT sqrt(sum(CAST(val AS DOUBLE) * val)) FROM t)")
+@query("tensor_heavy_bigrams", f"SELECT i1, i2, val FROM (SELECT i1, i2, val, sum(CAST(val AS DOUBLE) * val) OVER () AS f2 FROM (SELECT i1, i2, count(*) AS val FROM ({_PAIRS_SQL}) AS p GROUP BY i1, i2) AS t) AS w WHERE val >= 0.35 * sqrt(f2)")
 def tensor_heavy_bigrams(s, d):
     t = src.bigrams(src.load(s, d, "documents"))
     cells = heavy.tensor_cells(heavy.tensor_countsketch(t, PAIRS), PAIRS)
@@ -275,7 +276,7 @@ query("l2_sample_exact", sample_text(BASE["tokens"]))(lambda s, d: moments.lp_sa
 @query("l2_sample_sketched", "SELECT CAST(16 AS BIGINT) AS samples, TRUE AS within_bound")
 def l2_sample_sketched(s, d):
     v = _vector(s, d, "tokens")
-    both = moments.lp_sample(v, SketchSpec.draw(src.TOKEN_BITS, 12, 5, seed=50), DRAWS).join(moments.lp_sample_exact(v, DRAWS).select("sample", F.col("idx").alias("truth")), "sample")
+    both = moments.lp_sample(v, SketchSpec.draw(src.TOKEN_BITS, 12, 5, seed=50), DRAWS, domain=v.select("idx").distinct()).join(moments.lp_sample_exact(v, DRAWS).select("sample", F.col("idx").alias("truth")), "sample")
     return both.agg(F.count("*").alias("samples"), (F.avg((F.col("idx") == F.col("truth")).cast("double")) >= 0.7).alias("within_bound"))
 
 

@@ -30,7 +30,7 @@ def heavy_l1_5_tokens(s: SparkSession, d: str) -> DataFrame:
     return heavy.checked_keys(found, v, 0.25, norm).drop("light")
 
 
-_SIGNED_TOP = f"WITH t AS (SELECT idx, CAST(sum(val) AS BIGINT) AS val FROM ({BASE['signed']}) AS b GROUP BY idx) SELECT idx, val FROM t WHERE val >= 0.06 * (SELECT sqrt(sum(CAST(val AS DOUBLE) * val)) FROM t)"
+_SIGNED_TOP = f"SELECT idx, val FROM ({heavy_text(BASE['signed'], 0.06)}) AS h WHERE val > 0"
 
 
 @query("heavy_signed_upwards", _SIGNED_TOP)
@@ -157,7 +157,7 @@ _HOUR = "SELECT CAST(l_linenumber AS BIGINT) AS idx, CAST(1 AS BIGINT) AS val FR
 _RANK_ONE = f"SELECT a.idx AS i1, b.idx AS i2, a.val * b.val AS val FROM (SELECT idx, CAST(sum(val) AS BIGINT) AS val FROM ({src.plain(_SEGMENT)}) AS x GROUP BY idx) AS a, (SELECT idx, CAST(sum(val) AS BIGINT) AS val FROM ({src.plain(_HOUR)}) AS y GROUP BY idx) AS b"
 
 
-@query("tensor_heavy_rank_one", f"WITH t AS ({_RANK_ONE}) SELECT i1, i2, val FROM t WHERE val >= 0.2 * (SELECT sqrt(sum(CAST(val AS DOUBLE) * val)) FROM t)")
+@query("tensor_heavy_rank_one", f"SELECT i1, i2, val FROM (SELECT i1, i2, val, sum(CAST(val AS DOUBLE) * val) OVER () AS f2 FROM ({_RANK_ONE}) AS t) AS w WHERE val >= 0.2 * sqrt(f2)")
 def tensor_heavy_rank_one(s: SparkSession, d: str) -> DataFrame:
     """Heavy cells of an outer product that is never formed; each found cell's value is the product of its modes' values."""
     modes = [src.sql(s, d, _SEGMENT), src.sql(s, d, _HOUR)]
@@ -180,7 +180,7 @@ query("l3_sample_exact", sample_text(BASE["users"]).replace(", 0.5)", f", {1 / 3
 def measure_sample_frequency(s: SparkSession, d: str) -> DataFrame:
     """The sampled keys' estimated values against their exact ones: at least three quarters within a quarter."""
     v = _vector(s, d, "tokens")
-    got = moments.lp_sample(v, SketchSpec.draw(src.TOKEN_BITS, 12, 5, seed=50), DRAWS)
+    got = moments.lp_sample(v, SketchSpec.draw(src.TOKEN_BITS, 12, 5, seed=50), DRAWS, domain=v.select("idx").distinct())
     exact = v.join(F.broadcast(got.select("idx").distinct()), "idx").groupBy("idx").agg(F.sum("val").alias("val"))
     near = (F.abs(F.col("v_est") / F.col("val") - 1) <= 0.25).cast("double")
     return got.join(F.broadcast(exact), "idx", "left").agg(F.count("*").alias("samples"), (F.avg(F.coalesce(near, F.lit(0.0))) >= 0.75).alias("within_bound"))

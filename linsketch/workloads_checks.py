@@ -22,7 +22,7 @@ from .workloads_more import PLANTED, TINY
 _COUNTED = "SELECT token, count(*) AS val FROM (SELECT unnest(string_split(lower(text), ' ')) AS token FROM documents) AS w GROUP BY token"
 
 
-@query("heavy_words", f"WITH t AS ({_COUNTED}) SELECT token, val FROM t WHERE val >= 0.2 * (SELECT sqrt(sum(CAST(val AS DOUBLE) * val)) FROM t)")
+@query("heavy_words", f"SELECT token, val FROM (SELECT token, val, sum(CAST(val AS DOUBLE) * val) OVER () AS f2 FROM ({_COUNTED}) AS t) AS w WHERE val >= 0.2 * sqrt(f2)")
 def heavy_words(s: SparkSession, d: str) -> DataFrame:
     """The heavy words by name: the decoded keys are met by the words of one more scan, and as several words may share a key, the
     words of the found keys are counted themselves."""
@@ -183,7 +183,7 @@ def baseline_builtin_count_min(s: SparkSession, d: str) -> DataFrame:
     return s.createDataFrame(out, "idx long, val long, within_bound boolean")
 
 
-@query("baseline_builtin_frequent_items", f"WITH t AS ({total_text(BASE['tokens'])}) SELECT idx, val FROM t WHERE val >= 0.02 * (SELECT sum(val) FROM t)")
+@query("baseline_builtin_frequent_items", f"SELECT idx, val FROM (SELECT idx, val, sum(val) OVER () AS rows FROM ({total_text(BASE['tokens'])}) AS t) AS w WHERE val >= 0.02 * rows")
 def baseline_builtin_frequent_items(s: SparkSession, d: str) -> DataFrame:
     """The engine's frequent items, which hold every key of 2 % of the rows, with their sums."""
     v = _vector(s, d, "tokens")
