@@ -141,7 +141,7 @@ def heaviest(counts: DataFrame, most: int) -> DataFrame:
 
 class BitFilter:
     """A Bloom filter over 64-bit keys: no false negatives, so it only saves work.  `sized` makes it from a count of the
-    keys (eight bits a key at least) or gives None beyond MOST_BITS: the caller then joins on partitioned keys, so that no
+    keys (32 bits a key, down to eight where that is too large) or gives None beyond MOST_BITS: the caller then joins on partitioned keys, so that no
     table fills up as the data grow.
     """
 
@@ -181,9 +181,10 @@ class BitFilter:
     @classmethod
     def sized(cls, keys: DataFrame, most_keys: int | None = None, most_bits: int | None = None) -> BitFilter | None:
         """`most_keys`: a bound on the number of keys, where one is known without counting them."""
-        n = keys.count() if most_keys is None else most_keys
-        bits = max(10, int(8 * max(1, n) - 1).bit_length())
-        return cls.of(keys, bits) if bits <= (most_bits or cls.MOST_BITS) else None
+        n, most = max(1, keys.count() if most_keys is None else most_keys), most_bits or cls.MOST_BITS
+        if max(10, int(8 * n - 1).bit_length()) > most:
+            return None
+        return cls.of(keys, min(most, max(10, int(32 * n - 1).bit_length())))
 
     def __contains__(self, key: int) -> bool:
         return bool(self.test(np.array([key], dtype=np.int64))[0])
