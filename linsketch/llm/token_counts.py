@@ -68,14 +68,13 @@ def distinct_spans(column: pa.Array, splitter=split_words):
 
 
 def pre_tokens(texts: DataFrame, text_col: str) -> DataFrame:
-    """(word, n, raw): every distinct pre-token, its occurrences and its bytes."""
+    """(raw, n): every distinct pre-token by its bytes, and its occurrences."""
 
     def run(batch: pa.RecordBatch) -> pa.RecordBatch:
         _, index, words = distinct_spans(batch[text_col])
-        return pa.RecordBatch.from_arrays([pa.array(_keys(words)), pa.array(np.bincount(index, minlength=len(words))), pa.array(words, pa.binary())], ["word", "n", "raw"])
+        return pa.RecordBatch.from_arrays([pa.array(words, pa.binary()), pa.array(np.bincount(index, minlength=len(words)))], ["raw", "n"])
 
-    made = each_batch(texts.select(text_col), run, "word long, n long, raw binary", text_col, 16 << 20)
-    return made.groupBy("word").agg(F.sum("n").alias("n"), F.first("raw").alias("raw"))
+    return each_batch(texts.select(text_col), run, "raw binary, n long", text_col, 16 << 20).groupBy("raw").agg(F.sum("n").alias("n"))
 
 
 def _keys(words: list[bytes]) -> np.ndarray:
@@ -93,7 +92,7 @@ def priced(words: DataFrame, path: str) -> DataFrame:
         for a in range(0, len(raw), 20_000):
             coded = tokenizer.encode_batch_fast([w.decode("utf-8", "replace") for w in raw[a : a + 20_000]], add_special_tokens=False)
             size[a : a + len(coded)] = [len(c) for c in coded]
-        return pa.RecordBatch.from_arrays([batch["word"], batch["n"], pa.array(size)], ["word", "n", "pieces"])
+        return pa.RecordBatch.from_arrays([pa.array(_keys(raw)), batch["n"], pa.array(size)], ["word", "n", "pieces"])
 
     return each_batch(words, run, "word long, n long, pieces long")
 
