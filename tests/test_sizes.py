@@ -16,7 +16,7 @@ def large_keys(spark, tmp_path_factory):
     return folder
 
 
-@pytest.mark.parametrize("kind", ["block"])
+@pytest.mark.parametrize("kind", ["sign", "toeplitz", "block"])
 def test_raw_projections_take_keys_beyond_17_bits(spark, large_keys, kind):
     got = workloads.QUERIES[f"baseline_raw_{kind}"](spark, large_keys).collect()
     assert len(got) == 1 and got[0].within_bound
