@@ -3,6 +3,7 @@
 import pytest
 
 from linsketch import workloads, workloads_checks, workloads_more  # noqa: F401
+from linsketch.sources import vectors as src
 
 LINES = ["id + 140000 AS l_partkey", "CAST(id % 40 + 1 AS DECIMAL(15, 2)) AS l_quantity", "IF(id % 3 = 0, 'R', 'N') AS l_returnflag"]
 
@@ -20,3 +21,13 @@ def large_keys(spark, tmp_path_factory):
 def test_raw_projections_take_keys_beyond_17_bits(spark, large_keys, kind):
     got = workloads.QUERIES[f"baseline_raw_{kind}"](spark, large_keys).collect()
     assert len(got) == 1 and got[0].within_bound
+
+
+def test_dense_index_numbers_every_key_once_where_bounds_are_sampled(spark):
+    name = "spark.sql.adaptive.coalescePartitions.enabled"  # as with tables that fill several partitions
+    spark.conf.set(name, "false")
+    try:
+        made = src.to_index(spark.range(60_000).selectExpr("md5(CAST(id AS STRING)) AS token"), ["token"], "dense").collect()
+    finally:
+        spark.conf.unset(name)
+    assert [r.idx for r in sorted(made, key=lambda r: r.token)] == list(range(60_000))
