@@ -31,3 +31,7 @@ def test_dense_index_numbers_every_key_once_where_bounds_are_sampled(spark):
     finally:
         spark.conf.unset(name)
     assert [r.idx for r in sorted(made, key=lambda r: r.token)] == list(range(60_000))
+
+
+def test_heavy_part_name_beyond_17_bits(spark, large_keys):
+    assert [(r.name, r.val) for r in workloads.QUERIES["heavy_part_names"](spark, large_keys).collect()] == [("part 4999", 501)]
