@@ -35,3 +35,7 @@ def test_dense_index_numbers_every_key_once_where_bounds_are_sampled(spark):
 
 def test_heavy_part_name_beyond_17_bits(spark, large_keys):
     assert [(r.name, r.val) for r in workloads.QUERIES["heavy_part_names"](spark, large_keys).collect()] == [("part 4999", 501)]
+
+
+def test_heavy_planted_key_beyond_17_bits(spark, large_keys):
+    assert [tuple(r) for r in workloads.QUERIES["heavy_planted_key"](spark, large_keys).collect()] == [(144_999, 501, True, 0)]
