@@ -3,6 +3,7 @@
 import pytest
 
 from linsketch import workloads, workloads_checks, workloads_more  # noqa: F401
+from linsketch.operators import norms
 from linsketch.sources import vectors as src
 
 LINES = ["id + 140000 AS l_partkey", "CAST(id % 40 + 1 AS DECIMAL(15, 2)) AS l_quantity", "IF(id % 3 = 0, 'R', 'N') AS l_returnflag"]
@@ -39,3 +40,24 @@ def test_heavy_part_name_beyond_17_bits(spark, large_keys):
 
 def test_heavy_planted_key_beyond_17_bits(spark, large_keys):
     assert [tuple(r) for r in workloads.QUERIES["heavy_planted_key"](spark, large_keys).collect()] == [(144_999, 501, True, 0)]
+
+
+@pytest.fixture(scope="module")
+def many_keys(spark, tmp_path_factory):
+    """Orders of 90000 customers whose keys need 21 bits, and events of as many users, all about equal."""
+    folder = str(tmp_path_factory.mktemp("many"))
+    spark.range(90_000).selectExpr("id * 13 AS o_custkey", "CAST(1000 + id % 50 AS DECIMAL(15, 2)) AS o_totalprice").write.parquet(f"{folder}/orders.parquet")
+    spark.range(90_000).selectExpr("id AS user_id", "concat('type ', id % 3) AS event_type", "CAST(20 + id % 5 AS DOUBLE) AS value").write.parquet(f"{folder}/events.parquet")
+    return folder
+
+
+@pytest.mark.parametrize("p", [3, 4])
+def test_moments_of_many_equal_keys(spark, many_keys, p):
+    assert workloads.QUERIES[f"fp_moment_money_{p}"](spark, many_keys).first().within_bound
+
+
+def test_exact_norm_adds_up_many_keys_to_the_last_digits(spark):
+    n = 1 << 20
+    got = norms.exact_norm(spark.range(n).coalesce(1).selectExpr("id AS idx", "1000000000 + id * 7919 AS val"), 3.0).first().norm
+    want = float(sum((10**9 + k * 7919) ** 3 for k in range(n))) ** (1 / 3)
+    assert abs(got / want - 1) < 3e-15
