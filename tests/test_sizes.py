@@ -61,3 +61,8 @@ def test_exact_norm_adds_up_many_keys_to_the_last_digits(spark):
     got = norms.exact_norm(spark.range(n).coalesce(1).selectExpr("id AS idx", "1000000000 + id * 7919 AS val"), 3.0).first().norm
     want = float(sum((10**9 + k * 7919) ** 3 for k in range(n))) ** (1 / 3)
     assert abs(got / want - 1) < 3e-15
+
+
+def test_protocol_moment_of_many_equal_users(spark, many_keys):
+    got = workloads.QUERIES["protocol_moment"](spark, many_keys).first()
+    assert got.within_bound and got.words_within_bound
