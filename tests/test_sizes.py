@@ -60,9 +60,16 @@ def test_exact_norm_adds_up_many_keys_to_the_last_digits(spark):
     n = 1 << 20
     got = norms.exact_norm(spark.range(n).coalesce(1).selectExpr("id AS idx", "1000000000 + id * 7919 AS val"), 3.0).first().norm
     want = float(sum((10**9 + k * 7919) ** 3 for k in range(n))) ** (1 / 3)
-    assert abs(got / want - 1) < 3e-15
+    assert abs(got / want - 1) < 2.5e-15
 
 
 def test_protocol_moment_of_many_equal_users(spark, many_keys):
     got = workloads.QUERIES["protocol_moment"](spark, many_keys).first()
     assert got.within_bound and got.words_within_bound
+
+
+@pytest.mark.parametrize("p", [1.2, 1.5])
+def test_reshaped_norm_of_many_columns_is_not_low(spark, p):
+    v = spark.range(20_000).selectExpr("id AS idx", "IF(id % 3 = 0, -1, 1) * (5 + id % 7) AS val")
+    got = norms.lp_norm_reshaped(v, norms.Reshape(p, 1.1, 64, 5, 1024)).first().estimate
+    assert abs(got / norms.exact_norm(v, p).first().norm - 1) < 0.2
