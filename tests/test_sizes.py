@@ -73,3 +73,8 @@ def test_reshaped_norm_of_many_columns_is_not_low(spark, p):
     v = spark.range(20_000).selectExpr("id AS idx", "IF(id % 3 = 0, -1, 1) * (5 + id % 7) AS val")
     got = norms.lp_norm_reshaped(v, norms.Reshape(p, 1.1, 64, 5, 1024)).first().estimate
     assert abs(got / norms.exact_norm(v, p).first().norm - 1) < 0.2
+
+
+def test_plans_follow_the_table(spark, large_keys):
+    small, large = ({r.item: r.value for r in workloads.QUERIES["plan_described"](spark, d).collect()} for d in ("/root/testdata/sf0.001", large_keys))
+    assert int(large["words_sent"]) == 7 * 5000 and small["words_sent"] != large["words_sent"]
