@@ -78,3 +78,8 @@ def test_reshaped_norm_of_many_columns_is_not_low(spark, p):
 def test_plans_follow_the_table(spark, large_keys):
     small, large = ({r.item: r.value for r in workloads.QUERIES["plan_described"](spark, d).collect()} for d in ("/root/testdata/sf0.001", large_keys))
     assert int(large["words_sent"]) == 7 * 5000 and small["words_sent"] != large["words_sent"]
+
+
+def test_regimes_follow_the_table(spark, large_keys):
+    got = {r.rule: r.lhs for r in workloads.QUERIES["plan_regimes"](spark, large_keys).collect()}
+    assert got["reshaping: d >= (m k)^(2c)"] == 145_000 and 5000 in got.values()
