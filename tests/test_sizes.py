@@ -6,7 +6,7 @@ from linsketch import workloads, workloads_checks, workloads_more  # noqa: F401
 from linsketch.operators import norms
 from linsketch.sources import vectors as src
 
-LINES = ["id + 140000 AS l_partkey", "CAST(id % 40 + 1 AS DECIMAL(15, 2)) AS l_quantity", "IF(id % 3 = 0, 'R', 'N') AS l_returnflag"]
+LINES = ["id AS l_orderkey", "id + 140000 AS l_partkey", "CAST(id % 40 + 1 AS DECIMAL(15, 2)) AS l_quantity", "IF(id % 3 = 0, 'R', 'N') AS l_returnflag"]
 
 
 @pytest.fixture(scope="module")
