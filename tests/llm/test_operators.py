@@ -495,3 +495,26 @@ def test_decoding_leaves_out_ids_that_are_none(spark):
     rows = [(1, ids), (2, [None, *ids, 10**6, -1]), (3, None), (4, [])]
     got = {r.doc_id: r.text for r in sentencepiece_codec.decode(spark.createDataFrame(rows, "doc_id long, ids array<int>"), path).collect()}
     assert got == {1: "hello", 2: "hello", 3: None, 4: ""}
+
+
+def test_near_copies_in_lists_of_several_blocks_put_forward_few_pairs(spark, monkeypatch):
+    draw = np.random.default_rng(21)
+    base, docs = [f"w{i}" for i in range(120)], []
+    for i in range(480):
+        w = base.copy()
+        w[draw.integers(0, 120)] = f"x{i}"
+        docs.append((i, " ".join(w)))
+    seen, solve = [], ngram_jaccard.links_of
+
+    def counted(placed, *rest):
+        seen.append(placed.count())  # rows that meet in blocks or pairs of blocks
+        return solve(placed, *rest)
+
+    monkeypatch.setattr(ngram_jaccard, "links_of", counted)
+    monkeypatch.setattr(ngram_jaccard, "BLOCK", 32)
+    frame, index = spark.createDataFrame(docs, "doc_id long, text string"), []
+    made = ngram_jaccard._Index
+    monkeypatch.setattr(ngram_jaccard, "_Index", lambda *a: index.append(made(*a)) or index[0])
+    got = ngram_jaccard.jaccard_components(frame).collect()
+    assert {r.component_id for r in got} == {0}
+    assert sum(seen) <= 2 * index[0].entries.count()
