@@ -3,12 +3,13 @@
 from __future__ import annotations
 
 import uuid
+from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from linsketch.llm import decontamination, ngram_jaccard, pii, sentencepiece_codec, toxicity
-from linsketch.llm.common import crc_mod, shared_folder, table
+from linsketch.llm.common import crc_mod, heaps_given_back, shared_folder, table
 from linsketch.llm.token_counts import vocabulary_path
 
 
@@ -42,12 +43,22 @@ def coded(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     return sentencepiece_codec.digest(docs, vocabulary_path("piece_bpe_32k.model"), 4 << 20, forget=True, with_ids=True)
 
 
+def with_room(stage: Callable[[SparkSession, DataFrame, str], DataFrame]) -> Callable[[SparkSession, DataFrame, str], DataFrame]:
+    """A stage that begins once the executors have given back the heap that the one before took."""
+
+    def run(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+        heaps_given_back(spark)
+        return stage(spark, docs, sf_dir)
+
+    return run
+
+
 STAGES = [
-    ("toxicity", toxic_documents_go),
-    ("ngram_jaccard_join", one_of_each_group),
-    ("decontamination", test_items_go),
-    ("pii", personal_data_renamed),
-    ("sentencepiece", coded),
+    ("toxicity", with_room(toxic_documents_go)),
+    ("ngram_jaccard_join", with_room(one_of_each_group)),
+    ("decontamination", with_room(test_items_go)),
+    ("pii", with_room(personal_data_renamed)),
+    ("sentencepiece", with_room(coded)),
 ]
 
 #: A learned model, edit distances, keyed digests and a piece vocabulary have no SQL form.

@@ -33,3 +33,13 @@ def test_pipeline_on_odd_rows(spark, tmp_path, empty):
         assert not got
     else:
         assert set(got) == {1, 2, 3, None, 5, 6, 7} and got[1].n_pieces == 0 and got[6].round_trip
+
+
+def test_a_stage_begins_with_the_heap_given_back(spark):
+    def collections():
+        beans = spark.sparkContext._jvm.java.lang.management.ManagementFactory.getGarbageCollectorMXBeans()
+        return sum(b.getCollectionCount() for b in beans)
+
+    docs, before = spark.createDataFrame([(1, "a")], "doc_id long, text string"), collections()
+    dict(corpus_pipeline.STAGES)["pii"](spark, docs, "")  # runs nothing by itself
+    assert collections() >= before + spark.sparkContext.defaultParallelism
