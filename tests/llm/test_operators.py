@@ -518,3 +518,48 @@ def test_near_copies_in_lists_of_several_blocks_put_forward_few_pairs(spark, mon
     got = ngram_jaccard.jaccard_components(frame).collect()
     assert {r.component_id for r in got} == {0}
     assert sum(seen) <= 2 * index[0].entries.count()
+
+
+def test_failed_links_to_near_copies_name_their_components_once(spark, monkeypatch):
+    """Texts just beyond the limit of every near copy, where sketches leave most of those links possible, beside texts that only
+    some of the copies link with."""
+    draw = np.random.default_rng(22)
+    base, docs = [f"w{i}" for i in range(120)], []
+    for i in range(160):
+        w = base.copy()
+        w[draw.integers(4, 60)] = f"x{i}"
+        docs.append((i, " ".join(w)))
+    for k in range(16):
+        w, at = base.copy(), 64 + 7 * (k % 8)
+        w[at : at + 3] = [f"y{k}a", f"y{k}b", f"y{k}c"]
+        if k >= 12:
+            w[at : at + 3] = base[at : at + 3]
+            w[5:8] = [f"z{k}a", f"z{k}b", f"z{k}c"]
+        docs.append((len(docs), " ".join(w)))
+    sets = {i: {tuple(w[k : k + 4]) for k in range(len(w) - 3)} for i, t in docs for w in [t.split()]}
+    least = dict.fromkeys(sets)
+    for i in sets:
+        if least[i] is None:
+            least[i], todo = i, [i]
+            while todo:
+                a = todo.pop()
+                for b in sets:
+                    if least[b] is None and 100 * len(sets[a] & sets[b]) >= 85 * len(sets[a] | sets[b]):
+                        least[b] = i
+                        todo.append(b)
+    assert len(set(least.values())) > 6
+    made, solve = [], ngram_jaccard.links_of
+
+    def counted(placed, sketches, percent, every=False, **more):
+        out = solve(placed, sketches, percent, every, **more)
+        if every:
+            made.append(out.count())
+        return out
+
+    monkeypatch.setattr(ngram_jaccard, "links_of", counted)
+    for block, tokens in ((2048, 1 << 18), (40, 700)):  # the last in several blocks and parts
+        monkeypatch.setattr(ngram_jaccard, "BLOCK", block)
+        monkeypatch.setattr(ngram_jaccard, "TOKENS", tokens, raising=False)
+        got = {r.doc_id: r.component_id for r in ngram_jaccard.jaccard_components(spark.createDataFrame(docs, "doc_id long, text string")).collect()}
+        assert got == least
+    assert made and max(made) <= 120, made  # pairs of components; pairs of sets were 782
