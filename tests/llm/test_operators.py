@@ -563,3 +563,65 @@ def test_failed_links_to_near_copies_name_their_components_once(spark, monkeypat
         got = {r.doc_id: r.component_id for r in ngram_jaccard.jaccard_components(spark.createDataFrame(docs, "doc_id long, text string")).collect()}
         assert got == least
     assert made and max(made) <= 120, made  # pairs of components; pairs of sets were 782
+
+
+def _random_list(rng, count):
+    sets = [rng.integers(1, 1 << 62, int(rng.integers(20, 90)), dtype=np.uint64)]
+    while len(sets) < count:
+        s = sets[int(rng.integers(0, len(sets)))].copy()
+        s[rng.integers(0, len(s), max(1, len(s) // 12))] = rng.integers(1, 1 << 62, max(1, len(s) // 12), dtype=np.uint64)
+        sets.append(np.unique(s[: max(10, len(s) - int(rng.integers(0, 4)))]))
+    n = np.array([len(s) for s in sets])
+    return sets, n, [ngram_jaccard.parity_sketch(s, len(s)) for s in sets]
+
+
+def test_short_lists_lose_no_pair(monkeypatch):
+    rng = np.random.default_rng(5)
+    for count in (2, 3, 9, 30):
+        for _ in range(8):
+            sets, n, bits = _random_list(rng, count)
+            node, zero = np.arange(count), np.zeros(count, np.int64)
+            comp, block = rng.integers(0, max(2, count // 2), count), rng.integers(0, 2, count)
+            links = {(a, b) for a in range(count) for b in range(a) if comp[a] != comp[b] and 100 * (c := len(np.intersect1d(sets[a], sets[b]))) >= 85 * (n[a] + n[b] - c)}
+            for dealt in (zero, block):
+                want = {frozenset(p) for p in links if dealt is zero or len(set(block)) == 1 or block[p[0]] != block[p[1]]}
+                refused = {(min(p), max(p)) for p in list(want)[:1]}
+                for few in (0, 32):
+                    monkeypatch.setattr(ngram_jaccard, "FEW_SETS", few)
+                    found = ngram_jaccard._list_links(node, n, zero, comp, dealt, bits, 85, True, refused)
+                    assert want - {frozenset(p) for p in refused} <= {frozenset(p) for p in found} and not {(min(p), max(p)) for p in found} & refused
+                    once = ngram_jaccard._list_links(node, n, zero, comp, dealt, bits, 85, True, refused, once=True)
+                    names = [frozenset((int(comp[a]), int(comp[b]))) for a, b in once]
+                    assert len(set(names)) == len(names) and {frozenset((int(comp[a]), int(comp[b]))) for a, b in found} == set(names)
+
+
+def test_a_long_list_copies_no_answers(monkeypatch):
+    """Sets without similar ones are all leaders; copying all answers for each of them made the work cubic."""
+    rng = np.random.default_rng(6)
+    sets = [np.unique(rng.integers(1, 1 << 62, 100, dtype=np.uint64)) for _ in range(60)]
+    made, stack = [], np.vstack
+    monkeypatch.setattr(ngram_jaccard.np, "vstack", lambda rows: made.append(len(rows)) or stack(rows))
+    one = np.zeros(60, np.int64)
+    assert not ngram_jaccard._list_links(np.arange(60), np.array([len(s) for s in sets]), one, np.arange(60), one, [ngram_jaccard.parity_sketch(s, len(s)) for s in sets], 85, False, set())
+    assert not made
+
+
+def test_few_links_take_few_jobs(spark, monkeypatch):
+    from linsketch.llm import common
+
+    words = [f"w{i}" for i in range(60)]
+    docs = [(i, " ".join(words[:58] + [f"x{i}"])) for i in range(5)] + [(i, " ".join(f"{i}v{j}" for j in range(40))) for i in range(5, 9)] + [(9, None)]
+    frame = spark.createDataFrame(docs, "doc_id long, text string")
+    links = spark.createDataFrame([(i + 1, i) for i in range(20) if i != 10], "a long, b long")
+    context, got, parts = spark.sparkContext, [], []
+    for at_hand in (1 << 17, 0):  # 0: by rounds and joins
+        for module in (ngram_jaccard, common):
+            monkeypatch.setattr(module, "AT_HAND", at_hand, raising=False)
+        context.setJobGroup(f"few-links-{at_hand}", "")
+        parts.append(sorted(map(tuple, ngram_jaccard.components(links).collect())))
+        jobs = len(context.statusTracker().getJobIdsForGroup(f"few-links-{at_hand}"))
+        got.append(sorted(map(tuple, ngram_jaccard.jaccard_components(frame).collect())))
+        assert at_hand == 0 or jobs <= 3
+    context.setLocalProperty("spark.jobGroup.id", None)
+    assert parts[0] == parts[1] == [(i, 0 if i <= 10 else 11) for i in range(1, 21) if i != 11]
+    assert got[0] == got[1] and [r[2] for r in got[0]] == [0] * 5 + [5, 6, 7, 8, 9]
